@@ -1,10 +1,64 @@
-"""The corpus pipeline: five stages over ``documents``, each written and read again."""
+"""The corpus pipeline: five stages over ``documents``, each written as Parquet and read again.
+
+Toxic documents go; repeated chunks of lines go, but for their first occurrence; of
+each group of near duplicates one document stays; sources are mixed to their target
+weights; what is left is packed into training sequences.
+"""
 
 from __future__ import annotations
 
-STAGES: list = []
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from tjoin.llm import line_chunks, mixing, packing, simhash, toxicity
+from tjoin.llm.common import Scratch, crc_mod
+
+#: Near duplicates: five-word shingles, a similarity of 0.8 or more.  256 bits are
+#: compared; the bound is that of 0.77, so that chance in the bits loses few pairs of 0.8.
+NEAR = {"words": 5, "count": 4, "distance": simhash.similarity_bits(0.77, 4), "bands": (64, 20)}
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet").filter(crc_mod("doc_id", 5) != 0)
+    model = toxicity.fit(docs, labels)
+    return toxicity.score(docs, model, name="_toxicity").filter(F.col("_toxicity.score") < 0.5).select(*docs.columns)
+
+
+def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return line_chunks.dedup_lines(docs).select(*docs.columns)
+
+
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The document with the smallest doc_id of each group stays, repeated rows of it once."""
+    groups = simhash.near_groups(docs.select("doc_id", "text"), **NEAR)
+    dropped = groups.filter(F.col("doc_id").isNotNull() & (F.col("doc_id") != F.col("component"))).select("doc_id").distinct()
+    dropped = Scratch(spark, "near").write(dropped)
+    return docs.join(dropped, "doc_id", "left_anti").select(*docs.columns)
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return mixing.mix_documents(docs, mixing.word_count())
+
+
+def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return packing.pack_documents(docs, mixing.word_count() + 1)
+
+
+STAGES = [
+    ("toxicity", drop_toxic),
+    ("line dedup", drop_repeated_lines),
+    ("near dedup", drop_near_duplicates),
+    ("mix", mix_sources),
+    ("pack", pack_sequences),
+]
+
+#: The first stage learns a model, which SQL cannot express.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError("stages follow")
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    scratch = Scratch(spark, "pipeline")
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for _, stage in STAGES:
+        docs = scratch.write(stage(spark, docs, sf_dir))
+    return docs

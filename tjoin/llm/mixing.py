@@ -127,3 +127,21 @@ def mix(
     return out.select(
         F.col("key").alias(key), F.col("source"), "size", "source_size", "target", copies.cast("int").alias("copies"), (copies * F.col("size")).cast("long").alias("taken")
     )
+
+
+def mix_documents(docs: DataFrame, size: Column, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
+    """The mix itself: every row as often as it has copies, with its own columns.
+
+    Copies of rows that agree in key and text are dealt evenly among them.
+    """
+    scratch = Scratch(docs.sparkSession, "mixed")
+    mark = F.xxhash64(F.col(text))
+    tagged = docs.withColumn("_mix_key", F.struct(F.col(key).alias("k"), mark.alias("x")))
+    got = mix(tagged, size, key="_mix_key", **options)
+    dealt = scratch.write(got.groupBy("_mix_key").agg(F.sum("copies").alias("total"), F.count("*").alias("rows")).filter("total > 0"))
+    met = tagged.join(dealt.withColumnRenamed("_mix_key", "_mix_of"), F.col("_mix_key").eqNullSafe(F.col("_mix_of")))
+    nth = F.row_number().over(Window.partitionBy("_mix_of").orderBy(F.lit(0))) - 1
+    single = met.filter("rows = 1").withColumn("_mix_n", F.col("total"))
+    several = met.filter("rows > 1").withColumn("_mix_n", F.floor(F.col("total") / F.col("rows")) + (nth < F.col("total") % F.col("rows")).cast("int"))
+    rows = single.unionByName(several).filter("_mix_n > 0")
+    return rows.select(*[F.col(f"`{c}`") for c in docs.columns], F.explode(F.sequence(F.lit(1), F.col("_mix_n").cast("int"))).alias("_mix_copy")).drop("_mix_copy")

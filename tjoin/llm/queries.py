@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tjoin.llm import blocks, mixing, simhash, tiff, toxicity
+from tjoin.llm import blocks, html_cut, line_chunks, mixing, ngram, ordinal, packing, simhash, tiff, toxicity
 from tjoin.llm.common import crc_mod, text_of
 
 
@@ -17,12 +17,37 @@ def op1_block_naming(spark: SparkSession, sf_dir: str) -> DataFrame:
     return blocks.exact_groups(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op2_ngram_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    held_out = crc_mod("doc_id", 7) == 2
+    scored = ngram.score(docs, ~held_out)
+    return scored.select("doc_id", held_out.alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
+def op3_best_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sequences of up to 8192 words, a document's end counted as one."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return packing.pack_documents(docs, mixing.word_count() + 1)
+
+
+def op4_line_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return line_chunks.dedup_lines(docs)
+
+
 def op5_tiff(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", text_of().alias("text"))
     files = tiff.store(docs.withColumn("n_bytes", F.octet_length("text").cast("long")), "text").drop("text")
     return tiff.read_pages(files, features=tiff.digest, feature_schema=tiff.DIGEST, pixels=False).select("doc_id", "n_bytes", *tiff.DIGEST.fieldNames())
 
 
+def op6_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    held_out = crc_mod("doc_id", 5) == 0
+    model = ordinal.fit(docs, table(spark, sf_dir, "labels").filter(~held_out))
+    return ordinal.score(docs, model).select("doc_id", held_out.alias("held_out"), "expected_grade", "tail", "keep")
+
+
 def op7_toxic_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     labels = table(spark, sf_dir, "labels").filter(crc_mod("doc_id", 5) != 0)
@@ -42,7 +67,12 @@ def op9_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(docs, mixing.word_count()).select("doc_id", "size", "source_size", "target", "taken")
 
 
-QUERIES = {f.__name__: f for f in (op1_block_naming, op5_tiff, op7_toxic_segments, op8_simhash, op9_pareto_mix)}
+def op10_html_cut(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = table(spark, sf_dir, "pages").select("page_id", "url", "html")
+    return html_cut.extract(pages).select("page_id", "url", "text", F.length("text").cast("long").alias("n_chars"))
+
+
+QUERIES = {f.__name__: f for f in (op1_block_naming, op2_ngram_trie, op3_best_fit, op4_line_chunks, op5_tiff, op6_ordinal_quality, op7_toxic_segments, op8_simhash, op9_pareto_mix, op10_html_cut)}
 
 ORACLE = {
     "op1_block_naming": r"""
@@ -57,6 +87,27 @@ WITH n AS (
   FROM n
 )
 SELECT doc_id, keep_id, group_size, doc_id = keep_id AS kept, sha256(clean) AS text_sha256 FROM r
+""",
+    "op4_line_chunks": r"""
+WITH l AS (
+  SELECT doc_id, text, line, (i - 1)::BIGINT AS i, count(*) OVER (PARTITION BY doc_id) AS n
+  FROM (SELECT doc_id, text, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS i FROM documents)
+), h AS (
+  SELECT *, ('0x' || substr(md5(line), 1, 7))::BIGINT AS h FROM l
+), b AS (
+  SELECT *, i = n - 1 OR (h + 31 * coalesce(lag(h) OVER (PARTITION BY doc_id ORDER BY i), 0)) % 2 = 0 AS is_end FROM h
+), c AS (
+  SELECT *, coalesce(sum(is_end::INT) OVER (PARTITION BY doc_id ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS c FROM b
+), k AS (
+  SELECT doc_id, c, min(i) AS a, string_agg(line, chr(10) ORDER BY i) AS chunk, count(*) AS n FROM c GROUP BY doc_id, c HAVING count(*) > 1
+), f AS (
+  SELECT *, row_number() OVER (PARTITION BY chunk ORDER BY doc_id, a) AS nth FROM k
+), r AS (
+  SELECT c.doc_id, string_agg(CASE WHEN f.nth > 1 THEN NULL ELSE c.line END, chr(10) ORDER BY c.i) AS kept, sum(CASE WHEN f.nth > 1 THEN 1 ELSE 0 END) AS lost
+  FROM c LEFT JOIN f ON c.doc_id = f.doc_id AND c.c = f.c GROUP BY c.doc_id
+)
+SELECT d.doc_id, CASE WHEN d.text IS NULL THEN NULL ELSE coalesce(r.kept, '') END AS text, coalesce(r.lost, 0)::BIGINT AS removed_lines
+FROM documents d LEFT JOIN r USING (doc_id)
 """,
     "op9_pareto_mix": r"""
 WITH d AS (

@@ -75,31 +75,26 @@ def majority(hashes: np.ndarray) -> int:
     return int(np.packbits(ones * 2 > n, bitorder="little").view(np.uint64)[0])
 
 
-def fingerprint(text: str, words: int = 3, count: int = 1) -> bytes:
+def fingerprint(text: str | None, words: int = 3, count: int = 1) -> bytes:
     """``count`` little-endian 64-bit words."""
     hashes = shingle_hashes(text or "", words)
     return b"".join(majority(np.ascontiguousarray(w)).to_bytes(8, "little") for w in words_from(hashes, count))
 
 
-def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", words: int = 3, count: int = 1) -> DataFrame:
-    """(key, fp binary): the fingerprint of every row."""
-    schema = struct_of("fp binary").add("key", docs.schema[key].dataType)
+def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", words: int = 3, count: int = 1, more: int = 0) -> DataFrame:
+    """(key, fp binary, more binary): the fingerprint of every row, and ``more`` further words."""
+    schema = struct_of("fp binary, more binary").add("key", docs.schema[key].dataType)
     into = arrow_schema(schema)
 
     def run(batches):
         for b in batches:
-            made = [fingerprint(t, words, count) for t in b.column("t").to_pylist()]
-            yield pa.RecordBatch.from_arrays([pa.array(made, pa.binary()), b.column("key").cast(into.field("key").type)], schema=into)
+            made = [fingerprint(t, words, count + more) for t in b.column("t").to_pylist()]
+            parts = [pa.array([m[: 8 * count] for m in made], pa.binary()), pa.array([m[8 * count :] for m in made], pa.binary())]
+            yield pa.RecordBatch.from_arrays([*parts, b.column("key").cast(into.field("key").type)], schema=into)
 
     return docs.select(F.col(key).alias("key"), F.col(text).cast("string").alias("t")).mapInArrow(run, schema)
 
 
-def block_keys(fp: int, table: list[tuple[int, ...]], edges: list[int]) -> list[int]:
-    """One key a table: its blocks' bits, in place, and nothing else."""
-    masks = [((1 << (b - a)) - 1) << a for a, b in zip(edges, edges[1:])]
-    return [fp & sum(masks[i] for i in t) for t in table]
-
-
 def pigeonhole(bits: int, distance: int, blocks: int) -> list[int]:
     """Masks of the block combinations of which a pair within ``distance`` agrees on one at least."""
     edges = [round(i * bits / blocks) for i in range(blocks + 1)]
@@ -149,7 +144,7 @@ def bucket_links(distance: int, width: int, chunk: int):
 
     Chunks of one key are linked within themselves; the first rows of the parts
     seen so far go along into the next chunk.  If a key goes on beyond one chunk
-    its rows are also marked hot, for the exact way.
+    its rows are also marked hot, for the exact way of short fingerprints.
     """
     into = arrow_schema(struct_of(EDGE))
 
@@ -243,25 +238,24 @@ def components(edges: DataFrame, scratch: Scratch, max_rounds: int = 60) -> Data
 
 
 def _bucket_rows(fps: DataFrame, masks: list[int]) -> DataFrame:
-    """(k, fp): a row for each mask; k is the masked fingerprint with the mask's number."""
+    """(k, fp) from (fp, of): a row for each mask; k is the masked ``of`` with the mask's number."""
     schema = struct_of("k binary, fp binary")
     into = arrow_schema(schema)
-    plain = [m.to_bytes((max(masks).bit_length() + 7) // 8, "little") for m in masks]
+    plain = [m.to_bytes((m.bit_length() + 7) // 8, "little") for m in masks]
 
     def run(batches):
         for b in batches:
-            rows = b.column("fp").to_pylist()
+            rows = b.column("of").to_pylist()
             if not rows:
                 continue
             a = np.frombuffer(b"".join(rows), np.uint8).reshape(len(rows), -1)
-            all_fp = pa.array(rows, pa.binary())
             for t, m in enumerate(plain):
-                mask = np.frombuffer(m.ljust(a.shape[1], b"\0"), np.uint8)
+                mask = np.frombuffer(m, np.uint8)
                 used = np.flatnonzero(mask)
                 part = (a[:, used] & mask[used]).tobytes()
                 size, tag = len(used), t.to_bytes(2, "big")
                 keys = [tag + part[i : i + size] for i in range(0, len(part), size)]
-                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), all_fp], schema=into)
+                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), b.column("fp")], schema=into)
 
     return fps.mapInArrow(run, schema)
 
@@ -273,32 +267,34 @@ def near_groups(
     words: int = 3,
     count: int = 1,
     distance: int = 3,
-    masks: list[int] | None = None,
+    bands: tuple[int, int] | None = None,
     chunk: int = 4096,
 ) -> DataFrame:
     """(key, fp, component): fingerprints of ``count`` words, linked within ``distance`` bits.
 
-    With one word and a distance of up to three (the defaults) no link is lost: six
-    blocks, keys of every three of them.  Longer fingerprints take ``masks`` of their own.
+    With one word and a distance of up to three (the defaults) no link is lost: the
+    fingerprint is split into twice as many blocks as bits may differ, and keys are all
+    halves of them.  For larger distances ``bands = (n, width)`` takes the blocks, n of that
+    many bits, from further words of the same shingles; a pair is then met with a
+    chance that grows with its similarity (see ``met_chance``).
     component is the smallest key that links reach.
     """
     scratch = Scratch(docs.sparkSession, "simhash")
-    exact = masks is None
-    if exact:
-        masks = pigeonhole(64 * count, distance, 2 * distance if distance else 1)
-    rows = scratch.write(fingerprints(docs, key, text, words, count))
-    distinct = scratch.write(rows.groupBy("fp").agg(F.min("key").alias("first")))
-    buckets = scratch.write(_bucket_rows(distinct.select("fp"), masks))
-    # most keys have one row: they are dropped before anything is sorted
-    shared = scratch.write(buckets.groupBy("k").agg(F.count("*").alias("n")).filter("n > 1").select("k"))
-    met = buckets.join(shared, "k")
-    dealt = met.repartition("k").sortWithinPartitions("k", "fp")
+    further = -(-bands[0] * bands[1] // 64) if bands else 0
+    rows = scratch.write(fingerprints(docs, key, text, words, count, further))
+    distinct = scratch.write(rows.groupBy("fp").agg(F.min("key").alias("first"), F.min("more").alias("more")))
+    if bands:
+        masks = [((1 << bands[1]) - 1) << (i * bands[1]) for i in range(bands[0])]
+        buckets = _bucket_rows(distinct.select("fp", F.col("more").alias("of")), masks)
+    else:
+        buckets = _bucket_rows(distinct.select("fp", F.col("fp").alias("of")), pigeonhole(64 * count, distance, 2 * distance if distance else 1))
+    dealt = buckets.repartition("k").sortWithinPartitions("k", "fp")
     links = scratch.write(dealt.mapInArrow(bucket_links(distance, count, chunk), struct_of(EDGE)))
     edges = links.filter(~F.col("hot")).select("a", "b")
-    hot = scratch.write(links.filter("hot").select(F.col("a").alias("fp")).distinct())
-    if exact and count == 1 and distance <= 3 and hot.limit(1).count():
-        edges = edges.unionByName(scratch.write(variant_links(hot).distinct()))
-    scratch.drop(buckets)
+    if not bands and count == 1 and distance <= 3:
+        hot = scratch.write(links.filter("hot").select(F.col("a").alias("fp")).distinct())
+        if hot.limit(1).count():
+            edges = edges.unionByName(scratch.write(variant_links(hot).distinct()))
     parts = components(edges, scratch)
     first = distinct.alias("d").join(parts.alias("p"), F.col("d.fp") == F.col("p.node"), "left").select("d.fp", F.coalesce("p.root", "d.fp").alias("root"), "d.first")
     first = scratch.write(first)
@@ -307,14 +303,15 @@ def near_groups(
     return rows.join(of, "fp").select(F.col("key").alias(key), "fp", "component")
 
 
-def hex_fingerprint(fp: Column) -> Column:
-    """16 lowercase hex digits of a one-word fingerprint, high digit first."""
-    return F.lower(F.hex(F.reverse_bytes(fp))) if hasattr(F, "reverse_bytes") else F.lower(F.concat(*[F.hex(F.substring(fp, i, 1)) for i in range(8, 0, -1)]))
+def met_chance(similarity: float, bands: tuple[int, int]) -> float:
+    """The chance that two texts of a Jaccard similarity share a band."""
+    same = 1 - np.arccos(2 * similarity / (1 + similarity)) / np.pi
+    return float(1 - (1 - same ** bands[1]) ** bands[0])
 
 
-def wide_masks(count: int, width: int) -> list[int]:
-    """One mask for each run of ``width`` bits of a fingerprint of ``count`` words."""
-    return [((1 << width) - 1) << a for a in range(0, 64 * count - width + 1, width)]
+def hex_fingerprint(fp: Column) -> Column:
+    """16 lowercase hex digits of a one-word fingerprint, high digit first."""
+    return F.lower(F.concat(*[F.hex(F.substring(fp, i, 1)) for i in range(8, 0, -1)]))
 
 
 def similarity_bits(similarity: float, count: int) -> int:
