@@ -64,15 +64,18 @@ def star_events(q: JoinQuery, rels: Rels, root: tuple[str, ...]) -> DataFrame:
     return sums.select(*root, "t", *active, *[f"c{k}" for k in legs])
 
 
-def star_join(q: JoinQuery, rels: Rels, tau: int = 0) -> DataFrame:
+def star_join(q: JoinQuery, rels: Rels, tau: int = 0, ascending: bool = False) -> DataFrame:
     """A row is alive iff some instant of it has every leg open.
 
     For each row the last such instant up to its end is found in one sorted pass; a set of rows
     can be completed iff their starts are no later than all their last full instants, a
-    plain condition on the joins.
+    plain condition on the joins.  ``ascending`` keeps results whose legs' first own attributes
+    rise from leg to leg (sets of members instead of all their orders), at every join.
     """
     root = star_root(q)
     if any(r.timeless for r in rels.values()):
+        if ascending:
+            raise NotApplicable("ascending legs need intervals")
         return tree_join(q, rels, tau)
     short = shrink_all(rels, tau)
     # the legs are read by the sorted pass and by the joins
@@ -92,10 +95,12 @@ def star_join(q: JoinQuery, rels: Rels, tau: int = 0) -> DataFrame:
         else:
             r = leg.select(*[F.col(a).alias(f"_r_{a}") for a in root], *own, F.col(LO).alias("_r_lo"), F.col(HI).alias("_r_hi"), F.col("_last").alias("_r_last"))
             same = [F.col(a) == F.col(f"_r_{a}") for a in root]
-            rows = rows.join(r, all_of([*same, F.greatest(LO, "_r_lo") <= F.least("_last", "_r_last")]))
+            rising = [F.col(before) < F.col(own[0])] if ascending else []
+            rows = rows.join(r, all_of([*same, F.greatest(LO, "_r_lo") <= F.least("_last", "_r_last"), *rising]))
             rows = rows.select(*root, *have, *own, F.greatest(LO, "_r_lo").alias("_lo"), F.least(HI, "_r_hi").alias("_hi"), F.least("_last", "_r_last").alias("_l"))
             rows = rows.withColumnsRenamed({"_lo": LO, "_hi": HI, "_l": "_last"})
         have += own
+        before = own[0] if own else None
     return finish(q, rows, rels, tau)
 
 

@@ -198,7 +198,7 @@ def bag_rows(q: JoinQuery, store: ActiveStore, bag: frozenset[str], fixed: dict)
         positions = tuple(p for p, a in enumerate(q.attrs_of(n)) if a in known and a in attrs)
         return store.lookup(n, positions, tuple(known[q.attrs_of(n)[p]] for p in positions))
 
-    out = [k for k in out if all(matching(n, k, bag) for n in names)]
+    out = [k for k in out if all(matching(n, k, bag) for n in names if q.set_of(n) & k.keys())]
     left = [a for a in q.attributes if a in bag and a not in fixed]
     while left:
         attr = max(left, key=lambda a: sum(1 for n in names if a in q.set_of(n) and out and q.set_of(n) & out[0].keys()))
@@ -217,35 +217,21 @@ def bag_rows(q: JoinQuery, store: ActiveStore, bag: frozenset[str], fixed: dict)
     return out
 
 
-def _tree_results(bags: list[frozenset[str]], parent: list[int | None], tables: list[list[dict]]) -> Iterator[dict]:
-    """Natural join of bag tables over their tree: reduce upwards, then enumerate from the root."""
-    n = len(bags)
-    kids = [[j for j in range(n) if parent[j] == i] for i in range(n)]
-    shared = [sorted(bags[j] & bags[parent[j]]) if parent[j] is not None else [] for j in range(n)]
-    by: list[dict[tuple, list[dict]]] = [{} for _ in range(n)]
+def _outward(near: list[list[int]], start: int) -> list[int]:
+    """Bags in the order in which they are reached from one of them."""
+    order = [start]
+    for i in order:
+        order += [j for j in near[i] if j not in order]
+    return order
 
-    def reduce_up(i: int) -> None:
-        for j in kids[i]:
-            reduce_up(j)
-        for r in tables[i]:
-            if all(tuple(r[a] for a in shared[j]) in by[j] for j in kids[i]):
-                by[i].setdefault(tuple(r[a] for a in shared[i]), []).append(r)
 
-    root = parent.index(None)
-    reduce_up(root)
-
-    def expand(i: int, known: dict) -> Iterator[dict]:
-        for r in by[i].get(tuple(known[a] for a in shared[i]), ()):
-            yield from through(kids[i], known | r)
-
-    def through(todo: list[int], known: dict) -> Iterator[dict]:
-        if not todo:
-            yield known
-            return
-        for k in expand(todo[0], known):
-            yield from through(todo[1:], k)
-
-    yield from expand(root, {})
+def _along(q: JoinQuery, store: ActiveStore, bags: list[frozenset[str]], order: list[int], known: dict) -> Iterator[dict]:
+    """Extend what the row that ends binds from bag to bag; each bag is asked only for what fits."""
+    if not order:
+        yield known
+        return
+    for found in bag_rows(q, store, bags[order[0]], known):
+        yield from _along(q, store, bags, order[1:], known | found)
 
 
 def sweep_general(q: JoinQuery, rows: list[tuple[str, tuple, int, int]], d: Decomposition, within: tuple[int, int] | None = None) -> Iterator[tuple]:
@@ -255,9 +241,12 @@ def sweep_general(q: JoinQuery, rows: list[tuple[str, tuple, int, int]], d: Deco
     limits the right ends that report.
     """
     store = ActiveStore(q)
-    tree = join_tree(d.query())
-    number = {n: i for i, n in enumerate(d.query().names)}
-    parent = [number[p] if (p := tree.parent[n]) is not None else None for n in d.query().names]
+    near: list[list[int]] = [[] for _ in d.bags]
+    for a, b in d.links:
+        near[a].append(b)
+        near[b].append(a)
+    home = {n: next(i for i, b in enumerate(d.bags) if q.set_of(n) <= b) for n in q.names}
+    orders = {n: _outward(near, home[n]) for n in q.names}
     attrs = q.attributes
     places = {n: [attrs.index(a) for a in q.attrs_of(n)] for n in q.names}
     for t, close, name, row, span in _in_order(list(dict.fromkeys(rows))):
@@ -266,8 +255,7 @@ def sweep_general(q: JoinQuery, rows: list[tuple[str, tuple, int, int]], d: Deco
             continue
         if within is None or within[0] <= t <= within[1]:
             fixed = dict(zip(q.attrs_of(name), row, strict=True))
-            tables = [bag_rows(q, store, b, fixed) for b in d.bags]
-            for found in _tree_results(list(d.bags), parent, tables) if all(tables) else ():
+            for found in _along(q, store, list(d.bags), orders[name], fixed):
                 values = tuple(found[a] for a in attrs)
                 spans = [(span[0], span[1])]
                 for n in q.names:
