@@ -102,38 +102,46 @@ def pigeonhole(bits: int, distance: int, blocks: int) -> list[int]:
     return [sum(masks[i] for i in kept) for kept in combinations(range(blocks), blocks - distance)]
 
 
-def _roots(n: int, left: np.ndarray, right: np.ndarray) -> np.ndarray:
-    """The smallest member of each item's part, by repeated hooking and jumping."""
-    root = np.arange(n)
-    while len(left):
-        a, b = root[left], root[right]
-        if (a == b).all():
-            break
-        low = np.minimum(a, b)
-        np.minimum.at(root, np.maximum(a, b), low)
-        while True:
-            up = root[root]
-            if (up == root).all():
-                break
-            root = up
+def link_few(fps: list[bytes], distance: int) -> list[int]:
+    """Root of each of a few fingerprints: the first of its linked part."""
+    values = [int.from_bytes(f, "little") for f in fps]
+    root = list(range(len(values)))
+    for i, a in enumerate(values):
+        for j in range(i):
+            if root[i] != root[j] and (a ^ values[j]).bit_count() <= distance:
+                low, high = sorted((root[i], root[j]))
+                root = [low if r == high else r for r in root]
     return root
 
 
-def link_chunk(fps: np.ndarray, distance: int, tile: int = 512) -> np.ndarray:
-    """Roots of the parts linked within ``distance``; fps: rows x words."""
-    n, left, right = len(fps), [], []
-    for i in range(0, n, tile):
-        a = fps[i : i + tile]
-        for j in range(i, n, tile):
-            b = fps[j : j + tile]
-            far = np.zeros((len(a), len(b)), np.uint16)
-            for w in range(fps.shape[1]):
-                far += np.bitwise_count(a[:, w, None] ^ b[None, :, w])
-            x, y = np.nonzero(far <= distance)
-            ok = x + i < y + j
-            left.append(x[ok] + i)
-            right.append(y[ok] + j)
-    return _roots(n, np.concatenate(left), np.concatenate(right)) if left else np.arange(n)
+def link_chunk(fps: np.ndarray, distance: int, tile: int = 256) -> np.ndarray:
+    """Roots of the parts linked within ``distance``; fps: rows x words.
+
+    A part is grown from its first row: rows just reached are compared with the rows not
+    reached yet.  Every pair is settled, but a dense part is reached in a step or two, so its
+    cost is near its size, not the square of it.
+    """
+    n = len(fps)
+    root = np.arange(n)
+    left = np.arange(n)
+    while len(left) > 1:
+        start, left = left[0], left[1:]
+        front = np.array([start])
+        while len(front) and len(left):
+            reached = np.zeros(len(left), bool)
+            for k in range(0, len(front), tile):
+                open_ = np.flatnonzero(~reached)
+                if not len(open_):
+                    break
+                a, b = fps[front[k : k + tile]], fps[left[open_]]
+                far = np.zeros((len(a), len(b)), np.uint16)
+                for w in range(fps.shape[1]):
+                    far += np.bitwise_count(a[:, w, None] ^ b[None, :, w])
+                reached[open_[(far <= distance).any(0)]] = True
+            front = left[reached]
+            left = left[~reached]
+            root[front] = start
+    return root
 
 
 EDGE = "a binary, b binary, hot boolean"
@@ -155,13 +163,15 @@ def bucket_links(distance: int, width: int, chunk: int):
         def close(more: bool):
             nonlocal held, spilled
             if len(held) > 1:
-                fps = np.frombuffer(b"".join(held), np.uint64).reshape(len(held), width)
-                root = link_chunk(fps, distance)
-                out.extend((held[r], held[i], False) for i, r in enumerate(root.tolist()) if r != i)
+                if len(held) <= 8:
+                    root = link_few(held, distance)
+                else:
+                    root = link_chunk(np.frombuffer(b"".join(held), np.uint64).reshape(len(held), width), distance).tolist()
+                out.extend((held[r], held[i], False) for i, r in enumerate(root) if r != i)
                 if more or spilled:
                     out.extend((h, h, True) for h in held)
                     spilled = True
-                held = [held[r] for r in np.unique(root).tolist()][: chunk // 2] if more else []
+                held = [held[r] for r in sorted(set(root))][: chunk // 2] if more else []
             if not more:
                 held, spilled = [], False
 
