@@ -95,6 +95,14 @@ def slabs(lo, hi, width: int, origin: int = 0) -> Column:
     return F.sequence(slab_of(lo, width, origin), slab_of(hi, width, origin))
 
 
+def shift_left(x, k) -> Column:
+    return F.call_function("shiftleft", _c(x), _c(k))
+
+
+def shift_right(x, k) -> Column:
+    return F.call_function("shiftright", _c(x), _c(k))
+
+
 def dyadic_cells(lo, hi, levels: int, origin: int = 0) -> Column:
     """Array of (level, cell): the canonical cover of an interval by dyadic cells.
 
@@ -104,8 +112,8 @@ def dyadic_cells(lo, hi, levels: int, origin: int = 0) -> Column:
     a, b = _c(lo) - F.lit(origin), _c(hi) - F.lit(origin) + 1  # half-open
 
     def at(k: Column) -> Column:
-        size = F.shiftleft(F.lit(1).cast("long"), k)
-        up = F.shiftleft(F.lit(1).cast("long"), k + 1)
+        size = shift_left(F.lit(1).cast("long"), k)
+        up = shift_left(F.lit(1).cast("long"), k + 1)
         low = a + F.pmod(-a, size)  # first multiple of size from a on
         high = b - F.pmod(b, size)
         left = (F.pmod(low, up) != 0) & (low + size <= high)

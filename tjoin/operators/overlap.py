@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from tjoin.functions.intervals import all_of, dyadic_cells, slab_of, slabs
+from tjoin.functions.intervals import all_of, dyadic_cells, shift_left, shift_right, slab_of, slabs
 from tjoin.model import HI, LO, TemporalRelation
 from tjoin.operators.transforms import merge_intervals, shrink, unshrink
 
@@ -87,8 +87,8 @@ def _dyadic(a: TemporalRelation, r: DataFrame, same, levels: int = 40) -> DataFr
     right = r.withColumn("_rc", F.explode(dyadic_cells("_r_lo", "_r_hi", levels)))
     start = F.greatest(LO, "_r_lo")
     # the cell of each side that holds the pair's first instant; the smaller lies in the larger
-    size = lambda c: F.shiftleft(F.lit(1).cast("long"), c["level"])
-    up = lambda c: F.transform(F.sequence(c["level"], F.lit(levels)), lambda k: F.struct(k.alias("level"), F.shiftright(c["cell"], k - c["level"]).alias("cell")))
+    size = lambda c: shift_left(F.lit(1).cast("long"), c["level"])
+    up = lambda c: F.transform(F.sequence(c["level"], F.lit(levels)), lambda k: F.struct(k.alias("level"), shift_right(c["cell"], k - c["level"]).alias("cell")))
     holds = lambda c: (start >= c["cell"] * size(c)) & (start < (c["cell"] + 1) * size(c))
     # the right cell is no larger than the left: look up the left cell among the right's ancestors
     anc = right.withColumn("_key", F.explode(up(F.col("_rc"))))
