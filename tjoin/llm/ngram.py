@@ -35,7 +35,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tjoin.llm.common import Scratch, arrow_schema, struct_of
+from tjoin.llm.common import Scratch, arrow_schema, free_shuffles, struct_of
 
 END = b""  # no word is empty
 
@@ -416,6 +416,8 @@ def score(
     texts = made.filter("kind = 0").select("batch", F.col("local").alias("n_words"), "blob")
     work = scratch.write(texts.join(of, "batch"))
     scratch.drop(made, words)
+    del made, words, ids, of, texts, starts
+    free_shuffles(spark)
 
     ask_schema = struct_of("shard int, batch long, blob binary")
     ask_into = arrow_schema(ask_schema)
@@ -436,6 +438,8 @@ def score(
 
     dealt = work.mapInArrow(ask, ask_schema).repartition(shards, "shard")
     answers = scratch.write(dealt.groupBy("shard").applyInArrow(reply, ask_schema))
+    del dealt
+    free_shuffles(spark)
 
     out_schema = struct_of("n_tokens long, n_known long, train_tokens long, base_score double, score double").add(key, key_type)
     out_into = arrow_schema(out_schema)
