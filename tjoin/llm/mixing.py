@@ -71,13 +71,15 @@ def mix(
     weight: Column | None = None,
     seed: str = "mix",
     targets: DataFrame | None = None,
+    draw: Column | None = None,
     **target_options,
 ) -> DataFrame:
     """(key, source, size, source_size, target, copies, taken) for every row of ``docs``.
 
     ``weight`` makes inclusion unequal within a source: expected copies are the
     source's rate times weight over the source's size-weighted mean weight.  Copies never
-    exceed the ceiling of the expected number.
+    exceed the ceiling of the expected number.  ``draw`` replaces the random numbers, which
+    otherwise come from the key.
     """
     spark = docs.sparkSession
     scratch = Scratch(spark, "mix")
@@ -87,7 +89,7 @@ def mix(
             F.col(source).cast("string").alias("source"),
             size.alias("size"),
             (F.lit(1.0) if weight is None else weight.cast("double")).alias("weight"),
-            uniform(key, seed).alias("u"),
+            (uniform(key, seed) if draw is None else draw).alias("u"),
         )
     )
     sums = rows.groupBy("source").agg(F.sum("size").alias("source_size"), F.sum(F.col("size") * F.col("weight")).alias("weighted"))
@@ -137,7 +139,7 @@ def mix_documents(docs: DataFrame, size: Column, key: str = "doc_id", text: str
     scratch = Scratch(docs.sparkSession, "mixed")
     mark = F.xxhash64(F.col(text))
     tagged = docs.withColumn("_mix_key", F.struct(F.col(key).alias("k"), mark.alias("x")))
-    got = mix(tagged, size, key="_mix_key", **options)
+    got = mix(tagged, size, key="_mix_key", draw=uniform(key, options.pop("seed", "mix")), **options)
     dealt = scratch.write(got.groupBy("_mix_key").agg(F.sum("copies").alias("total"), F.count("*").alias("rows")).filter("total > 0"))
     met = tagged.join(dealt.withColumnRenamed("_mix_key", "_mix_of"), F.col("_mix_key").eqNullSafe(F.col("_mix_of")))
     nth = F.row_number().over(Window.partitionBy("_mix_of").orderBy(F.lit(0))) - 1
