@@ -9,7 +9,7 @@ from tjoin.operators.attrwise import attrwise_rows
 from tjoin.operators.hierarchical import NotApplicable, Rels, acyclic_join, finish, tree_join
 from tjoin.operators.live import meet, relation_node, enumerate_results, Node
 from tjoin.operators.transforms import project_timeless, shrink_all
-from tjoin.plans.hypergraph import Decomposition, JoinQuery, decompositions, find_guarded, hier_width, induced, is_hierarchical
+from tjoin.plans.hypergraph import Decomposition, JoinQuery, components, decompositions, find_guarded, hier_width, induced, is_hierarchical
 from tjoin.storage import cut
 
 
@@ -29,15 +29,33 @@ def bag_instance(q: JoinQuery, rels: Rels, bag) -> TemporalRelation:
     return TemporalRelation(rows, attrs, all(r.timeless for r in kept.values()))
 
 
+def best_bags(q: JoinQuery) -> Decomposition:
+    """The decomposition to materialise.
+
+    Hierarchical and as narrow as those can be, unless a general one is narrower by more than
+    one; among equals, bags that whole relations cover and hold together, then smaller bags.
+    """
+    hier, narrow = hier_width(q)[0], next(decompositions(q)).width(q)
+    use_hier = hier <= narrow + 1
+
+    def loose(d: Decomposition) -> int:
+        """Bags that would need a cut relation, or a product, to be filled."""
+        n = 0
+        for bag in d.bags:
+            whole = q.sub([m for m in q.names if q.set_of(m) <= bag])
+            n += not whole.edges or frozenset(whole.attributes) != bag or len(components(whole)) > 1
+        return n
+
+    fitting = [d for d in decompositions(q) if d.width(q) <= (hier if use_hier else narrow) and (not use_hier or is_hierarchical(d.query()))]
+    return min(fitting, key=lambda d: (loose(d), max(map(len, d.bags)), sum(map(len, d.bags)), [sorted(b) for b in d.bags]))
+
+
 def bag_join(q: JoinQuery, rels: Rels, tau: int = 0, decomposition: Decomposition | None = None) -> DataFrame:
     """Materialise every bag, then join the bags, which form an acyclic query.
 
-    By default the narrowest decomposition, the hierarchical one on a tie.
+    By default the decomposition of ``best_bags``.
     """
-    if decomposition is None:
-        wide, hier = hier_width(q)
-        narrow = next(decompositions(q))
-        decomposition = hier if wide <= narrow.width(q) + 1 else narrow
+    decomposition = decomposition or best_bags(q)
     short = shrink_all(rels, tau)
     bq = decomposition.query()
     bags: Rels = {}
