@@ -229,6 +229,12 @@ def components(edges: DataFrame, scratch: Scratch, max_rounds: int = 60) -> Data
     Each round is written, so lost executors cost a round at most.
     """
     edges = scratch.write(edges.filter("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
+
+    def digest(table: DataFrame):
+        """Rows and an order-free sum of their hashes: equal for equal sets of edges."""
+        return table.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")), F.sum(F.xxhash64("v", "u").cast("decimal(38,0)"))).first()
+
+    before = digest(edges)
     for _ in range(max_rounds):
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = scratch.write(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")))
@@ -237,11 +243,12 @@ def components(edges: DataFrame, scratch: Scratch, max_rounds: int = 60) -> Data
         joined = large.join(low2, "u")
         small = joined.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low2.select("u", F.col("m").alias("v"))).filter("u <> v")
         small = scratch.write(small.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
-        changed = small.join(edges, ["u", "v"], "left_anti").limit(1).count() or edges.join(small, ["u", "v"], "left_anti").limit(1).count()
+        now = digest(small)
         scratch.drop(low, large, low2, edges)
         edges = small
-        if not changed:
+        if now == before:
             break
+        before = now
     else:
         raise RuntimeError(f"parts did not settle in {max_rounds} rounds")
     return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
