@@ -77,9 +77,10 @@ def dedup_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", window
     repeated = scratch.write(found.groupBy("a", "b").agg(F.count("*").alias("n")).filter("n > 1").select("a", "b"))
     spans = found.join(repeated, ["a", "b"]).select("k", "x", "start", "end")
     by_doc = scratch.write(spans.groupBy("k", "x").agg(F.collect_set(F.struct("start", "end")).alias("spans")))
-    # the bytes of what may repeat, and only of that
+    # the bytes of what may repeat, and only of that; the lists grow with the corpus, so they are
+    # merged at every size, never broadcast
     same = (F.col("d.k").eqNullSafe(F.col("s.k"))) & (F.col("d.x") == F.col("s.x"))
-    texts = cut.select(*ids, body.alias("t")).alias("d").join(by_doc.alias("s"), same).select("d.k", "d.x", "d.t", "s.spans")
+    texts = cut.select(*ids, body.alias("t")).alias("d").join(by_doc.hint("merge").alias("s"), same).select("d.k", "d.x", "d.t", "s.spans")
     pieces = texts.select("k", "x", F.explode(_let(F.split("t", "\n", -1), lambda lines: F.transform("spans", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), F.array_join(F.slice(lines, s["start"] + 1, s["end"] - s["start"] + 1), "\n").alias("chunk"))))).alias("c"))
     pieces = scratch.write(pieces.select("k", "x", "c.start", "c.end", "c.chunk"))
     place = F.struct(F.col("k").isNull().alias("no_key"), "k", "x", "start")
@@ -89,7 +90,7 @@ def dedup_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", window
     scratch.drop(found, repeated, by_doc, pieces, first)
     x = free_name(docs, "x")
     rows = docs.withColumn(x, F.xxhash64(body)).alias("d")
-    joined = rows.join(drop.alias("s"), (F.col(f"d.{key}").eqNullSafe(F.col("s.k"))) & (F.col(f"d.{x}") == F.col("s.x")), "left")
+    joined = rows.join(drop.hint("merge").alias("s"), (F.col(f"d.{key}").eqNullSafe(F.col("s.k"))) & (F.col(f"d.{x}") == F.col("s.x")), "left")
     kept = F.array_join(F.filter(F.split(F.col(f"d.{text}"), "\n", -1), lambda line, i: ~F.exists("s.spans", lambda s: i.between(s["start"], s["end"]))), "\n")
     lost = F.aggregate("s.spans", F.lit(0), lambda n, s: n + s["end"] - s["start"] + 1)
     columns = [F.when(F.col("s.spans").isNull(), F.col(f"d.{text}")).otherwise(kept).alias(text) if c == text else F.col(f"d.`{c}`") for c in docs.columns]
