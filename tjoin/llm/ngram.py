@@ -35,7 +35,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tjoin.llm.common import Scratch, arrow_schema, free_shuffles, struct_of
+from tjoin.llm.common import Scratch, arrow_schema, free_shuffles, give_back, struct_of
 
 END = b""  # no word is empty
 
@@ -231,7 +231,8 @@ def _batches(batch_bytes: int):
         number = TaskContext.get().partitionId() << 32
         keys, train, ids, words, size = [], [], [], {}, 0
         for b in batches:
-            for key, learn, text in zip(b.column("key").to_pylist(), b.column("train").to_pylist(), b.column("text").to_pylist(), strict=True):
+            for key, learn, scalar in zip(b.column("key").to_pylist(), b.column("train").to_pylist(), b.column("text"), strict=True):
+                text = scalar.as_py()  # one text at a time
                 got = tokenise(text)
                 ids.append(np.array([words.setdefault(t, len(words)) for t in got], np.uint32))
                 keys.append(key)
@@ -241,8 +242,12 @@ def _batches(batch_bytes: int):
                     yield from emit(number, keys, train, ids, words)
                     number += 1
                     keys, train, ids, words, size = [], [], [], {}, 0
+                    give_back()
+            b = None
         if keys:
             yield from emit(number, keys, train, ids, words)
+        keys, train, ids, words = [], [], [], {}
+        give_back()
 
     return run
 
@@ -256,20 +261,25 @@ class Batch:
             meta = r.read_all()
         self.keys, self.lengths = meta.column("key"), meta.column("n").to_numpy()
         self.train = np.array(meta.column("train").to_pylist(), bool)
-        self.local = np.frombuffer(blob, np.uint16 if n_words <= 65536 else np.uint32, offset=8 + size).astype(np.int64)
+        self.local = np.frombuffer(blob, np.uint16 if n_words <= 65536 else np.uint32, offset=8 + size)
         t = gids.astype(np.uint64)[self.local]
         self.starts = np.concatenate(([0], np.cumsum(self.lengths)[:-1])).astype(np.int64)
         order = np.arange(len(t)) - np.repeat(self.starts, self.lengths)
         learns = np.repeat(self.train, self.lengths)
         w, unknown = np.uint64(width), np.uint64(width - 1)
         known = t != unknown
-        self.at2 = np.flatnonzero((order >= 1) & known & np.roll(known, 1))
-        keys, self.of2 = np.unique(t[self.at2 - 1] * w + t[self.at2], return_inverse=True)
+        # places and ranks within a batch fit 32 bits
+        self.at2 = np.flatnonzero((order >= 1) & known & np.roll(known, 1)).astype(np.int32)
+        keys, of2 = np.unique(t[self.at2 - 1] * w + t[self.at2], return_inverse=True)
+        self.of2 = of2.astype(np.int32)
+        del of2
         self.pairs, self.count2 = keys, np.bincount(self.of2, learns[self.at2], len(keys)).astype(np.int64)
-        pair_at = np.full(len(t), -1)
+        pair_at = np.full(len(t), -1, np.int32)
         pair_at[self.at2] = self.of2
-        self.at3 = np.flatnonzero((order >= 2) & (pair_at >= 0) & (np.roll(pair_at, 1) >= 0))
-        triples, self.of3 = np.unique(pair_at[self.at3 - 1].astype(np.uint64) * w + t[self.at3], return_inverse=True)
+        self.at3 = np.flatnonzero((order >= 2) & (pair_at >= 0) & (np.roll(pair_at, 1) >= 0)).astype(np.int32)
+        triples, of3 = np.unique(pair_at[self.at3 - 1].astype(np.uint64) * w + t[self.at3], return_inverse=True)
+        self.of3 = of3.astype(np.int32)
+        del of3, order, known
         self.context, self.third = (triples // w).astype(np.int64), triples % w
         self.count3 = np.bincount(self.of3, learns[self.at3], len(triples)).astype(np.int64)
         self.pair_at = pair_at
@@ -401,6 +411,7 @@ def score(
 
     words = made.filter("kind = 1").groupBy("word").agg(F.sum("count").alias("c")).filter("c > 0")
     words = scratch.write(words.sortWithinPartitions("word").select("word", "c", F.monotonically_increasing_id().alias("place")))
+    free_shuffles(spark)
     stats = words.groupBy(F.shiftright("place", 33).alias("part")).agg(F.count("*").alias("n"), F.sum("c").alias("c")).orderBy("part").collect()
     n_words, total, base = sum(r["n"] for r in stats), sum(r["c"] for r in stats), 0
     offsets = []
@@ -431,9 +442,12 @@ def score(
                 batch, number = opened(b, i), b.column("batch")[i].as_py()
                 for s, p, t in batch.parts(width):
                     yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([number], pa.int64()), pa.array([_request(batch, p, t, width)], pa.binary())], schema=ask_into)
+                batch = p = t = None  # before the next is opened
+                give_back()
 
     def reply(shard: tuple[pa.Scalar, ...], asked: pa.Table) -> pa.Table:
         made = _answer(asked.column("blob").to_pylist(), width, total, mu3)
+        give_back()
         return pa.table([asked.column("shard"), asked.column("batch"), pa.array(made, pa.binary())], schema=ask_into)
 
     dealt = work.mapInArrow(ask, ask_schema).repartition(shards, "shard")
@@ -454,6 +468,8 @@ def score(
                 s["train_tokens"] = np.full(len(batch.lengths), total)
                 columns = [pa.array(s[f.name], f.type) for f in out_into if f.name != key]
                 parts.append(pa.table([*columns, batch.keys.cast(out_into.field(key).type)], schema=out_into))
+                batch = s = columns = None
+                give_back()
         return pa.concat_tables(parts) if parts else out_into.empty_table()
 
     return work.groupBy("batch").cogroup(answers.groupBy("batch")).applyInArrow(finish, out_schema)
