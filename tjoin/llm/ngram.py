@@ -218,7 +218,7 @@ def _batches(batch_bytes: int):
         with pa.ipc.new_stream(sink, meta.schema) as w:
             w.write_batch(meta)
         head = sink.getvalue()
-        blob = struct.pack("<Q", len(head)) + head + flat.astype(np.uint16 if len(words) <= 65536 else np.uint32).tobytes()
+        blob = struct.pack("<Q", len(head)) + head + _pack_words(flat)
         yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(([number], [0], [None], [len(words)], [len(flat)], [blob]), into, strict=True)], schema=into)
         names = list(words)
         for i in range(0, len(names), 50_000):
@@ -252,16 +252,27 @@ def _batches(batch_bytes: int):
     return run
 
 
+def _pack_words(flat: np.ndarray) -> bytes:
+    """Word numbers as compressed byte planes: numbers are given by first use, so high planes are nearly empty."""
+    planes = np.ascontiguousarray(flat.astype("<u4").view(np.uint8).reshape(-1, 4).T).tobytes()
+    return pa.Codec("zstd", 3).compress(planes, asbytes=True)
+
+
+def _unpack_words(data: bytes, n: int) -> np.ndarray:
+    planes = np.frombuffer(pa.Codec("zstd").decompress(data, 4 * n, asbytes=True), np.uint8).reshape(4, n)
+    return np.ascontiguousarray(planes.T).view("<u4").ravel()
+
+
 class Batch:
     """A batch's texts with global ids, and its distinct n-grams in a fixed order."""
 
-    def __init__(self, blob: bytes, n_words: int, gids: np.ndarray, width: int, shards: int):
+    def __init__(self, blob: bytes, gids: np.ndarray, width: int, shards: int):
         (size,) = struct.unpack_from("<Q", blob, 0)
         with pa.ipc.open_stream(blob[8 : 8 + size]) as r:
             meta = r.read_all()
         self.keys, self.lengths = meta.column("key"), meta.column("n").to_numpy()
         self.train = np.array(meta.column("train").to_pylist(), bool)
-        self.local = np.frombuffer(blob, np.uint16 if n_words <= 65536 else np.uint32, offset=8 + size)
+        self.local = _unpack_words(blob[8 + size :], int(self.lengths.sum()))
         t = gids.astype(np.uint64)[self.local]
         self.starts = np.concatenate(([0], np.cumsum(self.lengths)[:-1])).astype(np.int64)
         order = np.arange(len(t)) - np.repeat(self.starts, self.lengths)
@@ -422,9 +433,13 @@ def score(
     starts = F.broadcast(spark.createDataFrame(offsets or [(-1, 0)], "part long, base long"))
     ids = words.join(starts, F.shiftright("place", 33) == F.col("part")).select("word", "c", (F.col("base") + F.col("place").bitwiseAND((1 << 33) - 1)).alias("id"))
     of = made.filter("kind = 1").select("batch", "word", "local").join(ids, "word", "left")
-    of = of.groupBy("batch").agg(F.sort_array(F.collect_list(F.struct("local", F.coalesce("id", F.lit(n_words)).alias("id"), F.coalesce("c", F.lit(0)).alias("c")))).alias("w"))
-    of = of.select("batch", F.col("w.id").alias("ids"), F.col("w.c").alias("counts"))
-    texts = made.filter("kind = 0").select("batch", F.col("local").alias("n_words"), "blob")
+    of = of.groupBy("batch").agg(
+        # lists of one aggregate run in step; plain numbers take a fraction of a struct's room
+        F.collect_list("local").alias("local"),
+        F.collect_list(F.coalesce("id", F.lit(n_words))).alias("ids"),
+        F.collect_list(F.coalesce("c", F.lit(0))).alias("counts"),
+    )
+    texts = made.filter("kind = 0").select("batch", "blob")
     work = scratch.write(texts.join(of, "batch"))
     scratch.drop(made, words)
     del made, words, ids, of, texts, starts
@@ -433,8 +448,15 @@ def score(
     ask_schema = struct_of("shard int, batch long, blob binary")
     ask_into = arrow_schema(ask_schema)
 
+    def placed(b, i, name):
+        """A list's numbers by the batch's own word numbers."""
+        values = b.column(name)[i].values.to_numpy()
+        out = np.empty_like(values)
+        out[b.column("local")[i].values.to_numpy()] = values
+        return out
+
     def opened(b, i):
-        return Batch(b.column("blob")[i].as_py(), b.column("n_words")[i].as_py(), b.column("ids")[i].values.to_numpy(), width, shards)
+        return Batch(b.column("blob")[i].as_py(), placed(b, i, "ids"), width, shards)
 
     def ask(batches):
         for b in batches:
@@ -464,7 +486,7 @@ def score(
         for b in texts.to_batches():
             for i in range(b.num_rows):
                 batch = opened(b, i)
-                s = _scores(batch, b.column("counts")[i].values.to_numpy(), got, width, total, mu2, mu3)
+                s = _scores(batch, placed(b, i, "counts"), got, width, total, mu2, mu3)
                 s["train_tokens"] = np.full(len(batch.lengths), total)
                 columns = [pa.array(s[f.name], f.type) for f in out_into if f.name != key]
                 parts.append(pa.table([*columns, batch.keys.cast(out_into.field(key).type)], schema=out_into))
