@@ -346,7 +346,9 @@ with a <a href=z>link</a> in it.<br>And a line &lt;after&gt;.</p><ul><li>An item
 def test_main_text(spark):
     want = "A heading & more\nFirst paragraph of the text, which is long enough to be read.\nSecond one, with a link in it. And a line <after>.\nAn item of the article's list."
     assert html_cut.main_text(PAGE) == want
-    assert [html_cut.main_text(x) for x in (None, "", "<script>x", "<!-- a")] == [""] * 4
+    assert [html_cut.main_text(x) for x in (None, "", "<p", "<script>x", "<!-- a")] == [""] * 5
+    whole = "<article><p>A sentence that is long enough to be content.</p>"
+    assert html_cut.main_text(whole + '<p class="x') == html_cut.main_text(whole) == "A sentence that is long enough to be content."
     pages = spark.createDataFrame([(1, "u", PAGE, 3), (2, None, None, 4), (2, None, None, 4)], "page_id long, url string, html string, text int")
     got = html_cut.extract(pages)
     assert got.columns == ["page_id", "url", "text"] and sorted((r.page_id, r.text) for r in got.collect()) == [(1, want), (2, ""), (2, "")]

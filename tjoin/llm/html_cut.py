@@ -28,6 +28,7 @@ from pyspark.sql import types as T
 from tjoin.llm.common import arrow_schema, struct_of
 
 _MARK = re.compile(r"""<(?:!--|(/?)([a-zA-Z][^\s/>]*+)((?:[^>"']++|"[^"]*"|'[^']*'|["'])*+)>|[!?/][^>]*>)""")
+_OPEN_TAG = re.compile(r"<(?:/?[a-zA-Z]|[!?])[^>]*\Z")
 _ATTRIBUTE = re.compile(r"""([a-zA-Z-]+)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""")
 
 # Fixed word lists of the format.
@@ -112,12 +113,12 @@ def blocks_of(page: str) -> list[Block]:
             parts.clear()
         links = 0
 
-    search = _MARK.search
+    search, last = _MARK.search, page.rfind(">")
     while at < n:
-        m = search(page, at)
+        m = search(page, at) if at <= last else None  # no tag can end any more
         start = m.start() if m else n
         if start > at:
-            piece = page[at:start]
+            piece = page[at:start] if m else _OPEN_TAG.sub("", page[at:])
             parts.append(piece)
             if anchors:
                 links += len(piece.strip())
