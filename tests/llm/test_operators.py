@@ -291,6 +291,31 @@ def test_simhash(spark, chunk):
     assert len(set(root.values())) < len(root) - 20
 
 
+def test_wide_fingerprints_lose_nothing_in_hot_keys(spark):
+    rng = random.Random(5)
+    base = [f"w{i}" for i in range(60)]
+    rows = []
+    for i in range(40):
+        own = [f"o{i}x{j}" for j in range(25)]
+        for _ in range(2):
+            t = base[:35] + own
+            t[rng.randrange(35)] = f"n{rng.random()}"
+            rows.append((len(rows), " ".join(t), "s"))
+    rng.shuffle(rows)
+    bands, distance = (2, 1), 20
+    made = {k: (simhash.fingerprint(t, 1, 3)[:16], simhash.fingerprint(t, 1, 3)[16]) for k, t, _ in rows}
+    root = {k: k for k in made}
+    for a in made:
+        for b in made:
+            (f, m), (g, n) = made[a], made[b]
+            if (int.from_bytes(f, "little") ^ int.from_bytes(g, "little")).bit_count() <= distance and ((m ^ n) & 3) != 3 and root[a] != root[b]:
+                low, high = sorted((root[a], root[b]))
+                root = {k: low if r == high else r for k, r in root.items()}
+    got = simhash.near_groups(docs(spark, rows), words=1, count=2, distance=distance, bands=bands, chunk=4).collect()
+    assert 10 < len(set(root.values())) < 75
+    assert {r["doc_id"]: r["component"] for r in got} == root
+
+
 def test_bands_meet_similar_texts():
     assert simhash.met_chance(0.8, (64, 20)) > 0.9 and simhash.met_chance(0.9, (64, 20)) > 0.999 and simhash.met_chance(0.2, (64, 20)) < 0.01
 

@@ -10,7 +10,8 @@ Work is on distinct fingerprints, so exact copies cost one row.  A key's rows ar
 compared in bounded chunks and give at most one link a row (a spanning star of
 each linked part), never all pairs.  Keys with more rows than a chunk are handled
 by variants in time linear in their rows: u and w differ in at most three bits
-exactly if a value lies within one bit of u and two of w.
+exactly if a value lies within one bit of u and two of w.  Where fingerprints are wide,
+such a key is cut into blocks and every two blocks are compared.
 
 Defined results: a null text counts as empty; a text without words has the
 fingerprint zero, which links like any other; a text with fewer words than a
@@ -152,7 +153,7 @@ def bucket_links(distance: int, width: int, chunk: int):
 
     Chunks of one key are linked within themselves; the first rows of the parts
     seen so far go along into the next chunk.  If a key goes on beyond one chunk
-    its rows are also marked hot, for the exact way of short fingerprints.
+    its rows are also marked hot, for an exact way (variants or blocks).
     """
     into = arrow_schema(struct_of(EDGE))
 
@@ -193,6 +194,20 @@ def bucket_links(distance: int, width: int, chunk: int):
     return run
 
 
+def hot_blocks(buckets: DataFrame, chunk: int, row: str = "fp") -> DataFrame:
+    """Rows of the keys that have over ``chunk`` rows, in groups (k, i, j) of two blocks of a key.
+
+    Every two rows of a key meet in one group at least, whatever its size, and a group has
+    about ``chunk`` rows.  Blocks are dealt by a hash of ``row``.
+    """
+    sizes = buckets.groupBy("k").agg(F.count("*").alias("n")).filter(F.col("n") > chunk)
+    sizes = sizes.select("k", F.ceil(F.col("n") * 2 / chunk).cast("int").alias("n"))
+    # hot keys are few (rows / chunk at most), so their rows need not be shuffled by key again
+    mine = buckets.join(F.broadcast(sizes), "k").withColumn("i", F.pmod(F.xxhash64(F.lit(11), row), F.col("n")).cast("int"))
+    dealt = mine.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("n") - 1))).filter("o <> i")
+    return dealt.select(*buckets.columns, F.least("i", "o").alias("i"), F.greatest("i", "o").alias("j"))
+
+
 def variant_links(hot: DataFrame) -> DataFrame:
     """Links (a, b) of all 64-bit fingerprints in ``hot`` within three bits, linear in its rows.
 
@@ -312,6 +327,11 @@ def near_groups(
         hot = scratch.write(links.filter("hot").select(F.col("a").alias("fp")).distinct())
         if hot.limit(1).count():
             edges = edges.unionByName(scratch.write(variant_links(hot).distinct()))
+    elif links.filter("hot").limit(1).count():
+        met = hot_blocks(buckets, chunk).select(F.concat("k", *[F.encode(F.lpad(F.col(c).cast("string"), 10, "0"), "UTF-8") for c in ("i", "j")]).alias("k"), "fp")
+        # a group is linked whole: its size is bounded by the number of blocks already
+        met = met.repartition("k").sortWithinPartitions("k", "fp").mapInArrow(bucket_links(distance, count, 1 << 62), struct_of(EDGE))
+        edges = edges.unionByName(scratch.write(met.select("a", "b").distinct()))
     parts = components(edges, scratch)
     first = distinct.alias("d").join(parts.alias("p"), F.col("d.fp") == F.col("p.node"), "left").select("d.fp", F.coalesce("p.root", "d.fp").alias("root"), "d.first")
     first = scratch.write(first)
