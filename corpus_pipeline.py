@@ -11,11 +11,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tjoin.llm import line_chunks, mixing, packing, simhash, toxicity
-from tjoin.llm.common import Scratch, crc_mod
+from tjoin.llm.common import Scratch, crc_mod, free_name, row_tag
 
-#: Near duplicates: five-word shingles, a similarity of 0.8 or more.  256 bits are
-#: compared; the bound is that of 0.77, so that chance in the bits loses few pairs of 0.8.
-NEAR = {"words": 5, "count": 4, "distance": simhash.similarity_bits(0.77, 4), "bands": (64, 20)}
+#: Near duplicates: five-word shingles, an exact similarity of 0.8 or more.
+NEAR = {"words": 5, "similarity": 0.8}
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -29,11 +28,12 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest doc_id of each group stays, repeated rows of it once."""
-    groups = simhash.near_groups(docs.select("doc_id", "text"), **NEAR)
-    dropped = groups.filter(F.col("doc_id").isNotNull() & (F.col("doc_id") != F.col("component"))).select("doc_id").distinct()
-    dropped = Scratch(spark, "near").write(dropped)
-    return docs.join(dropped, "doc_id", "left_anti").select(*docs.columns)
+    """The row with the smallest doc_id of each group stays; rows are told apart by a tag, so ids may be null or repeated."""
+    scratch = Scratch(spark, "near")
+    tag = free_name(docs, "tag")
+    tagged = scratch.write(row_tag(docs, tag))
+    kept = simhash.similar_parts(tagged, tag, **NEAR).select(F.col("first.tag").alias(tag))
+    return tagged.join(kept, tag, "left_semi").select(*docs.columns)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -316,6 +316,58 @@ def test_wide_fingerprints_lose_nothing_in_hot_keys(spark):
     assert {r["doc_id"]: r["component"] for r in got} == root
 
 
+@pytest.mark.parametrize("chunk", [4096, 8])
+def test_similar_parts_are_those_of_exact_similarity(spark, chunk):
+    """Pairs around the bound, short and long, a large group of near copies: as brute force has them."""
+    import corpus_pipeline
+
+    rng = random.Random(11)
+    fresh = itertools.count()
+    rows = []
+
+    def add(t):
+        rows.append((len(rows), " ".join(t), "s"))
+
+    for n, cuts in ((20, 1), (60, 1), (60, 2), (300, 5), (300, 6), (300, 7), (300, 8)):
+        for _ in range(12):
+            t = [f"u{next(fresh)}" for _ in range(n)]
+            add(t)
+            for p in rng.sample(range(5, n - 5, 5), cuts):
+                t[p] = f"u{next(fresh)}"
+            add(t)
+    body = [f"u{next(fresh)}" for _ in range(400)]
+    for k in range(50):
+        t = list(body)
+        for p in rng.sample(range(400), 2 + k % 9):
+            t[p] = f"u{next(fresh)}"
+        add(t)
+
+    def shingles(t):
+        w = words(t)
+        return {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
+
+    sets = {i: shingles(t) for i, t, _ in rows}
+    root = {i: i for i in sets}
+    for a, b in itertools.combinations(sets, 2):
+        both = len(sets[a] & sets[b])
+        if both / (len(sets[a]) + len(sets[b]) - both) >= 0.8 and root[a] != root[b]:
+            low, high = sorted((root[a], root[b]))
+            root = {i: low if r == high else r for i, r in root.items()}
+    df = docs(spark, rows).withColumn("tag", F.col("doc_id") * 3)
+    got = {r["first"].key for r in simhash.similar_parts(df, "tag", chunk=chunk, **corpus_pipeline.NEAR).collect()}
+    assert got == set(root.values())
+    assert 100 < len(got) < len(rows)
+
+
+def test_near_stage_keeps_one_row_of_each_part(spark):
+    import corpus_pipeline
+
+    one, two = " ".join(f"a{k}" for k in range(30)), " ".join(f"b{k}" for k in range(30))
+    rows = [(None, one, "p"), (None, one, "q"), (7, two, "p"), (7, two, "q"), (8, one, "r"), (8, "other text here", "r"), (9, two + " more", "r")]
+    got = corpus_pipeline.drop_near_duplicates(spark, docs(spark, rows), "").collect()
+    assert sorted((r.doc_id, r.text) for r in got) == [(7, two), (8, one), (8, "other text here")]
+
+
 def test_bands_meet_similar_texts():
     assert simhash.met_chance(0.8, (64, 20)) > 0.9 and simhash.met_chance(0.9, (64, 20)) > 0.999 and simhash.met_chance(0.2, (64, 20)) < 0.01
 

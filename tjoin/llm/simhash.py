@@ -354,3 +354,240 @@ def hex_fingerprint(fp: Column) -> Column:
 def similarity_bits(similarity: float, count: int) -> int:
     """Bits that may differ at a Jaccard similarity: angle of the cosine 2s/(1+s), over pi, of all bits."""
     return int(np.floor(np.arccos(2 * similarity / (1 + similarity)) / np.pi * 64 * count))
+
+
+# -- near duplicates by exact similarity ----------------------------------------------------------------
+
+#: Words of the bit sketch that candidates are met by, of which the first two are compared as well.
+SKETCH_WORDS = 32
+#: Bands of 16 bits in the sketch.
+SKETCH_BANDS = 4 * SKETCH_WORDS
+#: Differing bits of the first 128 that a candidate may have: at a similarity of 0.8 about 19 differ
+#: (24 for sets of a few shingles), with a deviation of 4 to 5; unrelated texts differ in 64.
+SKETCH_DISTANCE = 44
+PAIR = "a long, b long, big boolean, k long"
+
+
+def shingle_set(text: str | None, words: int) -> np.ndarray:
+    """Sorted distinct shingle hashes."""
+    return np.unique(shingle_hashes(text or "", words))
+
+
+def jaccard(a: np.ndarray, b: np.ndarray) -> float:
+    """Exact similarity of two shingle sets; two empty ones are equal."""
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return both / (len(a) + len(b) - both) if len(a) + len(b) else 1.0
+
+
+def sketches(docs: DataFrame, tag: str, key: str, text: str, words: int) -> DataFrame:
+    """(tag, key, digest, bits): the digest of a row's shingle set and its bits."""
+    schema = struct_of("tag long, digest binary, bits binary").add("key", docs.schema[key].dataType)
+    into = arrow_schema(schema)
+
+    def run(batches):
+        for b in batches:
+            digests, bits = [], []
+            for t in b.column("t").to_pylist():
+                found = shingle_set(t, words)
+                digests.append(xxhash.xxh128_digest(found.tobytes()))
+                bits.append(b"".join(majority(np.ascontiguousarray(w)).to_bytes(8, "little") for w in words_from(found, SKETCH_WORDS)))
+            yield pa.RecordBatch.from_arrays([b.column("tag"), pa.array(digests, pa.binary()), pa.array(bits, pa.binary()), b.column("key").cast(into.field("key").type)], schema=into)
+
+    return docs.select(F.col(tag).alias("tag"), F.col(key).alias("key"), F.col(text).cast("string").alias("t")).mapInArrow(run, schema)
+
+
+def band_rows(sets: DataFrame) -> DataFrame:
+    """(k, id, f, g) from (id, bits): a row for each band; f and g are the first 128 bits."""
+    schema = struct_of("k long, id long, f long, g long")
+    into = arrow_schema(schema)
+
+    def run(batches):
+        for batch in batches:
+            for at in range(0, batch.num_rows, 1024):
+                b = batch.slice(at, 1024)
+                bits = np.frombuffer(b"".join(b.column("bits").to_pylist()), np.uint16).reshape(b.num_rows, SKETCH_BANDS)
+                k = bits.astype(np.int64) + (np.arange(SKETCH_BANDS, dtype=np.int64) << 16)
+                fg = np.ascontiguousarray(bits[:, :8]).view(np.int64)
+                ids = b.column("id").to_numpy(zero_copy_only=False)
+                yield pa.RecordBatch.from_arrays([pa.array(k.ravel()), *(pa.array(np.repeat(c, SKETCH_BANDS)) for c in (ids, fg[:, 0], fg[:, 1]))], schema=into)
+
+    return sets.mapInArrow(run, schema)
+
+
+def _near(f: np.ndarray, g: np.ndarray, i, j) -> np.ndarray:
+    # of signed numbers, bitwise_count counts the bits of the absolute value
+    return np.bitwise_count((f[i] ^ f[j]).astype(np.uint64)).astype(np.uint16) + np.bitwise_count((g[i] ^ g[j]).astype(np.uint64)) <= SKETCH_DISTANCE
+
+
+def link_tree(f: np.ndarray, g: np.ndarray) -> list[tuple[int, int]]:
+    """Close pairs (i, j) that join each linked part: a row's first close row reached before it."""
+    out: list[tuple[int, int]] = []
+    left = np.arange(len(f))
+    while len(left) > 1:
+        front, left = [int(left[0])], left[1:]
+        while front and len(left):
+            i = front.pop()
+            close = _near(f, g, i, left)
+            reached = left[close].tolist()
+            out.extend((i, j) for j in reached)
+            front.extend(reached)
+            left = left[~close]
+    return out
+
+
+def close_pairs(chunk: int, most: int = 8):
+    """A function for mapInArrow over rows (k, id, f, g) sorted by k: candidate pairs of each key.
+
+    A key with few close pairs (``most`` a row) gives them all.  Any other gives a tree of close pairs for
+    each chunk of its rows and one row marked big: ``rest_pairs`` settles what is left of it.
+    """
+    into = arrow_schema(struct_of(PAIR))
+
+    def batch_of(a, b, big, k):
+        return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(big, pa.bool_()), pa.array(k, pa.int64())], schema=into)
+
+    def trees(k, ids, f, g):
+        pairs = [(ids[i + at], ids[j + at]) for at in range(0, len(ids), chunk) for i, j in link_tree(f[at : at + chunk], g[at : at + chunk])]
+        return batch_of([p[0] for p in pairs] + [0], [p[1] for p in pairs] + [0], [False] * len(pairs) + [True], [k] * (len(pairs) + 1))
+
+    def settle(k, ids, f, g):
+        """Whole keys."""
+        if len(k) < 2:
+            return
+        starts = np.flatnonzero(np.concatenate(([True], k[1:] != k[:-1])))
+        size = np.diff(np.append(starts, len(k)))
+        group = np.repeat(np.arange(len(starts)), size)
+        heavy = size > chunk
+        count = np.zeros(len(starts), np.int64)
+        a, b = [], []
+        small = np.flatnonzero(~heavy[group])
+        rest = size[group] - (np.arange(len(k)) - starts[group])  # rows of the key from here on
+        for d in range(1, int(size[~heavy].max(initial=1))):
+            small = small[rest[small] > d]
+            small = small[~heavy[group[small]]]
+            i = small[_near(f, g, small, small + d)]
+            count += np.bincount(group[i], minlength=len(starts))
+            heavy |= count > most * size
+            a.append(i)
+            b.append(i + d)
+        if a:
+            i, j = np.concatenate(a), np.concatenate(b)
+            keep = ~heavy[group[i]]
+            i, j = i[keep], j[keep]
+            if len(i):
+                yield batch_of(ids[i], ids[j], np.zeros(len(i), bool), k[i])
+        for n in np.flatnonzero(heavy).tolist():
+            s = slice(starts[n], starts[n] + size[n])
+            yield trees(int(k[starts[n]]), ids[s], f[s], g[s])
+
+    def run(batches):
+        held = None
+        for batch in batches:
+            now = [batch.column(c).to_numpy(zero_copy_only=False) for c in ("k", "id", "f", "g")]
+            if held is not None:
+                now = [np.concatenate(x) for x in zip(held, now, strict=True)]
+            if not len(now[0]):
+                continue
+            last = int(np.searchsorted(now[0], now[0][-1]))
+            yield from settle(*(c[:last] for c in now))
+            held = [c[last:] for c in now]
+            if len(held[0]) > 4 * chunk:
+                # what a very large key has so far: its trees; the mark has all its pairs settled later
+                yield trees(int(held[0][0]), *held[1:])
+                held = [c[-1:] for c in held]
+        if held is not None:
+            yield from settle(*held)
+
+    return run
+
+
+def rest_pairs():
+    """A function for mapInArrow over rows (k, i, j, id, f, g, root) sorted by (k, i, j): close pairs of a group in different parts."""
+    into = arrow_schema(struct_of("a long, b long"))
+    names = ("k", "i", "j", "id", "f", "g", "root")
+
+    def settle(k, i, j, ids, f, g, root):
+        cut = np.flatnonzero((k[1:] != k[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])) + 1
+        for s in np.split(np.arange(len(k)), cut):
+            for n in range(len(s) - 1):
+                others = s[n + 1 :]
+                others = others[root[others] != root[s[n]]]
+                others = others[_near(f, g, s[n], others)]
+                if len(others):
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(others), ids[s[n]])), pa.array(ids[others])], schema=into)
+
+    def run(batches):
+        held = None
+        for batch in batches:
+            now = [batch.column(c).to_numpy(zero_copy_only=False) for c in names]
+            if held is not None:
+                now = [np.concatenate(x) for x in zip(held, now, strict=True)]
+            if not len(now[0]):
+                continue
+            same = (now[0] == now[0][-1]) & (now[1] == now[1][-1]) & (now[2] == now[2][-1])
+            last = int(np.flatnonzero(same)[0])
+            if last:
+                yield from settle(*(c[:last] for c in now))
+            held = [c[last:] for c in now]
+        if held is not None and len(held[0]):
+            yield from settle(*held)
+
+    return run
+
+
+def verified(pairs: DataFrame, docs: DataFrame, tag: str, text: str, words: int, similarity: float, scratch: Scratch) -> DataFrame:
+    """The pairs (a, b) of row tags whose shingle sets are at least that similar."""
+    into = arrow_schema(struct_of("a long, b long"))
+
+    def run(batches):
+        last, mine = None, None
+        for batch in batches:
+            keep = []
+            for a, t, u in zip(batch.column("a").to_pylist(), batch.column("t").to_pylist(), batch.column("u").to_pylist(), strict=True):
+                if a != last:
+                    last, mine = a, shingle_set(t, words)
+                keep.append(jaccard(mine, shingle_set(u, words)) >= similarity)
+            mask = pa.array(keep, pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(c).filter(mask) for c in ("a", "b")], schema=into)
+
+    need = pairs.select(F.col("a").alias(tag)).union(pairs.select(F.col("b").alias(tag))).distinct()
+    texts = scratch.write(docs.select(tag, F.col(text).cast("string").alias("t")).join(need, tag, "left_semi"))
+    met = pairs.join(texts.select(F.col(tag).alias("b"), F.col("t").alias("u")), "b").join(texts.select(F.col(tag).alias("a"), "t"), "a")
+    out = scratch.write(met.select("a", "b", "t", "u").mapInArrow(run, struct_of("a long, b long")))
+    scratch.drop(texts)
+    return out
+
+
+def similar_parts(docs: DataFrame, tag: str, key: str = "doc_id", text: str = "text", words: int = 5, similarity: float = 0.8, chunk: int = 4096) -> DataFrame:
+    """(root, first): for each part of texts linked by an exact similarity, its first row as a struct (no_key, key, digest, tag).
+
+    Rows are told apart by ``tag``, a unique long.  Bands of the bits only find candidates;
+    each is verified on the shingle sets, and no part of a key is left out.
+    """
+    scratch = Scratch(docs.sparkSession, "similar")
+    rows = sketches(docs, tag, key, text, words)
+    place = F.struct(F.col("key").isNull().alias("no_key"), "key", "digest", "tag")
+    sets = scratch.write(rows.groupBy("digest").agg(F.min(place).alias("first"), F.min("bits").alias("bits")).select(F.col("first.tag").alias("id"), "first", "bits"))
+    buckets = band_rows(sets.select("id", "bits"))
+    found = scratch.write(buckets.repartition("k").sortWithinPartitions("k", "id").mapInArrow(close_pairs(chunk), struct_of(PAIR)))
+    pairs = scratch.write(found.filter(~F.col("big") & (F.col("a") != F.col("b"))).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
+    edges = verified(pairs, docs, tag, text, words, similarity, scratch)
+    parts = scratch.write(components(edges, scratch))
+    big = scratch.write(found.filter("big").select("k").distinct())
+    if big.limit(1).count():
+        mine = buckets.join(big, "k", "left_semi").join(parts.withColumnRenamed("node", "id"), "id", "left").withColumn("root", F.coalesce("root", "id"))
+        mine = scratch.write(mine)
+        # keys whose rows are all in one part have nothing left to settle
+        open_ = mine.groupBy("k").agg(F.min("root").alias("x"), F.max("root").alias("y")).filter("x <> y").select("k")
+        mine = scratch.write(mine.join(open_, "k", "left_semi"))
+        large = hot_blocks(mine, chunk, "id")
+        small = mine.join(mine.groupBy("k").count().filter(F.col("count") <= chunk).select("k"), "k", "left_semi")
+        dealt = large.unionByName(small.withColumns({"i": F.lit(0), "j": F.lit(0)})).select("k", "i", "j", "id", "f", "g", "root")
+        more = dealt.repartition("k", "i", "j").sortWithinPartitions("k", "i", "j").mapInArrow(rest_pairs(), struct_of("a long, b long"))
+        more = scratch.write(more.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti"))
+        edges = edges.unionByName(verified(more, docs, tag, text, words, similarity, scratch))
+        parts = scratch.write(components(edges, scratch))
+        scratch.drop(mine, more)
+    scratch.drop(found, big, pairs)
+    of = sets.join(parts, F.col("id") == F.col("node"), "left").select(F.coalesce("root", "id").alias("root"), "first")
+    return scratch.write(of.groupBy("root").agg(F.min("first").alias("first")))
