@@ -173,6 +173,31 @@ def test_line_chunks(spark):
     assert sum(r.removed_lines for r in got) > 0
 
 
+def test_line_chunks_extend_planted_passages(spark):
+    rng = random.Random(3)
+    line = lambda n=20: " ".join(f"v{rng.randrange(10**9)}" for _ in range(n))
+    planted = [[line() for _ in range(20)] for _ in range(6)] + [[line(60)]]
+    rows, last = list(ODD), []
+    for k in range(60):
+        p = planted[k % 7]
+        head, tail = [line() for _ in range(3)], [line() for _ in range(3)]
+        rows.append((50 + k, "\n".join(head + p + tail), "s"))
+        last.append((50 + k, head, p, tail))
+    df = docs(spark, rows)
+    got = {r.doc_id: r for r in line_chunks.dedup_lines(df, extend=True).collect() if (r.doc_id or 0) >= 50}
+    left = {n: 0 for n in range(7)}
+    for k, head, p, tail in last:
+        lines = got[k].text.split("\n")
+        assert lines[:3] == head and lines[-3:] == tail and set(lines) <= {*head, *p, *tail}
+        assert got[k].removed_lines == len(p) + 6 - len(lines)
+        if k >= 57:
+            left[k % 7] += sum(x in lines for x in p)
+        else:
+            assert got[k].removed_lines == 0
+    # every passage has an anchor, the last a line of over 50 words, so every later copy goes whole
+    assert not any(left.values())
+
+
 # -- 5 ---------------------------------------------------------------------------------------------
 
 

@@ -23,7 +23,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tjoin.llm.common import Scratch, free_name
+from tjoin.llm.common import WORD, Scratch, free_name
 
 
 def _let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -53,25 +53,68 @@ def chunk_spans(lines: Column, window: int, divisor: int) -> Column:
     return _let(F.transform(lines, line_hash), spans)
 
 
-def chunks_of(text: Column, window: int, divisor: int) -> Column:
-    """Array of (start, end, chunk) of the chunks of at least two lines."""
+def chunks_of(text: Column, window: int, divisor: int, long_line: int | None = None) -> Column:
+    """Array of (start, end, chunk) of the chunks of at least two lines, and of every line of over ``long_line`` words."""
+
+    def spans(lines: Column) -> Column:
+        several = F.filter(chunk_spans(lines, window, divisor), lambda s: s["end"] > s["start"])
+        if long_line is None:
+            return several
+        long = F.filter(F.sequence(F.lit(0), F.size(lines) - 1), lambda i: F.regexp_count(F.get(lines, i), F.lit(WORD)) > long_line)
+        return F.concat(several, F.transform(long, lambda i: F.struct(i.alias("start"), i.alias("end"))))
+
     return _let(
         F.split(text, "\n", -1),
         lambda lines: F.transform(
-            F.filter(chunk_spans(lines, window, divisor), lambda s: s["end"] > s["start"]),
+            spans(lines),
             lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), F.array_join(F.slice(lines, s["start"] + 1, s["end"] - s["start"] + 1), "\n").alias("chunk")),
         ),
     )
 
 
-def dedup_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", window: int = 2, divisor: int = 2) -> DataFrame:
-    """The same rows and columns with repeated chunks removed, and ``removed_lines``."""
+def _same_ahead(a: Column, b: Column) -> Column:
+    """How many lines two arrays have in common from their start."""
+    return (F.array_position(F.array_append(F.zip_with(a, b, lambda u, v: u.eqNullSafe(v)), F.lit(False)), False) - 1).cast("int")
+
+
+def extended(again: DataFrame, texts: DataFrame, scratch: Scratch) -> DataFrame:
+    """(k, x, spans): repeats (k, x, start, end, first) grown line by line while they equal the first occurrence's text.
+
+    A line is only dropped for an equal one at an earlier place, so one copy of it always stays.
+    """
+    again = scratch.write(again.select("k", "x", "start", "end", F.col("first.k").alias("k0"), F.col("first.x").alias("x0"), F.col("first.start").alias("s0")))
+    pairs = scratch.write(again.groupBy("k", "x", "k0", "x0").agg(F.collect_set(F.struct("start", "end", "s0")).alias("spans")))
+    need = pairs.select("k", "x").union(pairs.select("k0", "x0")).distinct()
+    on = lambda k, x, side: F.col(f"p.{k}").eqNullSafe(F.col(f"{side}.k")) & (F.col(f"p.{x}") == F.col(f"{side}.x"))
+    texts = scratch.write(texts.alias("p").join(need.hint("merge").alias("n"), on("k", "x", "n"), "left_semi").dropDuplicates(["k", "x"]))
+    mine, other = texts.alias("m"), texts.alias("o")
+    met = pairs.alias("p").join(mine.hint("merge"), on("k", "x", "m")).join(other.hint("merge"), on("k0", "x0", "o"))
+    met = met.select("p.k", "p.x", "p.spans", F.split("m.t", "\n", -1).alias("a"), F.split("o.t", "\n", -1).alias("b"))
+
+    def grow(s: Column) -> Column:
+        stop = s["s0"] + s["end"] - s["start"]  # the last line of the first occurrence
+        ahead = _same_ahead(F.slice("a", s["end"] + 2, F.size("a")), F.slice("b", stop + 2, F.size("b")))
+        back = _same_ahead(F.reverse(F.slice("a", F.lit(1), s["start"])), F.reverse(F.slice("b", F.lit(1), s["s0"])))
+        return F.struct((s["start"] - back).alias("start"), (s["end"] + ahead).alias("end"))
+
+    grown = scratch.write(met.select("k", "x", F.explode(F.array_distinct(F.transform("spans", grow))).alias("s")))
+    out = scratch.write(grown.groupBy("k", "x").agg(F.collect_set("s").alias("spans")))
+    scratch.drop(again, pairs, texts, grown)
+    return out
+
+
+def dedup_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", window: int = 2, divisor: int = 2, extend: bool = False, long_line: int = 50) -> DataFrame:
+    """The same rows and columns with repeated chunks removed, and ``removed_lines``.
+
+    With ``extend`` chunks are anchors only: single lines of over ``long_line`` words are anchors
+    too, and each repeat is grown to both sides as far as it equals the first occurrence.
+    """
     scratch = Scratch(docs.sparkSession, "lines")
     removed = free_name(docs, "removed_lines")
     body = F.col(text)
-    cut = docs.filter(body.isNotNull() & F.contains(body, F.lit("\n")))
+    cut = docs.filter(body.isNotNull() if extend else body.isNotNull() & F.contains(body, F.lit("\n")))
     ids = [F.col(key).alias("k"), F.xxhash64(body).alias("x")]
-    found = cut.select(*ids, F.explode(chunks_of(body, window, divisor)).alias("c"))
+    found = cut.select(*ids, F.explode(chunks_of(body, window, divisor, long_line if extend else None)).alias("c"))
     found = found.select("k", "x", "c.start", "c.end", F.xxhash64("c.chunk").alias("a"), F.xxhash64(F.lit(7), "c.chunk").alias("b"))
     found = scratch.write(found)
     repeated = scratch.write(found.groupBy("a", "b").agg(F.count("*").alias("n")).filter("n > 1").select("a", "b"))
@@ -86,12 +129,19 @@ def dedup_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", window
     place = F.struct(F.col("k").isNull().alias("no_key"), "k", "x", "start")
     first = scratch.write(pieces.groupBy("chunk").agg(F.min(place).alias("first")))
     again = pieces.join(first, "chunk").filter(~place.eqNullSafe(F.col("first")))
-    drop = scratch.write(again.groupBy("k", "x").agg(F.collect_set(F.struct("start", "end")).alias("spans")))
+    if extend:
+        drop = extended(again, cut.select(*ids, body.alias("t")), scratch)
+    else:
+        drop = scratch.write(again.groupBy("k", "x").agg(F.collect_set(F.struct("start", "end")).alias("spans")))
     scratch.drop(found, repeated, by_doc, pieces, first)
     x = free_name(docs, "x")
     rows = docs.withColumn(x, F.xxhash64(body)).alias("d")
     joined = rows.join(drop.hint("merge").alias("s"), (F.col(f"d.{key}").eqNullSafe(F.col("s.k"))) & (F.col(f"d.{x}") == F.col("s.x")), "left")
     kept = F.array_join(F.filter(F.split(F.col(f"d.{text}"), "\n", -1), lambda line, i: ~F.exists("s.spans", lambda s: i.between(s["start"], s["end"]))), "\n")
-    lost = F.aggregate("s.spans", F.lit(0), lambda n, s: n + s["end"] - s["start"] + 1)
+    if extend:  # grown spans may overlap
+        lost = F.size(F.array_distinct(F.flatten(F.transform("s.spans", lambda s: F.sequence(s["start"], s["end"])))))
+        lost = F.when(F.col("s.spans").isNotNull(), lost)
+    else:
+        lost = F.aggregate("s.spans", F.lit(0), lambda n, s: n + s["end"] - s["start"] + 1)
     columns = [F.when(F.col("s.spans").isNull(), F.col(f"d.{text}")).otherwise(kept).alias(text) if c == text else F.col(f"d.`{c}`") for c in docs.columns]
     return joined.select(*columns, F.coalesce(lost, F.lit(0)).cast("long").alias(removed))
