@@ -482,6 +482,18 @@ f AS (SELECT * FROM e WHERE src % 5 = dst % 5)
 SELECT a.src AS x1, d.dst AS x5, count(*)::BIGINT AS n_walks FROM f a JOIN f b ON a.dst = b.src JOIN f c ON b.dst = c.src JOIN f d ON c.dst = d.src GROUP BY 1, 2""")
 
 
+def semijoin_line4_all(spark, sf_dir) -> DataFrame:
+    """``semijoin_line4`` over all edges of the hand-offs of all event types."""
+    q, e = line(4), cut(load(spark, sf_dir, "handoff_v").df.select("src", "dst").distinct(), "edges")
+    found = semijoin_program(q, {n: e.toDF(*q.attrs_of(n)) for n in q.names})
+    return found.groupBy("x1", "x5").agg(F.count("*").alias("n_walks"))
+
+
+register("semijoin_line4_all", semijoin_line4_all, f"""{fixtures.with_sql('handoff_v')},
+f AS (SELECT DISTINCT src, dst FROM handoff_v)
+SELECT a.src AS x1, d.dst AS x5, count(*)::BIGINT AS n_walks FROM f a JOIN f b ON a.dst = b.src JOIN f c ON b.dst = c.src JOIN f d ON c.dst = d.src GROUP BY 1, 2""")
+
+
 def triangle_via_line3(spark, sf_dir) -> DataFrame:
     """Triangles as a temporal line of three.
 
