@@ -189,6 +189,11 @@ for _s in ("bag_join", "core_residual", "decomp_sweep", "pairwise", "match_then_
 for _s in ("bag_join", "match_then_check"):
     add_graph("purchase_cycle5", cycle(5), "handoff_purchase_v", _s, 1440, "x1")
 add_graph("purchase_bowtie", bowtie(), "handoff_purchase_v", "bag_join", 600, "x1")
+# the same over the hand-offs of all event types
+add_graph("handoff_star3_all", star(3), "handoff_v", "tree_sweep", 2880, "y")
+add_graph("handoff_line4", line(4), "handoff_v", "acyclic", 1440, "x1")
+add_graph("handoff_star4", star(4), "handoff_v", "star", 1440, "y")
+add_graph("handoff_cycle4", cycle(4), "handoff_v", "bag_join", 1440, "x1")
 for _k, _n, _t in (("line", 3, 0), ("line", 4, 1), ("line", 5, 1), ("star", 3, 1), ("star", 4, 1), ("star", 5, 1)):
     add_graph(f"coorder_{_k}{_n}", pattern(_k, _n), "coorder_v", "auto", _t, LO)
 
@@ -393,15 +398,17 @@ SELECT o_orderkey AS "order", o_custkey AS cust, l_partkey AS part, l_suppkey AS
 FROM orders_v o LEFT JOIN lineitem_v l ON o_orderkey = l_orderkey AND l.t_lo <= o.t_hi AND o.t_lo <= l.t_hi""")
 
 
-def interval_pairs(spark, sf_dir) -> DataFrame:
+def interval_pairs(spark, sf_dir, fixture: str = "handoff_purchase_v") -> DataFrame:
     """Purchase hand-offs of unrelated users that overlap for two days, without any key; counted by start."""
-    e = load(spark, sf_dir, "handoff_purchase_v")
+    e = load(spark, sf_dir, fixture)
     found = overlap.interval_join(e.rename(("a", "b")), e.rename(("c", "d")), 2880)
     return temporal_agg.summary(distinct_attrs(found.df, ("a", "b", "c", "d")), ["a"])
 
 
 register("interval_join", interval_pairs, f"""{fixtures.with_sql('handoff_purchase_v')}
 {summary_sql("SELECT p.src AS a, greatest(p.t_lo, q.t_lo) AS t_lo, least(p.t_hi, q.t_hi) AS t_hi FROM handoff_purchase_v p, handoff_purchase_v q WHERE greatest(p.t_lo, q.t_lo) + 2880 <= least(p.t_hi, q.t_hi) AND p.src <> q.src AND p.src <> q.dst AND p.dst <> q.src AND p.dst <> q.dst", "a")}""")
+register("interval_join_all", lambda s, d: interval_pairs(s, d, "handoff_v"), f"""{fixtures.with_sql('handoff_v')}
+{summary_sql("SELECT p.src AS a, greatest(p.t_lo, q.t_lo) AS t_lo, least(p.t_hi, q.t_hi) AS t_hi FROM handoff_v p, handoff_v q WHERE greatest(p.t_lo, q.t_lo) + 2880 <= least(p.t_hi, q.t_hi) AND p.src <> q.src AND p.src <> q.dst AND p.dst <> q.src AND p.dst <> q.dst", "a")}""")
 
 
 def asof(spark, sf_dir) -> DataFrame:
