@@ -112,6 +112,37 @@ def ascii_lower(column: Column) -> Column:
     return F.translate(column, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
 
 
+#: Bits of a membership filter: 4 MB, whatever the data is.
+FILTER_BITS = 1 << 25
+_PAGE = 1 << 15  # bits of one row of a filter, fixed by Spark's bitmap functions
+
+
+def _place(value: Column) -> Column:
+    return F.pmod(value, F.lit(FILTER_BITS))
+
+
+def filter_of(df: DataFrame, value: Column) -> DataFrame:
+    """(page, bits): a bitmap of fixed size with a bit set for every long ``value``.
+
+    It may be broadcast at any size of ``df``: it has at most FILTER_BITS / 8 bytes.  The
+    values are shuffled, not the bitmaps of each task, which are larger.
+    """
+    at = df.select(_place(value).alias("at"))
+    rows = at.select(F.floor(F.col("at") / _PAGE).cast("int").alias("page"), (F.col("at") % _PAGE).alias("bit")).repartition("page")
+    return rows.groupBy("page").agg(F.bitmap_construct_agg("bit").alias("bits"))
+
+
+def flagged(df: DataFrame, value: Column, bitmap: DataFrame, name: str) -> DataFrame:
+    """``df`` with a boolean ``name``: false only where ``value`` is in no row that the filter was made from."""
+    page, bits = free_name(df, f"{name}_page"), free_name(df, f"{name}_bits")
+    found = F.broadcast(bitmap.select(F.col("page").alias(page), F.col("bits").alias(bits)))
+    at = _place(value)
+    byte = F.conv(F.hex(F.substring(F.col(bits), (at % _PAGE / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+    bit = F.getbit(byte, (at % 8).cast("int"))
+    met = df.join(found, F.floor(at / _PAGE).cast("int") == F.col(page), "left")
+    return met.withColumn(name, F.coalesce(bit == 1, F.lit(False))).drop(page, bits)
+
+
 def row_tag(df: DataFrame, name: str) -> DataFrame:
     """A row number that is unique, not dense.  Write the result before using it twice."""
     return df.withColumn(name, F.monotonically_increasing_id())

@@ -6,24 +6,28 @@ shift with them.  Chunks of several lines that occur more than once in the corpu
 compared byte for byte, are removed but for their first occurrence (by key, then
 content, then line).
 
-Chunk texts are shuffled only where a 128-bit hash says that they repeat; counts and
-first occurrences are grouped minima, so a chunk that many documents share is reduced
-before it is shuffled.
+Chunks are counted by 128-bit hashes.  The bytes of chunks that may repeat, and only
+of those, are then grouped by hash: least and greatest chunk agree unless two different
+chunks share a hash, in which case these are grouped by their bytes.  Both are grouped
+minima, so a chunk that many documents share is reduced before it is shuffled.  Texts
+are shuffled once at most, and only those that lose lines; what tells them apart
+beforehand is a bitmap of fixed size.
 
 Defined results: a null text stays null and has no lines; an empty text has one empty
-line; rows that agree in key and text are one document and keep or lose the same lines;
-null keys come last in the order; single lines are never removed; an empty table
-gives an empty table.  A text that loses all its lines becomes empty.
+line; rows that agree in key and text are one document and keep or lose the same lines
+(texts are told apart by 128 bits of hash); null keys come last in the order; single lines
+are never removed unless ``extend`` is set; an empty table gives an empty table.  A text
+that loses all its lines becomes empty.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tjoin.llm.common import WORD, Scratch, free_name
+from tjoin.llm.common import WORD, Scratch, filter_of, flagged, free_name
 
 
 def _let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -72,34 +76,112 @@ def chunks_of(text: Column, window: int, divisor: int, long_line: int | None = N
     )
 
 
+#: What tells documents apart beside their key: 128 bits of hash of the text.
+DOC = ("k", "x", "y")
+
+
+def _doc(key: str, text: Column) -> list[Column]:
+    return [F.col(key).alias("k"), F.xxhash64(text).alias("x"), F.xxhash64(F.lit(11), text).alias("y")]
+
+
+def _same_doc(left: str, right: str, names=DOC) -> Column:
+    return F.col(f"{left}.k").eqNullSafe(F.col(f"{right}.{names[0]}")) & (F.col(f"{left}.x") == F.col(f"{right}.{names[1]}")) & (F.col(f"{left}.y") == F.col(f"{right}.{names[2]}"))
+
+
+def merged_spans(spans: DataFrame, scratch: Scratch) -> DataFrame:
+    """(k, x, y, spans) from rows (k, x, y, start, end): disjoint spans of each document in order."""
+    order = Window.partitionBy(*DOC).orderBy("start", "end")
+    seen = F.max("end").over(order.rowsBetween(Window.unboundedPreceding, -1))
+    rows = spans.select(*DOC, "start", "end").distinct().withColumn("new", F.when(seen.isNull() | (F.col("start") > seen + 1), 1).otherwise(0))
+    rows = rows.withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, Window.currentRow)))
+    runs = rows.groupBy(*DOC, "run").agg(F.min("start").alias("start"), F.max("end").alias("end"))
+    return scratch.write(runs.groupBy(*DOC).agg(F.sort_array(F.collect_list(F.struct("start", "end"))).alias("spans")))
+
+
+def _without(text: Column, spans: Column) -> Column:
+    """The lines outside of disjoint spans in order, by slices, so the work is linear in lines and spans."""
+
+    def kept(lines: Column) -> Column:
+        starts = F.concat(F.array(F.lit(0)), F.transform(spans, lambda s: s["end"] + 1))
+        ends = F.concat(F.transform(spans, lambda s: s["start"]), F.array(F.size(lines)))
+        return F.array_join(F.flatten(F.zip_with(starts, ends, lambda a, b: F.slice(lines, a + 1, b - a))), "\n")
+
+    return _let(F.split(text, "\n", -1), kept)
+
+
+def repeats(docs: DataFrame, key: str, body: Column, window: int, divisor: int, long_line: int | None, scratch: Scratch) -> DataFrame:
+    """(k, x, y, start, end, first): chunks that equal an earlier one byte for byte, and the place (no_key, k, x, y, start) of the first."""
+    hashes = [F.xxhash64("c.chunk").alias("a"), F.xxhash64(F.lit(7), "c.chunk").alias("b")]
+    chunks = docs.select(*_doc(key, body), F.explode(chunks_of(body, window, divisor, long_line)).alias("c"))
+    found = scratch.write(chunks.select(*DOC, "c.start", "c.end", *hashes))
+    place = F.struct(F.col("k").isNull().alias("no_key"), *DOC, "start")
+    firsts = found.groupBy("a", "b").agg(F.count("*").alias("n"), F.min(place).alias("first")).filter("n > 1").select("a", "b", "first")
+    firsts = scratch.write(firsts)
+    # the proof: a hash whose least and greatest chunk are the same bytes stands for one chunk
+    only = flagged(chunks.select("c", *hashes), F.col("a"), scratch.write(filter_of(firsts, F.col("a"))), "again").filter("again")
+    span = only.groupBy("a", "b").agg(F.min("c.chunk").alias("low"), F.max("c.chunk").alias("high"))
+    doubtful = scratch.write(span.filter("low <> high").select("a", "b"))
+    some = doubtful.limit(1).count() > 0
+    if some:
+        firsts = firsts.join(doubtful.hint("merge"), ["a", "b"], "left_anti")
+    again = found.join(firsts.hint("merge"), ["a", "b"]).filter(~place.eqNullSafe(F.col("first"))).select(*DOC, "start", "end", "first")
+    if some:  # different chunks of one hash: by their bytes
+        pieces = chunks.select(*DOC, "c.start", "c.end", "c.chunk", *hashes).join(doubtful.hint("merge"), ["a", "b"], "left_semi")
+        pieces = scratch.write(pieces.select(*DOC, "start", "end", "chunk"))
+        by_bytes = pieces.groupBy("chunk").agg(F.min(place).alias("first"))
+        again = again.unionByName(pieces.join(by_bytes, "chunk").filter(~place.eqNullSafe(F.col("first"))).select(*DOC, "start", "end", "first"))
+    return scratch.write(again)
+
+
+#: Lines looked at first when a repeat is grown; where they all agree, the rest is looked at too.
+NEAR_LINES = 64
+
+
 def _same_ahead(a: Column, b: Column) -> Column:
     """How many lines two arrays have in common from their start."""
     return (F.array_position(F.array_append(F.zip_with(a, b, lambda u, v: u.eqNullSafe(v)), F.lit(False)), False) - 1).cast("int")
 
 
+def _agree(a: Column, b: Column, i: Column, j: Column, most: Column) -> Column:
+    """How many lines from ``a[i]`` and ``b[j]`` on agree, ``most`` at most."""
+    n = F.least(most, F.size(a) - i, F.size(b) - j)
+    upto = lambda m: _same_ahead(F.slice(a, i + 1, m), F.slice(b, j + 1, m))
+    near = F.least(n, F.lit(NEAR_LINES))
+    return F.when(n <= 0, 0).otherwise(_let(upto(near), lambda k: F.when((k < near) | (n <= NEAR_LINES), k).otherwise(upto(n))))
+
+
 def extended(again: DataFrame, texts: DataFrame, scratch: Scratch) -> DataFrame:
-    """(k, x, spans): repeats (k, x, start, end, first) grown line by line while they equal the first occurrence's text.
+    """(k, x, y, start, end): repeats and what they become when grown line by line while they equal the first occurrence's text.
 
     A line is only dropped for an equal one at an earlier place, so one copy of it always stays.
+    Repeats within one document stay as they are.  A repeat is grown up to the next one that lies as
+    far from its first occurrence, so a long passage is compared once, not once for each chunk in it.
     """
-    again = scratch.write(again.select("k", "x", "start", "end", F.col("first.k").alias("k0"), F.col("first.x").alias("x0"), F.col("first.start").alias("s0")))
-    pairs = scratch.write(again.groupBy("k", "x", "k0", "x0").agg(F.collect_set(F.struct("start", "end", "s0")).alias("spans")))
-    need = pairs.select("k", "x").union(pairs.select("k0", "x0")).distinct()
-    on = lambda k, x, side: F.col(f"p.{k}").eqNullSafe(F.col(f"{side}.k")) & (F.col(f"p.{x}") == F.col(f"{side}.x"))
-    texts = scratch.write(texts.alias("p").join(need.hint("merge").alias("n"), on("k", "x", "n"), "left_semi").dropDuplicates(["k", "x"]))
-    mine, other = texts.alias("m"), texts.alias("o")
-    met = pairs.alias("p").join(mine.hint("merge"), on("k", "x", "m")).join(other.hint("merge"), on("k0", "x0", "o"))
-    met = met.select("p.k", "p.x", "p.spans", F.split("m.t", "\n", -1).alias("a"), F.split("o.t", "\n", -1).alias("b"))
-
-    def grow(s: Column) -> Column:
-        stop = s["s0"] + s["end"] - s["start"]  # the last line of the first occurrence
-        ahead = _same_ahead(F.slice("a", s["end"] + 2, F.size("a")), F.slice("b", stop + 2, F.size("b")))
-        back = _same_ahead(F.reverse(F.slice("a", F.lit(1), s["start"])), F.reverse(F.slice("b", F.lit(1), s["s0"])))
+    others = ("k0", "x0", "y0")
+    far = again.select(*DOC, "start", "end", *[F.col(f"first.{c}").alias(o) for c, o in zip(DOC, others, strict=True)], F.col("first.start").alias("s0"))
+    far = far.filter(~(F.col("k").eqNullSafe(F.col("k0")) & (F.col("x") == F.col("x0")) & (F.col("y") == F.col("y0"))))
+    spans = F.sort_array(F.collect_set(F.struct("start", "end", "s0")))
+    pairs = scratch.write(far.groupBy(*DOC, *others).agg(spans.alias("spans")))
+    need = scratch.write(pairs.select(*DOC).union(pairs.select(*others)).distinct())
+    asked = flagged(texts, F.col("x"), scratch.write(filter_of(need, F.col("x"))), "asked").filter("asked").drop("asked")
+    texts = scratch.write(asked.alias("p").join(need.hint("merge").alias("n"), _same_doc("p", "n"), "left_semi").dropDuplicates(DOC))
+    met = pairs.alias("p").join(texts.alias("m").hint("merge"), _same_doc("m", "p")).join(texts.alias("o").hint("merge"), _same_doc("o", "p", others))
+    met = met.select(*[F.col(f"p.{c}") for c in DOC], "p.spans", F.split("m.t", "\n", -1).alias("a"), F.split("o.t", "\n", -1).alias("b"))
+
+    def grow(s: Column, i: Column) -> Column:
+        shift = lambda u: u["s0"] - u["start"]
+        whole, before, after = F.lit((1 << 31) - 1), F.get("spans", i - 1), F.get("spans", i + 1)
+        stop = s["end"] + shift(s)  # the last line of the first occurrence
+        room = F.when(shift(after) == shift(s), after["start"] - s["end"] - 1).otherwise(whole)
+        ahead = _agree(F.col("a"), F.col("b"), s["end"] + 1, stop + 1, room)
+        room = F.when(shift(before) == shift(s), s["start"] - before["end"] - 1).otherwise(whole)
+        back = _agree(F.col("ra"), F.col("rb"), F.size("a") - s["start"], F.size("b") - s["s0"], room)
         return F.struct((s["start"] - back).alias("start"), (s["end"] + ahead).alias("end"))
 
-    grown = scratch.write(met.select("k", "x", F.explode(F.array_distinct(F.transform("spans", grow))).alias("s")))
-    out = scratch.write(grown.groupBy("k", "x").agg(F.collect_set("s").alias("spans")))
-    scratch.drop(again, pairs, texts, grown)
+    met = met.withColumns({"ra": F.reverse("a"), "rb": F.reverse("b")})
+    grown = met.select(*DOC, F.explode(F.array_distinct(F.transform("spans", grow))).alias("s")).select(*DOC, "s.start", "s.end")
+    out = scratch.write(again.select(*DOC, "start", "end").unionByName(grown))
+    scratch.drop(pairs, need, texts)
     return out
 
 
@@ -111,37 +193,20 @@ def dedup_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", window
     """
     scratch = Scratch(docs.sparkSession, "lines")
     removed = free_name(docs, "removed_lines")
-    body = F.col(text)
+    body = F.col(f"`{text}`").cast("string")
     cut = docs.filter(body.isNotNull() if extend else body.isNotNull() & F.contains(body, F.lit("\n")))
-    ids = [F.col(key).alias("k"), F.xxhash64(body).alias("x")]
-    found = cut.select(*ids, F.explode(chunks_of(body, window, divisor, long_line if extend else None)).alias("c"))
-    found = found.select("k", "x", "c.start", "c.end", F.xxhash64("c.chunk").alias("a"), F.xxhash64(F.lit(7), "c.chunk").alias("b"))
-    found = scratch.write(found)
-    repeated = scratch.write(found.groupBy("a", "b").agg(F.count("*").alias("n")).filter("n > 1").select("a", "b"))
-    spans = found.join(repeated, ["a", "b"]).select("k", "x", "start", "end")
-    by_doc = scratch.write(spans.groupBy("k", "x").agg(F.collect_set(F.struct("start", "end")).alias("spans")))
-    # the bytes of what may repeat, and only of that; the lists grow with the corpus, so they are
-    # merged at every size, never broadcast
-    same = (F.col("d.k").eqNullSafe(F.col("s.k"))) & (F.col("d.x") == F.col("s.x"))
-    texts = cut.select(*ids, body.alias("t")).alias("d").join(by_doc.hint("merge").alias("s"), same).select("d.k", "d.x", "d.t", "s.spans")
-    pieces = texts.select("k", "x", F.explode(_let(F.split("t", "\n", -1), lambda lines: F.transform("spans", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), F.array_join(F.slice(lines, s["start"] + 1, s["end"] - s["start"] + 1), "\n").alias("chunk"))))).alias("c"))
-    pieces = scratch.write(pieces.select("k", "x", "c.start", "c.end", "c.chunk"))
-    place = F.struct(F.col("k").isNull().alias("no_key"), "k", "x", "start")
-    first = scratch.write(pieces.groupBy("chunk").agg(F.min(place).alias("first")))
-    again = pieces.join(first, "chunk").filter(~place.eqNullSafe(F.col("first")))
-    if extend:
-        drop = extended(again, cut.select(*ids, body.alias("t")), scratch)
-    else:
-        drop = scratch.write(again.groupBy("k", "x").agg(F.collect_set(F.struct("start", "end")).alias("spans")))
-    scratch.drop(found, repeated, by_doc, pieces, first)
-    x = free_name(docs, "x")
-    rows = docs.withColumn(x, F.xxhash64(body)).alias("d")
-    joined = rows.join(drop.hint("merge").alias("s"), (F.col(f"d.{key}").eqNullSafe(F.col("s.k"))) & (F.col(f"d.{x}") == F.col("s.x")), "left")
-    kept = F.array_join(F.filter(F.split(F.col(f"d.{text}"), "\n", -1), lambda line, i: ~F.exists("s.spans", lambda s: i.between(s["start"], s["end"]))), "\n")
-    if extend:  # grown spans may overlap
-        lost = F.size(F.array_distinct(F.flatten(F.transform("s.spans", lambda s: F.sequence(s["start"], s["end"])))))
-        lost = F.when(F.col("s.spans").isNotNull(), lost)
-    else:
-        lost = F.aggregate("s.spans", F.lit(0), lambda n, s: n + s["end"] - s["start"] + 1)
-    columns = [F.when(F.col("s.spans").isNull(), F.col(f"d.{text}")).otherwise(kept).alias(text) if c == text else F.col(f"d.`{c}`") for c in docs.columns]
-    return joined.select(*columns, F.coalesce(lost, F.lit(0)).cast("long").alias(removed))
+    again = repeats(cut, key, body, window, divisor, long_line if extend else None, scratch)
+    drop = merged_spans(extended(again, cut.select(*_doc(key, body), body.alias("t")), scratch) if extend else again, scratch)
+    # rows that lose nothing pass by; the others are merged with their spans
+    hit, x, y = (free_name(docs, c) for c in ("hit", "x", "y"))
+    rows = flagged(docs, F.xxhash64(body), scratch.write(filter_of(drop, F.col("x"))), hit)
+    names = [F.col(f"`{c}`") for c in docs.columns]
+    whole = rows.filter(~F.col(hit)).select(*names, F.lit(0).cast("long").alias(removed))
+    lossy = rows.filter(hit).withColumns({x: F.xxhash64(body), y: F.xxhash64(F.lit(11), body)}).alias("d")
+    on = F.col(f"d.`{key}`").eqNullSafe(F.col("s.k")) & (F.col(f"d.{x}") == F.col("s.x")) & (F.col(f"d.{y}") == F.col("s.y"))
+    joined = lossy.join(drop.hint("merge").alias("s"), on, "left")
+    own = F.col(f"d.`{text}`")
+    kept = F.when(F.col("s.spans").isNull(), own).otherwise(_without(own.cast("string"), F.col("s.spans")))
+    lost = F.coalesce(F.aggregate("s.spans", F.lit(0), lambda n, s: n + s["end"] - s["start"] + 1), F.lit(0)).cast("long")
+    changed = joined.select(*[kept.alias(text) if c == text else F.col(f"d.`{c}`").alias(c) for c in docs.columns], lost.alias(removed))
+    return whole.unionByName(changed)
