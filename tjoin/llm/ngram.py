@@ -1,36 +1,40 @@
 """Language-model scoring with an Elias-Fano n-gram trie.
 
-Words get dense integer ids.  N-grams of order two and three are held in a trie of
-compact levels: word ids, made monotone by the offset of their parent, and the
-pointers to children are Elias-Fano sequences; counts are kept as quantised
-smoothed probabilities of one byte.  A lookup is a successor search relative to
-the parent's range.
+Words get integer ids.  N-grams of order two and more are held in a trie of compact
+levels: word ids, made monotone by the rank of their parent, and the pointers to
+children are Elias-Fano sequences; smoothed probabilities and the weights of shorter
+contexts take one byte each.  A lookup reads the pointers of a context, decodes that
+stretch of the next level and no more, and takes the successor within it.
 
 Nothing of corpus size is sent to the driver or to every executor.  Texts are
-handled in batches; a batch's distinct n-grams are dealt to shards by their first
-two words, once each, with their training counts, as small tries.  A shard merges
-what it gets into its part of the trie, writes it to a file, maps it, and answers every
-batch in the batch's order, one byte an n-gram.  A very frequent pair costs a shard
-one entry a batch.
-
-Probabilities: words by add-one counts, pairs and triples by Dirichlet smoothing
-towards the shorter context.
+handled in batches.  A batch's distinct words are dealt to word shards, which name
+them; its distinct n-grams are dealt by their first two words, once each, with their
+training counts.  A shard merges what it gets into its part of the trie, in memory
+maps, looks up all n-grams asked of it in one ordered pass, and answers every batch in
+the batch's order, two bytes an n-gram.  A batch sends one message to each shard that
+it has something for, so messages are never more than its distinct n-grams;
+``batch_bytes`` and ``shard_tokens`` may be raised with the executors' memory to
+have fewer.  Continuations of a pair of very frequent words are split over shards by
+their third word.
+
+Probabilities: words by add-one counts; pairs by Dirichlet smoothing towards words;
+longer n-grams by absolute discounting, where a context's weight for the shorter one
+follows from the number of its children.  Split pairs, which are frequent, are smoothed
+by Dirichlet as well, as no one shard sees all their children.
 
 Defined results: a null text counts as empty, its only token is the end; repeated
-rows are scored alike; with no training text all words are unknown and equally
-likely; an empty table gives an empty table.
+rows are scored alike; rows with a null key are scored too; with no training text all
+words are unknown and equally likely; an empty table gives an empty table.
 """
 
 from __future__ import annotations
 
-import io
-import os
+import mmap
 import struct
-import tempfile
-import zlib
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -48,9 +52,11 @@ def tokenise(text: str | None) -> list[bytes]:
 class EliasFano:
     """A non-decreasing sequence in about 2 + log2(universe / length) bits an item."""
 
+    BLOCK = 512  # bytes of the high part between two entries of the directory
+
     def __init__(self, n: int, low_bits: int, low: np.ndarray, high: np.ndarray):
         self.n, self.low_bits, self.low, self.high = n, low_bits, low, high
-        self._values: np.ndarray | None = None
+        self._before: np.ndarray | None = None
 
     @staticmethod
     def encode(values: np.ndarray) -> EliasFano:
@@ -71,50 +77,84 @@ class EliasFano:
         high[at] = 1
         return EliasFano(n, bits, low, np.packbits(high))
 
+    def slice(self, i: int, j: int) -> np.ndarray:
+        """Items i to j - 1; nothing else is decoded."""
+        i, j = max(i, 0), min(j, self.n)
+        if i >= j:
+            return np.empty(0, np.uint64)
+        if self._before is None:  # items before each block of the high part
+            ones = np.add.reduceat(np.bitwise_count(self.high).astype(np.int64), np.arange(0, len(self.high), self.BLOCK))
+            self._before = np.concatenate(([0], np.cumsum(ones)))
+        first = int(np.searchsorted(self._before, i, "right")) - 1
+        last = int(np.searchsorted(self._before, j, "left"))
+        skipped = int(self._before[first])
+        ones = np.flatnonzero(np.unpackbits(np.asarray(self.high[first * self.BLOCK : last * self.BLOCK])))[i - skipped : j - skipped]
+        out = (ones + 8 * first * self.BLOCK - np.arange(i, j)).astype(np.uint64) << np.uint64(self.low_bits)
+        bits, n, at = self.low_bits, self.n, 0
+        if bits:
+            size = (bits + 7) // 8
+            for k in range(size - 1):
+                out |= np.asarray(self.low[at + i : at + j]).astype(np.uint64) << np.uint64(8 * k)
+                at += n
+            for b in range(8 * (size - 1), bits):
+                plane = np.unpackbits(np.asarray(self.low[at + i // 8 : at + (j + 7) // 8]))[i % 8 : i % 8 + j - i]
+                out |= plane.astype(np.uint64) << np.uint64(b)
+                at += (n + 7) // 8
+        return out
+
     def values(self) -> np.ndarray:
-        if self._values is None:
-            n, bits = self.n, self.low_bits
-            out = np.zeros(n, np.uint64)
-            if n:
-                out = (np.flatnonzero(np.unpackbits(self.high))[:n] - np.arange(n)).astype(np.uint64) << np.uint64(bits)
-                if bits:
-                    size, at = (bits + 7) // 8, 0
-                    for k in range(size - 1):
-                        out |= np.asarray(self.low[at : at + n]).astype(np.uint64) << np.uint64(8 * k)
-                        at += n
-                    for b in range(8 * (size - 1), bits):
-                        plane = np.unpackbits(np.asarray(self.low[at : at + (n + 7) // 8]))[:n]
-                        out |= plane.astype(np.uint64) << np.uint64(b)
-                        at += (n + 7) // 8
-            self._values = out
-        return self._values
-
-    def successor(self, queries: np.ndarray) -> np.ndarray:
-        """Index of the first item not below each query."""
-        return np.searchsorted(self.values(), queries)
-
-    def index_of(self, queries: np.ndarray) -> np.ndarray:
-        """Index of each query, -1 where it is missing."""
-        if not self.n:
-            return np.full(len(queries), -1)
-        i = self.successor(queries)
-        return np.where(self.values()[np.minimum(i, self.n - 1)] == queries, np.minimum(i, self.n - 1), -1)
-
-    def write(self, f) -> None:
-        f.write(struct.pack("<QIQQ", self.n, self.low_bits, len(self.low), len(self.high)))
-        f.write(self.low.tobytes())
-        f.write(self.high.tobytes())
+        return self.slice(0, self.n)
+
+    def parts(self) -> list[bytes]:
+        return [struct.pack("<QB", self.n, self.low_bits), self.low.tobytes(), self.high.tobytes()]
 
     @staticmethod
-    def read(buffer, at: int) -> tuple[EliasFano, int]:
-        n, bits, a, b = struct.unpack_from("<QIQQ", buffer, at)
-        at += 28
-        view = buffer if isinstance(buffer, np.ndarray) else np.frombuffer(buffer, np.uint8)
-        return EliasFano(n, bits, view[at : at + a], view[at + a : at + a + b]), at + a + b
+    def of(parts: list) -> EliasFano:
+        n, bits = struct.unpack("<QB", bytes(parts[0]))
+        return EliasFano(n, bits, np.frombuffer(parts[1], np.uint8), np.frombuffer(parts[2], np.uint8))
+
+
+def _joined(parts: list[bytes]) -> bytes:
+    return struct.pack(f"<I{len(parts)}Q", len(parts), *map(len, parts)) + b"".join(parts)
+
+
+def _parts(data) -> list[memoryview]:
+    view = memoryview(data)
+    (n,) = struct.unpack_from("<I", view)
+    at, out = 4 + 8 * n, []
+    for size in struct.unpack_from(f"<{n}Q", view, 4):
+        out.append(view[at : at + size])
+        at += size
+    return out
+
+
+def _planes(values: np.ndarray) -> bytes:
+    """Numbers as compressed byte planes: small numbers leave the high planes empty."""
+    v = np.ascontiguousarray(values, "<u8")
+    size = max((int(v.max(initial=0)).bit_length() + 7) // 8, 1)
+    planes = np.ascontiguousarray(v.view(np.uint8).reshape(-1, 8)[:, :size].T).tobytes()
+    return struct.pack("<QB", len(v), size) + pa.Codec("zstd", 3).compress(planes, asbytes=True)
+
+
+def _unplanes(data) -> np.ndarray:
+    n, size = struct.unpack_from("<QB", data)
+    out = np.zeros((n, 8), np.uint8)
+    if n:
+        out[:, :size] = np.frombuffer(pa.Codec("zstd").decompress(bytes(data[9:]), n * size, asbytes=True), np.uint8).reshape(size, n).T
+    return out.view("<u8").ravel()
+
+
+def _squeezed(raw: bytes) -> bytes:
+    return struct.pack("<Q", len(raw)) + pa.Codec("zstd", 1).compress(raw, asbytes=True)
+
+
+def _unsqueezed(data) -> bytes:
+    (n,) = struct.unpack_from("<Q", data)
+    return pa.Codec("zstd").decompress(bytes(data[8:]), n, asbytes=True)
 
 
 class CountCode:
-    """One byte for a probability count/N: small counts exactly, larger ones by a fixed ratio."""
+    """One byte for a count: small counts exactly, larger ones by a fixed ratio."""
 
     EXACT = 64
 
@@ -136,100 +176,129 @@ class RatioCode:
         self.book = np.concatenate([[0.0], np.exp(self.floor * (1 - np.arange(255) / 254))])
 
     def code(self, p: np.ndarray) -> np.ndarray:
-        return (1 + np.clip(np.rint(254 * (1 - np.log(p) / self.floor)), 0, 254)).astype(np.uint8)
+        steps = np.rint(254 * (1 - np.log(np.maximum(p, 1e-300)) / self.floor))
+        return np.where(p > 0, 1 + np.clip(steps, 0, 254), 0).astype(np.uint8)
 
 
 class Trie:
-    """Three levels over words, pairs and triples of ids below ``width``.
+    """Levels over n-grams of ids below ``width``, from pairs on.
 
-    first: ids of the words that begin a pair; start: pointers to their pairs.
-    pairs: rank of the first word * width + second id; child: pointers to triples.
-    triples: rank of the pair * width + third id.
+    first: ids of the words that begin a pair.  Level k holds (rank of the parent) * width +
+    (last id) of its n-grams; pointers[k] holds where the children of each item of the level
+    before start.  A node has the code of its smoothed probability (pairs, and children of
+    split pairs, their count) and, where it has children, of the weight of the shorter context.
     """
 
-    def __init__(self, width: int, first, start, pairs, child, triples, pair_code, triple_code):
-        self.width, self.first, self.start, self.pairs, self.child, self.triples = width, first, start, pairs, child, triples
-        self.pair_code, self.triple_code = pair_code, triple_code
+    #: N-grams looked up at a time.
+    STRETCH = 1 << 15
+
+    def __init__(self, width: int, first: EliasFano, pointers: list[EliasFano], levels: list[EliasFano], codes: list, weights: list):
+        self.width, self.first, self.pointers, self.levels, self.codes, self.weights = width, first, pointers, levels, codes, weights
 
     @staticmethod
-    def build(width: int, pair_keys: np.ndarray, pair_counts: np.ndarray, triple_keys: np.ndarray, triple_counts: np.ndarray, total: int, mu3: float) -> Trie:
-        """pair_keys: first * width + second, sorted; triple_keys: pair's rank * width + third, sorted."""
-        w = np.uint64(width)
-        head = pair_keys // w
-        first, at = np.unique(head, return_index=True)
-        ranks = np.searchsorted(first, head).astype(np.uint64)
-        of = (triple_keys // w).astype(np.int64)
-        child = np.searchsorted(of, np.arange(len(pair_keys) + 1))
-        p3 = triple_counts / (pair_counts[of] + mu3) if len(of) else np.empty(0)
-        ef = EliasFano.encode
-        codes = CountCode(total).code(pair_counts), RatioCode(1 / (total + mu3 + 1)).code(p3)
-        return Trie(width, ef(first), ef(np.append(at, len(pair_keys))), ef(ranks * w + pair_keys % w), ef(child), ef(triple_keys), *codes)
-
-    def find_pairs(self, first: np.ndarray, second: np.ndarray) -> np.ndarray:
-        r = self.first.index_of(first)
-        i = self.pairs.index_of(np.maximum(r, 0).astype(np.uint64) * np.uint64(self.width) + second)
-        return np.where(r >= 0, i, -1)
-
-    def find_triples(self, pair: np.ndarray, third: np.ndarray) -> np.ndarray:
-        i = self.triples.index_of(np.maximum(pair, 0).astype(np.uint64) * np.uint64(self.width) + third)
-        return np.where(pair >= 0, i, -1)
-
-    def save(self, path: str) -> None:
-        with open(path, "wb") as f:
-            f.write(struct.pack("<QQQ", self.width, len(self.pair_code), len(self.triple_code)))
-            for level in (self.first, self.start, self.pairs, self.child, self.triples):
-                level.write(f)
-            f.write(self.pair_code.tobytes())
-            f.write(self.triple_code.tobytes())
+    def build(width: int, keys: list[np.ndarray], counts: list[np.ndarray], total: int, discount: float, split: np.ndarray | None = None) -> Trie:
+        """keys[0]: first * width + second; keys[k]: rank of the parent * width + last; each sorted."""
+        w, ef, ratio = np.uint64(width), EliasFano.encode, RatioCode(least_ratio(total))
+        head = keys[0] // w
+        first, start = np.unique(head, return_index=True)
+        pairs = np.searchsorted(first, head).astype(np.uint64) * w + keys[0] % w
+        pointers, levels = [ef(np.append(start, len(pairs)))], [ef(pairs)]
+        codes, weights = [CountCode(total).code(counts[0])], []
+        split = np.zeros(len(pairs), bool) if split is None else split
+        for k in range(1, len(keys)):
+            of = (keys[k] // w).astype(np.int64)
+            child = np.searchsorted(of, np.arange(len(keys[k - 1]) + 1))
+            whole = np.maximum(counts[k - 1], 1).astype(np.float64)
+            code = ratio.code(np.maximum(counts[k] - discount, 0) / whole[of])
+            if k == 1 and split.any():
+                code = np.where(split[of], CountCode(total).code(counts[k]), code)
+            pointers.append(ef(child))
+            levels.append(ef(keys[k]))
+            codes.append(code)
+            weights.append(ratio.code(discount * np.diff(child) / whole))
+        return Trie(width, ef(first), pointers, levels, codes, weights)
+
+    def find_first(self, ids: np.ndarray) -> np.ndarray:
+        """Rank of each sorted id among the words that begin a pair, -1 where it does not."""
+        return self._within(self.first, ids.astype(np.uint64), np.zeros(len(ids), np.int64), np.full(len(ids), self.first.n))
+
+    def find(self, level: int, parent: np.ndarray, last: np.ndarray) -> np.ndarray:
+        """Index of each n-gram in its level, -1 where it is missing; asked in the order of (parent, last).
+
+        parent: index in the level before (for pairs, the rank of the first word), -1 for none.
+        """
+        out = np.full(len(parent), -1)
+        there = np.flatnonzero(parent >= 0)
+        for k in range(0, len(there), self.STRETCH):
+            some = there[k : k + self.STRETCH]
+            p = parent[some]
+            ends = self.pointers[level].slice(int(p[0]), int(p[-1]) + 2).astype(np.int64)
+            at = p - p[0]
+            out[some] = self._within(self.levels[level], p.astype(np.uint64) * np.uint64(self.width) + last[some], ends[at], ends[at + 1])
+        return out
+
+    def _within(self, level: EliasFano, keys: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """The successor of each sorted key in its range of the level, if it is the key itself."""
+        out = np.full(len(keys), -1)
+        for k in range(0, len(keys), self.STRETCH):
+            s = slice(k, k + self.STRETCH)
+            low = int(start[s][0])
+            values = level.slice(low, int(end[s][-1]))
+            if len(values):
+                i = np.searchsorted(values, keys[s])
+                hit = (values[np.minimum(i, len(values) - 1)] == keys[s]) & (i + low >= start[s]) & (i + low < end[s])
+                out[s] = np.where(hit, i + low, -1)
+        return out
+
+    def dumps(self) -> bytes:
+        sequences = [self.first, *self.pointers, *self.levels]
+        flat = [struct.pack("<QI", self.width, len(self.levels)), *(x for e in sequences for x in e.parts())]
+        return _joined([*flat, *(bytes(c) for c in self.codes), *(bytes(c) for c in self.weights)])
 
     @staticmethod
-    def load(path: str) -> Trie:
-        """Maps the file; levels are decoded when first searched."""
-        data = np.memmap(path, np.uint8, "r")
-        width, a, b = struct.unpack_from("<QQQ", data, 0)
-        at, levels = 24, []
-        for _ in range(5):
-            level, at = EliasFano.read(data, at)
-            levels.append(level)
-        return Trie(width, *levels, data[at : at + a], data[at + a : at + a + b])
+    def loads(data) -> Trie:
+        """From any buffer, a mapped file for one; nothing is copied or decoded."""
+        got = _parts(data)
+        width, n = struct.unpack("<QI", got[0])
+        ef = [EliasFano.of(got[1 + 3 * k : 4 + 3 * k]) for k in range(2 * n + 1)]
+        rest = [np.frombuffer(x, np.uint8) for x in got[4 + 6 * n :]]
+        return Trie(width, ef[0], ef[1 : n + 1], ef[n + 1 :], rest[:n], rest[n:])
 
     def mapped(self) -> Trie:
-        """The same, from a file that is gone when the last reader is."""
-        handle, path = tempfile.mkstemp(prefix="trie-")
-        os.close(handle)
-        try:
-            self.save(path)
-            return Trie.load(path)
-        finally:
-            os.unlink(path)
+        """The same in an anonymous memory map; no file is written."""
+        data = self.dumps()
+        room = mmap.mmap(-1, len(data))
+        room.write(data)
+        return Trie.loads(room)
+
+
+def least_ratio(total: int) -> float:
+    """The smallest probability that a trie over ``total`` tokens stores."""
+    return 0.1 / (total + 1)
+
+
+# -- batches -------------------------------------------------------------------------------------
 
 
 def _batches(batch_bytes: int):
-    """For mapInArrow: rows of a batch's texts (kind 0) and of its distinct words (kind 1)."""
-    into = arrow_schema(struct_of("batch long, kind int, word binary, local int, count long, blob binary"))
+    """For mapInArrow: a row (batch, tokens, blob) of some texts: who they are, their words, their word numbers."""
+    into = arrow_schema(struct_of("batch long, tokens long, blob binary"))
 
     def emit(number: int, keys: list, train: list[bool], ids: list[np.ndarray], words: dict[bytes, int]):
         lengths = np.array([len(x) for x in ids], np.int64)
-        flat = np.concatenate(ids) if ids else np.empty(0, np.uint32)
+        flat = np.concatenate(ids)
         learns = np.repeat(np.array(train, bool), lengths)
         counts = np.bincount(flat[learns], minlength=len(words))
-        sink = io.BytesIO()
+        sink = pa.BufferOutputStream()
         meta = pa.record_batch([pa.array(keys), pa.array(train), pa.array(lengths)], names=["key", "train", "n"])
         with pa.ipc.new_stream(sink, meta.schema) as w:
             w.write_batch(meta)
-        head = sink.getvalue()
-        blob = struct.pack("<Q", len(head)) + head + _pack_words(flat)
-        yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(([number], [0], [None], [len(words)], [len(flat)], [blob]), into, strict=True)], schema=into)
-        names = list(words)
-        for i in range(0, len(names), 50_000):
-            part = names[i : i + 50_000]
-            n = len(part)
-            columns = ([number] * n, [1] * n, part, range(i, i + n), counts[i : i + n], [None] * n)
-            yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(columns, into, strict=True)], schema=into)
+        blob = _joined([sink.getvalue().to_pybytes(), _squeezed(b" ".join(words)), _planes(counts), _planes(flat)])
+        return pa.RecordBatch.from_arrays([pa.array([x], f.type) for x, f in zip((number, len(flat), blob), into, strict=True)], schema=into)
 
     def run(batches):
         number = TaskContext.get().partitionId() << 32
-        keys, train, ids, words, size = [], [], [], {}, 0
+        keys, train, ids, words, size = [], [], [], {END: 0}, 0
         for b in batches:
             for key, learn, scalar in zip(b.column("key").to_pylist(), b.column("train").to_pylist(), b.column("text"), strict=True):
                 text = scalar.as_py()  # one text at a time
@@ -239,159 +308,218 @@ def _batches(batch_bytes: int):
                 train.append(bool(learn))
                 size += len(text or "") + 16
                 if size >= batch_bytes:
-                    yield from emit(number, keys, train, ids, words)
+                    yield emit(number, keys, train, ids, words)
                     number += 1
-                    keys, train, ids, words, size = [], [], [], {}, 0
+                    keys, train, ids, words, size = [], [], [], {END: 0}, 0
                     give_back()
             b = None
         if keys:
-            yield from emit(number, keys, train, ids, words)
+            yield emit(number, keys, train, ids, words)
         keys, train, ids, words = [], [], [], {}
         give_back()
 
     return run
 
 
-def _pack_words(flat: np.ndarray) -> bytes:
-    """Word numbers as compressed byte planes: numbers are given by first use, so high planes are nearly empty."""
-    planes = np.ascontiguousarray(flat.astype("<u4").view(np.uint8).reshape(-1, 4).T).tobytes()
-    return pa.Codec("zstd", 3).compress(planes, asbytes=True)
-
-
-def _unpack_words(data: bytes, n: int) -> np.ndarray:
-    planes = np.frombuffer(pa.Codec("zstd").decompress(data, 4 * n, asbytes=True), np.uint8).reshape(4, n)
-    return np.ascontiguousarray(planes.T).view("<u4").ravel()
+def _dealt_words(blob, shards: int) -> tuple[list[bytes], np.ndarray, dict[int, list[int]]]:
+    """A batch's words, their training counts, and the numbers of the words of each shard."""
+    got = _parts(blob)
+    words = _unsqueezed(got[1]).split(b" ")
+    of: dict[int, list[int]] = {}
+    for i, w in enumerate(words):
+        of.setdefault(xxhash.xxh64_intdigest(w) % shards, []).append(i)
+    return words, _unplanes(got[2]), of
+
+
+def _named(shard: int, asked: list[bytes]) -> tuple[list[bytes], int, int]:
+    """A word shard's work: ranks from 1 on (0: in no training text) and counts for each message; words, tokens."""
+    sums: dict[bytes, int] = {}
+    lists = []
+    for data in asked:
+        got = _parts(data)
+        words = _unsqueezed(got[0]).split(b" ")
+        lists.append(words)
+        for w, c in zip(words, _unplanes(got[1]).tolist(), strict=True):
+            sums[w] = sums.get(w, 0) + c
+    rank = {w: i for i, w in enumerate(sorted(w for w, c in sums.items() if c), 1)}
+    out = [_joined([_planes(np.array([rank.get(w, 0) for w in words], np.uint64)), _planes(np.array([sums[w] for w in words], np.uint64))]) for words in lists]
+    return out, len(rank), sum(sums.values())
+
+
+def _mix(*parts) -> np.ndarray:
+    with np.errstate(over="ignore"):
+        z = np.uint64(0)
+        for p in parts:
+            z = (z ^ p) * np.uint64(0x9E3779B97F4A7C15)
+            z = z ^ (z >> np.uint64(32))
+    return z
+
+
+class Grams:
+    """The distinct n-grams of one order in a batch: context (for pairs the first id), last id, count, and where they end."""
+
+    def __init__(self, keys: np.ndarray, width: int, at: np.ndarray, of: np.ndarray, learns: np.ndarray):
+        w = np.uint64(width)
+        self.keys, self.at, self.of = keys, at.astype(np.int32), of.astype(np.int32)
+        self.context, self.last = (keys // w).astype(np.int64), keys % w
+        self.count = np.bincount(of, learns[at], len(keys)).astype(np.int64)
 
 
 class Batch:
-    """A batch's texts with global ids, and its distinct n-grams in a fixed order."""
-
-    def __init__(self, blob: bytes, gids: np.ndarray, width: int, shards: int):
-        (size,) = struct.unpack_from("<Q", blob, 0)
-        with pa.ipc.open_stream(blob[8 : 8 + size]) as r:
-            meta = r.read_all()
-        self.keys, self.lengths = meta.column("key"), meta.column("n").to_numpy()
-        self.train = np.array(meta.column("train").to_pylist(), bool)
-        self.local = _unpack_words(blob[8 + size :], int(self.lengths.sum()))
-        t = gids.astype(np.uint64)[self.local]
+    """A batch's texts with global ids, and its distinct n-grams in a fixed order, dealt to shards."""
+
+    def __init__(self, blob, width: int, shards: int, order: int, hot_tokens: int):
+        meta, ids, counts, flat = _parts(blob)
+        with pa.ipc.open_stream(meta) as r:
+            self.meta = r.read_all()
+        self.lengths = self.meta.column("n").to_numpy()
+        local = _unplanes(flat).astype(np.int64)
+        t, self.c1 = _unplanes(ids)[local], _unplanes(counts)[local].astype(np.int64)
+        del local
         self.starts = np.concatenate(([0], np.cumsum(self.lengths)[:-1])).astype(np.int64)
-        order = np.arange(len(t)) - np.repeat(self.starts, self.lengths)
-        learns = np.repeat(self.train, self.lengths)
-        w, unknown = np.uint64(width), np.uint64(width - 1)
-        known = t != unknown
-        # places and ranks within a batch fit 32 bits
-        self.at2 = np.flatnonzero((order >= 1) & known & np.roll(known, 1)).astype(np.int32)
-        keys, of2 = np.unique(t[self.at2 - 1] * w + t[self.at2], return_inverse=True)
-        self.of2 = of2.astype(np.int32)
-        del of2
-        self.pairs, self.count2 = keys, np.bincount(self.of2, learns[self.at2], len(keys)).astype(np.int64)
-        pair_at = np.full(len(t), -1, np.int32)
-        pair_at[self.at2] = self.of2
-        self.at3 = np.flatnonzero((order >= 2) & (pair_at >= 0) & (np.roll(pair_at, 1) >= 0)).astype(np.int32)
-        triples, of3 = np.unique(pair_at[self.at3 - 1].astype(np.uint64) * w + t[self.at3], return_inverse=True)
-        self.of3 = of3.astype(np.int32)
-        del of3, order, known
-        self.context, self.third = (triples // w).astype(np.int64), triples % w
-        self.count3 = np.bincount(self.of3, learns[self.at3], len(triples)).astype(np.int64)
-        self.pair_at = pair_at
-        with np.errstate(over="ignore"):
-            mixed = keys * np.uint64(0x9E3779B97F4A7C15)
-        self.shard = ((mixed >> np.uint64(33)) % np.uint64(shards)).astype(np.int64)
-        self.order2 = np.argsort(self.shard, kind="stable")
-        self.order3 = np.argsort(self.shard[self.context], kind="stable")
-        self.cut2 = np.searchsorted(self.shard[self.order2], np.arange(shards + 1))
-        self.cut3 = np.searchsorted(self.shard[self.context][self.order3], np.arange(shards + 1))
-
-    def parts(self, width: int):
-        """(shard, pair indexes, triple indexes) of every shard that gets something."""
-        for s in range(len(self.cut2) - 1):
-            i = self.order2[self.cut2[s] : self.cut2[s + 1]]
-            if len(i):
-                yield s, i, self.order3[self.cut3[s] : self.cut3[s + 1]]
-
-
-def _pack_counts(c: np.ndarray) -> bytes:
-    small = np.minimum(c, 255).astype(np.uint8)
-    large = c[c >= 255].astype("<u8")
-    body = zlib.compress(small.tobytes(), 1)
-    return struct.pack("<QQ", len(body), len(large)) + body + large.tobytes()
-
-
-def _unpack_counts(data: bytes, at: int) -> tuple[np.ndarray, int]:
-    a, b = struct.unpack_from("<QQ", data, at)
-    at += 16
-    c = np.frombuffer(zlib.decompress(data[at : at + a]), np.uint8).astype(np.int64)
-    c[c == 255] = np.frombuffer(data, "<u8", b, at + a).astype(np.int64)
-    return c, at + a + 8 * b
-
-
-def _request(batch: Batch, i: np.ndarray, j: np.ndarray, width: int) -> bytes:
-    out = io.BytesIO()
-    EliasFano.encode(batch.pairs[i]).write(out)
-    rank = np.searchsorted(i, batch.context[j]).astype(np.uint64)
-    EliasFano.encode(rank * np.uint64(width) + batch.third[j]).write(out)
-    out.write(_pack_counts(batch.count2[i]) + _pack_counts(batch.count3[j]))
-    return out.getvalue()
-
-
-def _answer(requests: list[bytes], width: int, total: int, mu3: float) -> list[bytes]:
-    """A shard's work: merge the counts into a trie, then one code for every n-gram asked."""
-    w = np.uint64(width)
-    asked, keys2, n2, parts3, n3 = [], [], [], [], []
+        learns = np.repeat(np.array(self.meta.column("train").to_pylist(), bool), self.lengths)
+        w, known = np.uint64(width), t != np.uint64(width - 1)
+        self.inner = np.ones(len(t), bool)
+        self.inner[self.starts] = False  # tokens that follow another
+        self.grams: list[Grams] = []
+        self.ends: list[np.ndarray] = []  # the n-gram of each order that ends at a token
+        for n in range(2, order + 1):
+            before = np.roll(known, 1) if n == 2 else np.roll(self.ends[-1], 1) >= 0
+            at = np.flatnonzero(self.inner & known & before)
+            context = t[at - 1] if n == 2 else self.ends[-1][at - 1].astype(np.uint64)
+            keys, of = np.unique(context * w + t[at], return_inverse=True)
+            self.grams.append(Grams(keys, width, at, of, learns))
+            ends = np.full(len(t), -1, np.int32)
+            ends[at] = of
+            self.ends.append(ends)
+        pairs = self.grams[0]
+        rare = np.empty(len(pairs.keys), np.int64)
+        rare[pairs.of] = np.minimum(self.c1[pairs.at - 1], self.c1[pairs.at])
+        slices = rare // hot_tokens + 1  # no pair is more frequent than its rarer word
+        self.split = slices > 1
+        first, second = pairs.keys // w, pairs.last
+        self.shard = [(_mix(first, second) % np.uint64(shards)).astype(np.int64)]
+        for k, g in enumerate(self.grams[1:]):
+            own = self.shard[-1][g.context]
+            if k == 0 and self.split.any():
+                c = g.context
+                part = _mix(first[c], second[c], np.uint64(1) + g.last % slices[c].astype(np.uint64)) % np.uint64(shards)
+                own = np.where(self.split[c], part.astype(np.int64), own)
+            self.shard.append(own)
+        n = max(len(pairs.keys), 1)
+        nodes = self.shard[0] * n + np.arange(len(pairs.keys))
+        if order > 2 and self.split.any():
+            g = self.grams[1]
+            away = self.split[g.context]
+            nodes = np.unique(np.concatenate([nodes, self.shard[1][away] * n + g.context[away]]))
+        else:
+            nodes.sort()
+        self._nodes, self._of = nodes % n, nodes // n
+        self._orders = [np.argsort(s, kind="stable") for s in self.shard[1:]]
+
+    def parts(self):
+        """(shard, pairs, longer n-grams by order) of every shard that gets something, as indexes in order."""
+        shards, heads = np.unique(self._of, return_index=True)
+        tails = np.append(heads[1:], len(self._of))
+        cuts = [(np.searchsorted(s[o], shards), np.searchsorted(s[o], shards, "right")) for s, o in zip(self.shard[1:], self._orders, strict=True)]
+        for k, (s, a, b) in enumerate(zip(shards.tolist(), heads.tolist(), tails.tolist(), strict=True)):
+            yield s, self._nodes[a:b], [o[x[k] : y[k]] for o, (x, y) in zip(self._orders, cuts, strict=True)]
+
+    def request(self, shard: int, pairs: np.ndarray, longer: list[np.ndarray], width: int) -> bytes:
+        g = self.grams[0]
+        own = np.where(self.shard[0][pairs] == shard, g.count[pairs], 0)
+        out = [np.packbits(self.split[pairs]).tobytes(), *EliasFano.encode(g.keys[pairs]).parts(), _planes(own)]
+        above = pairs
+        for g, j in zip(self.grams[1:], longer, strict=True):
+            rank = np.searchsorted(above, g.context[j]).astype(np.uint64)
+            out += [*EliasFano.encode(rank * np.uint64(width) + g.last[j]).parts(), _planes(g.count[j])]
+            above = j
+        return _joined(out)
+
+
+# -- shards --------------------------------------------------------------------------------------
+
+
+def _answer(requests: list[bytes], width: int, order: int, total: int, discount: float) -> list[bytes]:
+    """A shard's work: merge the counts into a trie, look up every n-gram asked, two codes each."""
+    w, asked = np.uint64(width), []
     for data in requests:
-        pairs, at = EliasFano.read(data, 0)
-        triples, at = EliasFano.read(data, at)
-        c2, at = _unpack_counts(data, at)
-        c3, _ = _unpack_counts(data, at)
-        asked.append((pairs, triples))
-        p, t = pairs.values(), triples.values()
-        keys2.append(p[c2 > 0])
-        n2.append(c2[c2 > 0])
-        seen = c3 > 0
-        parts3.append((p[(t[seen] // w).astype(np.int64)], t[seen] % w))
-        n3.append(c3[seen])
-        pairs._values = triples._values = None
-    pair_keys, of = np.unique(np.concatenate(keys2), return_inverse=True)
-    pair_counts = np.bincount(of, np.concatenate(n2), len(pair_keys)).astype(np.int64)
-    del keys2, n2, of
-    flat = np.concatenate([np.searchsorted(pair_keys, a).astype(np.uint64) * w + b for a, b in parts3])
-    triple_keys, of = np.unique(flat, return_inverse=True)
-    triple_counts = np.bincount(of, np.concatenate(n3), len(triple_keys)).astype(np.int64)
-    del parts3, n3, flat, of
-    trie = Trie.build(width, pair_keys, pair_counts, triple_keys, triple_counts, total, mu3).mapped()
-    out = []
-    for pairs, triples in asked:
-        p, t = pairs.values(), triples.values()
-        at2 = trie.find_pairs(p // w, p % w)
-        at3 = trie.find_triples(at2[(t // w).astype(np.int64)], t % w)
-        codes = [np.where(at >= 0, np.append(np.asarray(book), np.uint8(0))[at], 0).astype(np.uint8) for at, book in ((at2, trie.pair_code), (at3, trie.triple_code))]
-        out.append(zlib.compress(codes[0].tobytes() + codes[1].tobytes(), 1))
-        pairs._values = triples._values = None
-    return out
-
-
-def _scores(batch: Batch, counts: np.ndarray, replies: dict[int, bytes], width: int, total: int, mu2: float, mu3: float) -> dict[str, np.ndarray]:
+        got = _parts(data)
+        levels = [(EliasFano.of(got[1 + 4 * k : 4 + 4 * k]), _unplanes(got[4 + 4 * k]).astype(np.int64)) for k in range(order - 1)]
+        asked.append((np.unpackbits(np.frombuffer(got[0], np.uint8))[: levels[0][0].n].astype(bool), levels))
+    union, counts, inverse = [], [], []
+    above: list[np.ndarray] = []
+    for k in range(order - 1):
+        flat = [levels[k][0].values() for _, levels in asked]
+        if k:
+            flat = [above[r][(v // w).astype(np.int64)].astype(np.uint64) * w + v % w for r, v in enumerate(flat)]
+        sizes = np.cumsum([len(v) for v in flat])[:-1]
+        keys, of = np.unique(np.concatenate(flat), return_inverse=True)
+        del flat
+        union.append(keys)
+        counts.append(np.bincount(of, np.concatenate([levels[k][1] for _, levels in asked]), len(keys)).astype(np.int64))
+        of = of.astype(np.int32)
+        above = np.split(of, sizes)
+        inverse.append(above)
+    split = np.zeros(len(union[0]), bool)
+    for (flags, _), of in zip(asked, inverse[0], strict=True):
+        split[of[flags]] = True
+    keep = [(counts[0] > 0) | split, *(c > 0 for c in counts[1:])]
+    keys = [union[0][keep[0]]]
+    for k in range(1, order - 1):
+        rank = (np.cumsum(keep[k - 1]) - 1).astype(np.uint64)
+        u = union[k][keep[k]]
+        keys.append(rank[(u // w).astype(np.int64)] * w + u % w)
+    trie = Trie.build(width, keys, [c[x] for c, x in zip(counts, keep, strict=True)], total, discount, split[keep[0]]).mapped()
+    del keys, counts, keep
+    first, of = np.unique(union[0] // w, return_inverse=True)
+    at = trie.find(0, trie.find_first(first)[of], union[0] % w)
+    codes, weights = [], []
+    for k in range(order - 1):
+        if k:
+            at = trie.find(k, at[(union[k] // w).astype(np.int64)], union[k] % w)
+        codes.append(np.append(trie.codes[k], np.uint8(0))[at])
+        if k < order - 2:
+            weights.append(np.append(trie.weights[k], np.uint8(0))[at])
+    del union, trie
+    return [_squeezed(b"".join([c[of[r]].tobytes() for c, of in zip(codes, inverse, strict=True)] + [x[of[r]].tobytes() for x, of in zip(weights, inverse, strict=False)])) for r in range(len(asked))]
+
+
+def _scores(batch: Batch, replies: dict[int, bytes], n_words: int, total: int, mu2: float) -> dict[str, np.ndarray]:
     """Per text of a batch: tokens, known tokens, log10 probability by words and by the trie."""
-    code2, code3 = np.zeros(len(batch.pairs), np.uint8), np.zeros(len(batch.third), np.uint8)
-    for s, i, j in batch.parts(width):
-        got = np.frombuffer(zlib.decompress(replies[s]), np.uint8)
-        code2[i], code3[j] = got[: len(i)], got[len(i) :]
-    n_words = width - 1
-    c1 = counts.astype(np.float64)[batch.local]
+    codes = [np.zeros(len(g.keys), np.uint8) for g in batch.grams]
+    weights = [np.zeros(len(g.keys), np.uint8) for g in batch.grams[:-1]]
+    for s, pairs, longer in batch.parts():
+        got, at = np.frombuffer(_unsqueezed(replies[s]), np.uint8), 0
+        places = [pairs, *longer]
+        own = batch.shard[0][pairs] == s  # a split pair's code comes from its own shard
+        for k, i in enumerate(places):
+            codes[k][i[own] if not k else i] = got[at : at + len(i)][own] if not k else got[at : at + len(i)]
+            at += len(i)
+        for k, i in enumerate(places[:-1]):
+            weights[k][i[own] if not k else i] = got[at : at + len(i)][own] if not k else got[at : at + len(i)]
+            at += len(i)
+    ratio, number = RatioCode(least_ratio(total)).book, CountCode(total).book
+    c1 = batch.c1.astype(np.float64)
     p1 = (c1 + 1) / (total + n_words + 1)
     p = p1.copy()
-    c2 = CountCode(total).book[code2]
-    before = batch.at2 - 1
-    here = np.arange(len(p1)) - np.repeat(batch.starts, batch.lengths) >= 1
-    at = np.flatnonzero(here)
-    p[at] = mu2 * p1[at] / (c1[at - 1] + mu2)
-    p[batch.at2] += c2[batch.of2] / (c1[before] + mu2)
-    # the context of a third token: the pair before it, if it was seen
-    deep = np.flatnonzero((np.arange(len(p1)) - np.repeat(batch.starts, batch.lengths) >= 2) & (np.roll(batch.pair_at, 1) >= 0))
-    p[deep] *= mu3 / (c2[batch.pair_at[deep - 1]] + mu3)
-    p[batch.at3] += RatioCode(1 / (total + mu3 + 1)).book[code3][batch.of3]
+    at = np.flatnonzero(batch.inner)
+    p[at] *= mu2 / (c1[at - 1] + mu2)
+    g, seen2 = batch.grams[0], number[codes[0]]
+    p[g.at] += seen2[g.of] / (c1[g.at - 1] + mu2)
+    for k, g in enumerate(batch.grams[1:], 1):
+        at = np.flatnonzero(batch.inner & (np.roll(batch.ends[k - 1], 1) >= 0))
+        context = batch.ends[k - 1][at - 1]
+        weight = np.where(weights[k - 1] > 0, ratio[weights[k - 1]], 1.0)
+        extra = ratio[codes[k]]
+        if k == 1:
+            weight = np.where(batch.split, mu2 / (seen2 + mu2), weight)
+            parent = g.context
+            extra = np.where(batch.split[parent], number[codes[k]] / (seen2[parent] + mu2), extra)
+        p[at] *= weight[context]
+        p[g.at] += extra[g.of]
     add = lambda x: np.add.reduceat(x, batch.starts)
-    return {"n_tokens": batch.lengths, "n_known": add((c1 > 0).astype(np.int64)), "base_score": add(np.log10(p1)), "score": add(np.log10(p))}
+    return {"n_tokens": batch.lengths, "n_known": add((c1 > 0).astype(np.int64)), "base_score": add(np.log10(p1)), "score": add(np.log10(np.minimum(p, 1.0)))}
 
 
 def score(
@@ -399,81 +527,106 @@ def score(
     train: Column,
     key: str = "doc_id",
     text: str = "text",
+    order: int = 4,
     mu2: float = 3000.0,
-    mu3: float = 2.0,
+    discount: float = 0.85,
     batch_bytes: int = 8 << 20,
     shard_tokens: int = 2 << 20,
+    hot_tokens: int | None = None,
 ) -> DataFrame:
     """(key, n_tokens, n_known, train_tokens, base_score, score) of every text.
 
     The model learns from the rows where ``train`` holds and scores all rows.
-    batch_bytes: text in a batch (a longer text is a batch of its own);
-    shard_tokens: tokens of the corpus for each shard of the trie, so shards grow in
-    number, not in size.
+    order: words in the longest n-gram, three at least; batch_bytes: text in a batch (a longer
+    text is a batch of its own); shard_tokens: tokens of the corpus for each shard of the trie,
+    so shards grow in number, not in size; hot_tokens: a pair of words that both occur more often
+    is split (by default, as many as a shard has).
     """
+    if order < 3:
+        raise ValueError("the order is three at least")
     spark = docs.sparkSession
     scratch = Scratch(spark, "ngram")
     key_type = docs.schema[key].dataType
-    layout = struct_of("batch long, kind int, word binary, local int, count long, blob binary")
-    source = docs.select(F.col(key).alias("key"), F.coalesce(train, F.lit(False)).alias("train"), F.col(text).cast("string").alias("text"))
-    made = scratch.write(source.mapInArrow(_batches(batch_bytes), layout))
-    tokens = made.filter("kind = 0").agg(F.sum("count")).first()[0] or 0
-    shards = max(1, -(-tokens // shard_tokens))
-
-    words = made.filter("kind = 1").groupBy("word").agg(F.sum("count").alias("c")).filter("c > 0")
-    words = scratch.write(words.sortWithinPartitions("word").select("word", "c", F.monotonically_increasing_id().alias("place")))
-    free_shuffles(spark)
-    stats = words.groupBy(F.shiftright("place", 33).alias("part")).agg(F.count("*").alias("n"), F.sum("c").alias("c")).orderBy("part").collect()
-    n_words, total, base = sum(r["n"] for r in stats), sum(r["c"] for r in stats), 0
-    offsets = []
-    for r in stats:  # a row a partition
-        offsets.append((r["part"], base))
-        base += r["n"]
-    width = n_words + 1  # the last id stands for words that no training text has
-    starts = F.broadcast(spark.createDataFrame(offsets or [(-1, 0)], "part long, base long"))
-    ids = words.join(starts, F.shiftright("place", 33) == F.col("part")).select("word", "c", (F.col("base") + F.col("place").bitwiseAND((1 << 33) - 1)).alias("id"))
-    of = made.filter("kind = 1").select("batch", "word", "local").join(ids, "word", "left")
-    of = of.groupBy("batch").agg(
-        # lists of one aggregate run in step; plain numbers take a fraction of a struct's room
-        F.collect_list("local").alias("local"),
-        F.collect_list(F.coalesce("id", F.lit(n_words))).alias("ids"),
-        F.collect_list(F.coalesce("c", F.lit(0))).alias("counts"),
-    )
-    texts = made.filter("kind = 0").select("batch", "blob")
-    work = scratch.write(texts.join(of, "batch"))
-    scratch.drop(made, words)
-    del made, words, ids, of, texts, starts
-    free_shuffles(spark)
+    hot = hot_tokens or shard_tokens
+    source = docs.select(F.col(f"`{key}`").alias("key"), F.coalesce(train, F.lit(False)).alias("train"), F.col(f"`{text}`").cast("string").alias("text"))
+    made = scratch.write(source.mapInArrow(_batches(batch_bytes), struct_of("batch long, tokens long, blob binary")))
+    seen = made.agg(F.sum("tokens").alias("tokens"), F.count("*").alias("n")).first()
+    shards = max(1, -(-(seen["tokens"] or 0) // shard_tokens))
+    n_batches = max(1, seen["n"])
 
-    ask_schema = struct_of("shard int, batch long, blob binary")
-    ask_into = arrow_schema(ask_schema)
+    message = "shard int, batch long, blob binary"
+    into = arrow_schema(struct_of(message))
 
-    def placed(b, i, name):
-        """A list's numbers by the batch's own word numbers."""
-        values = b.column(name)[i].values.to_numpy()
-        out = np.empty_like(values)
-        out[b.column("local")[i].values.to_numpy()] = values
-        return out
+    def row(shard: int, number: int, blob: bytes) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([number], pa.int64()), pa.array([blob], pa.binary())], schema=into)
 
-    def opened(b, i):
-        return Batch(b.column("blob")[i].as_py(), placed(b, i, "ids"), width, shards)
+    def ask_words(batches):
+        for b in batches:
+            for number, blob in zip(b.column("batch").to_pylist(), b.column("blob"), strict=True):
+                words, counts, of = _dealt_words(blob.as_buffer(), shards)
+                for s, i in of.items():
+                    yield row(s, number, _joined([_squeezed(b" ".join([words[k] for k in i])), _planes(counts[i])]))
+
+    names_schema = struct_of(message + ", n_words long, total long")
+    names_into = arrow_schema(names_schema)
+
+    def name_words(shard: tuple[pa.Scalar, ...], asked: pa.Table) -> pa.Table:
+        s = shard[0].as_py()
+        out, n, total = _named(s, asked.column("blob").to_pylist())
+        numbers = [*asked.column("batch").to_pylist(), None]
+        k = len(numbers)
+        return pa.table([pa.array(x, f.type) for x, f in zip(([s] * k, numbers, [*out, None], [0] * (k - 1) + [n], [0] * (k - 1) + [total]), names_into, strict=True)], schema=names_into)
+
+    dealt = made.select("batch", "blob").mapInArrow(ask_words, struct_of(message)).repartition(shards, "shard")
+    names = scratch.write(dealt.groupBy("shard").applyInArrow(name_words, names_schema))
+    del dealt
+    free_shuffles(spark)
+    stats = names.filter("batch IS NULL").agg(F.sum("n_words").alias("n"), F.sum("total").alias("c"), F.max("n_words").alias("most")).first()
+    n_words, total = stats["n"] or 0, stats["c"] or 0
+    width = (stats["most"] or 0) * shards + 1  # the last id stands for words that no training text has
+
+    work_schema = struct_of("batch long, blob binary")
+    work_into = arrow_schema(work_schema)
+
+    def with_ids(number: tuple[pa.Scalar, ...], texts: pa.Table, replies: pa.Table) -> pa.Table:
+        """A batch's words replaced by their ids and counts."""
+        blob = texts.column("blob")[0].as_buffer()
+        words, _, of = _dealt_words(blob, shards)
+        ids, counts = np.full(len(words), width - 1, np.uint64), np.zeros(len(words), np.uint64)
+        for s, data in zip(replies.column("shard").to_pylist(), replies.column("blob").to_pylist(), strict=True):
+            rank, c = map(_unplanes, _parts(data))
+            i = np.array(of[s])
+            ids[i] = np.where(rank > 0, (rank - np.uint64(1)) * np.uint64(shards) + np.uint64(s), np.uint64(width - 1))
+            counts[i] = c
+        got = _parts(blob)
+        out = _joined([bytes(got[0]), _planes(ids), _planes(counts), bytes(got[3])])
+        return pa.table([pa.array([number[0].as_py()], pa.int64()), pa.array([out], pa.binary())], schema=work_into)
+
+    by_batch = lambda df: df.repartition(n_batches, "batch").groupBy("batch")
+    work = scratch.write(by_batch(made.select("batch", "blob")).cogroup(by_batch(names.filter("batch IS NOT NULL").select("shard", "batch", "blob"))).applyInArrow(with_ids, work_schema))
+    scratch.drop(made, names)
+    del made, names
+    free_shuffles(spark)
+
+    def opened(blob) -> Batch:
+        return Batch(blob, width, shards, order, hot)
 
     def ask(batches):
         for b in batches:
-            for i in range(b.num_rows):
-                batch, number = opened(b, i), b.column("batch")[i].as_py()
-                for s, p, t in batch.parts(width):
-                    yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([number], pa.int64()), pa.array([_request(batch, p, t, width)], pa.binary())], schema=ask_into)
-                batch = p = t = None  # before the next is opened
+            for number, blob in zip(b.column("batch").to_pylist(), b.column("blob"), strict=True):
+                batch = opened(blob.as_buffer())
+                for s, p, longer in batch.parts():
+                    yield row(s, number, batch.request(s, p, longer, width))
+                batch = p = longer = None  # before the next is opened
                 give_back()
 
     def reply(shard: tuple[pa.Scalar, ...], asked: pa.Table) -> pa.Table:
-        made = _answer(asked.column("blob").to_pylist(), width, total, mu3)
+        made = _answer(asked.column("blob").to_pylist(), width, order, total, discount)
         give_back()
-        return pa.table([asked.column("shard"), asked.column("batch"), pa.array(made, pa.binary())], schema=ask_into)
+        return pa.table([asked.column("shard"), asked.column("batch"), pa.array(made, pa.binary())], schema=into)
 
-    dealt = work.mapInArrow(ask, ask_schema).repartition(shards, "shard")
-    answers = scratch.write(dealt.groupBy("shard").applyInArrow(reply, ask_schema))
+    dealt = work.mapInArrow(ask, struct_of(message)).repartition(shards, "shard")
+    answers = scratch.write(dealt.groupBy("shard").applyInArrow(reply, struct_of(message)))
     del dealt
     free_shuffles(spark)
 
@@ -482,16 +635,13 @@ def score(
 
     def finish(number: tuple[pa.Scalar, ...], texts: pa.Table, replies: pa.Table) -> pa.Table:
         got = dict(zip(replies.column("shard").to_pylist(), replies.column("blob").to_pylist(), strict=True))
-        parts = []
-        for b in texts.to_batches():
-            for i in range(b.num_rows):
-                batch = opened(b, i)
-                s = _scores(batch, placed(b, i, "counts"), got, width, total, mu2, mu3)
-                s["train_tokens"] = np.full(len(batch.lengths), total)
-                columns = [pa.array(s[f.name], f.type) for f in out_into if f.name != key]
-                parts.append(pa.table([*columns, batch.keys.cast(out_into.field(key).type)], schema=out_into))
-                batch = s = columns = None
-                give_back()
-        return pa.concat_tables(parts) if parts else out_into.empty_table()
+        batch = opened(texts.column("blob")[0].as_buffer())
+        s = _scores(batch, got, n_words, total, mu2)
+        s["train_tokens"] = np.full(len(batch.lengths), total)
+        columns = [pa.array(s[f.name], f.type) for f in out_into if f.name != key]
+        out = pa.table([*columns, batch.meta.column("key").cast(out_into.field(key).type)], schema=out_into)
+        batch = s = columns = None
+        give_back()
+        return out
 
-    return work.groupBy("batch").cogroup(answers.groupBy("batch")).applyInArrow(finish, out_schema)
+    return by_batch(work).cogroup(by_batch(answers)).applyInArrow(finish, out_schema)

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import re
 import tempfile
 import uuid
 
@@ -12,16 +13,22 @@ _written: list[tuple[SparkSession, str]] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``; a temporary folder only where the session has none."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``.
+
+    Where the session has none, a temporary one is set if all runs on one machine, else it is an error.
+    """
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if folder:
         return folder
     context = spark.sparkContext
     at = context._jsc.sc().getCheckpointDir()
-    if not at.isDefined():
-        context.setCheckpointDir(tempfile.mkdtemp(prefix="tjoin-"))
-        at = context._jsc.sc().getCheckpointDir()
-    return at.get()
+    if at.isDefined():
+        return at.get()
+    if not re.fullmatch(r"local(\[[^\]]*\])?", context.master):
+        raise RuntimeError("spark.checkpoint.dir is not set; it must name a folder that driver and executors share")
+    folder = tempfile.mkdtemp(prefix="tjoin-shared-")
+    context.setCheckpointDir(folder)
+    return folder
 
 
 def cut(df: DataFrame, label: str = "cut") -> DataFrame:
@@ -38,13 +45,21 @@ def cut(df: DataFrame, label: str = "cut") -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def free_cuts() -> int:
+    """Delete every table that ``cut`` has written so far; for long sessions, once their readers are done."""
+    freed = len(_written)
+    while _written:
+        spark, path = _written.pop()
+        target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+    return freed
+
+
 def _sweep() -> None:
-    for spark, path in _written:
-        try:
-            target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-            target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
-        except Exception:  # noqa: BLE001  the session is over; its folder is scratch
-            return
+    try:
+        free_cuts()
+    except Exception:  # noqa: BLE001  the session is over; its folder is scratch
+        return
 
 
 atexit.register(_sweep)
