@@ -5,7 +5,6 @@ from __future__ import annotations
 import atexit
 import ctypes
 import gc
-import tempfile
 import uuid
 
 import pyarrow as pa
@@ -13,6 +12,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from tjoin.storage import shared_dir
+
 #: White space as the contracts define it: space and the control characters 9 to 13.
 SPACE = r"[\x20\x09-\x0D]"
 WORD = r"[^\x20\x09-\x0D]+"
@@ -20,21 +21,6 @@ WORD = r"[^\x20\x09-\x0D]+"
 _roots: list[tuple[SparkSession, str]] = []
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``.
-
-    Only where the session has none (tests on one machine) a temporary one is set.
-    """
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if not folder:
-        at = spark.sparkContext._jsc.sc().getCheckpointDir()
-        if at.isDefined():
-            return at.get()
-        folder = tempfile.mkdtemp(prefix="tjoin-shared-")
-        spark.sparkContext.setCheckpointDir(folder)
-    return folder
-
-
 def _delete(spark: SparkSession, path: str) -> None:
     jvm = spark.sparkContext._jvm
     target = jvm.org.apache.hadoop.fs.Path(path)
@@ -86,8 +72,11 @@ def free_shuffles(spark: SparkSession) -> None:
     """Let Spark delete the shuffle files of finished steps now, not at its next collection.
 
     Only files whose data frames are no longer referenced go; call it after a table is written.
+    The driver keeps hold of what ran last, so something small runs first.
     """
     gc.collect()
+    spark.range(1).write.format("noop").mode("overwrite").save()
+    gc.collect()
     spark.sparkContext._jvm.System.gc()
 
 
