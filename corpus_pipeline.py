@@ -18,29 +18,35 @@ NEAR = {"words": 5, "similarity": 0.8}
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that score less than 0.5 stay, rows with a null key or text as any other."""
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet").filter(crc_mod("doc_id", 5) != 0)
-    model = toxicity.fit(docs, labels)
-    return toxicity.score(docs, model, name="_toxicity").filter(F.col("_toxicity.score") < 0.5).select(*docs.columns)
+    name = free_name(docs, "toxicity")
+    scored = toxicity.score(docs, toxicity.fit(docs, labels), name=name)
+    return scored.filter(F.col(f"{name}.score") < 0.5).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return line_chunks.dedup_lines(docs, extend=True).select(*docs.columns)
+    """All rows stay; of a passage that texts share, only the first occurrence does.  Null and empty texts stay as they are."""
+    return line_chunks.dedup_lines(docs, extend=True).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The row with the smallest doc_id of each group stays; rows are told apart by a tag, so ids may be null or repeated."""
+    """The row with the smallest doc_id of each group stays, null ids last; rows are told apart by a tag, so ids may be
+    null or repeated.  Texts without words are equal to each other."""
     scratch = Scratch(spark, "near")
     tag = free_name(docs, "tag")
     tagged = scratch.write(row_tag(docs, tag))
     kept = simhash.similar_parts(tagged, tag, **NEAR).select(F.col("first.tag").alias(tag))
-    return tagged.join(kept, tag, "left_semi").select(*docs.columns)
+    return tagged.join(kept, tag, "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows repeated or left out until each source has its share of words; a null source is one of its own; texts without words are never repeated by chance."""
     return mixing.mix_documents(docs, mixing.word_count())
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """A row for each piece of a document and its place in a sequence; a document's end counts as a word."""
     return packing.pack_documents(docs, mixing.word_count() + 1)
 
 
