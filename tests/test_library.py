@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import random
 from fractions import Fraction
 
 import pytest
@@ -9,15 +10,18 @@ from helpers import brute_join, listed, random_rows, relations
 from pyspark.sql import functions as F
 
 from tjoin.functions import intervals as iv
-from tjoin.functions.ticks import threshold
+from tjoin.functions.ticks import from_ticks, threshold, to_ticks
 from tjoin.functions.udx import interval_union_agg, max_overlap, register_sql
 from tjoin.model import FOREVER_HI, FOREVER_LO, RelationError, TemporalRelation, relation, timeless, validate
 from tjoin.operators import overlap, temporal_agg
-from tjoin.operators.transforms import clip, coalesce, fit_pattern, shrink, unshrink
+from tjoin.operators.baselines import best_order, connected_orders
+from tjoin.operators.transforms import clip, coalesce, copies, fit_pattern, merge_intervals, ordered_edges, project, shrink, unshrink
 from tjoin.plans import hypergraph as hg
-from tjoin.plans.planner import explain, recommend, temporal_join
+from tjoin import metrics
+from tjoin.plans.planner import choose, estimate_pairs, explain, recommend, strategy_costs, temporal_join
 from tjoin.plans.sqltext import parse, tjoin_sql
-from tjoin.sources.readers import read_by_slab, read_relation, row_relation, write_by_slab
+from tjoin.sources.readers import noop, read_by_slab, read_relation, row_relation, table_relation, write_by_slab
+from tjoin.storage import cut, free_cuts
 
 WIDTHS = {
     "star4": (hg.star(4), 1, 1, 1, 4, 1, 1),
@@ -145,6 +149,29 @@ def test_expressions(spark):
     assert threshold("INTERVAL '2' DAY", "minutes") == 2880 and threshold(5) == 5
 
 
+def test_without_a_key(spark):
+    """Merges and counts over no key, in stretches, as one sequence."""
+    rng = random.Random(3)
+    rows = sorted({(lo, lo + rng.choice([0, 1, 5, 40])) for lo in (rng.randrange(20_000) for _ in range(900))})
+    df = spark.createDataFrame(rows, "t_lo long, t_hi long")
+    merged: list[list[int]] = []
+    for a, b in rows:
+        if merged and a <= merged[-1][1]:
+            merged[-1][1] = max(b, merged[-1][1])
+        else:
+            merged.append([a, b])
+    assert listed(merge_intervals(df, [])) == [tuple(m) for m in merged]
+    depth = [0] * 20_100
+    for a, b in rows:
+        for t in range(a, b + 1):
+            depth[t] += 1
+    got = listed(temporal_agg.active_count(df))
+    assert [n for a, b, n in got for _ in range(a, b + 1)] == [d for d in depth if d]
+    assert all(x[1] < y[0] for x, y in zip(got, got[1:], strict=False))
+    none = df.filter("t_lo < 0")
+    assert merge_intervals(none, []).count() == temporal_agg.active_count(none).count() == 0
+
+
 def test_aggregates(spark):
     df = spark.createDataFrame([(1, 0, 4), (1, 2, 6), (1, 9, 9)], "k long, t_lo long, t_hi long")
     assert listed(temporal_agg.active_count(df, ["k"])) == [(1, 0, 1, 1), (1, 2, 4, 2), (1, 5, 6, 1), (1, 9, 9, 1)]
@@ -196,7 +223,145 @@ def test_streaming_star_equals_batch(spark, tmp_path):
     spark.createDataFrame([(99, 0, 0, 500, 500)], "y long, leg int, x long, t_lo long, t_hi long").withColumn("at", F.timestamp_seconds(F.col("t_lo") * 60)).coalesce(1).write.mode("append").parquet(src)
     stream = spark.readStream.schema(df.schema).option("maxFilesPerTrigger", 3).parquet(src)
     got = run_to_memory(streaming_star(stream, 2), "star_out", str(tmp_path / "cp"))
+    assert "_late" not in got.columns
     want = sorted((y, x1, x2, a, b) for x1, y, x2, a, b in brute_join(q, rows))
     assert listed(got) == want
     s = run_to_memory(sessions(spark.readStream.schema(df.schema).parquet(src), ["y"], "at", "2 minutes", "0 minutes"), "sess_out", str(tmp_path / "cp2"))
     assert s.count() > 0
+
+
+def test_streaming_star_counts_late_rows(spark, tmp_path):
+    """Rows whose right end the watermark has passed are dropped and counted in the query's progress."""
+    from tjoin.streaming.windows import late_rows, streaming_star
+
+    src = str(tmp_path / "in")
+    schema = "y long, leg int, x long, t_lo long, t_hi long, m long"
+
+    def add(rows):
+        spark.createDataFrame(rows, schema).withColumn("at", F.timestamp_seconds(F.col("m") * 60)).drop("m").coalesce(1).write.mode("append").parquet(src)
+
+    # (root, leg, x, lo, hi, minute of arrival); the watermark runs 10 minutes behind the latest arrival
+    add([(1, 0, 5, 0, 100, 100)])
+    stream = spark.readStream.schema(spark.read.parquet(src).schema).option("maxFilesPerTrigger", 1).parquet(src)
+    q = streaming_star(stream, 2).writeStream.format("memory").queryName("late_out").option("checkpointLocation", str(tmp_path / "cp")).start()
+    q.processAllAvailable()
+    add([(1, 1, 7, 50, 89, 100), (1, 1, 8, 50, 95, 100), (2, 0, 9, 1, 2, 100)])
+    q.processAllAvailable()
+    add([(9, 0, 0, 900, 900, 900)])
+    q.processAllAvailable()
+    q.stop()
+    assert listed(spark.table("late_out")) == [(1, 5, 8, 50, 95)]
+    assert late_rows(q) == 2
+
+
+def test_streaming_windows(spark, tmp_path):
+    from tjoin.streaming.windows import run_to_memory, stream_overlap, tumbling
+
+    src = str(tmp_path / "in")
+    spark.createDataFrame([(1, 0), (1, 30), (1, 70), (2, 61), (1, 100_000)], "k long, s long").withColumn("at", F.timestamp_seconds("s")).coalesce(1).write.parquet(src)
+    stream = spark.readStream.schema("k long, s long, at timestamp").parquet(src)
+    got = run_to_memory(tumbling(stream, ["k"], "at", "1 minute", "0 minutes"), "tumbling_out", str(tmp_path / "cp"))
+    assert sorted((r.k, r.n) for r in got.collect()) == [(1, 1), (1, 2), (2, 1)]
+    rows = spark.createDataFrame([(1, 0, 60, 1), (1, 90, 120, 2), (2, 0, 10, 3)], "k long, a long, b long, v long").select("k", F.timestamp_seconds(F.col("a") + 1_000_000).alias("start"), F.timestamp_seconds(F.col("b") + 1_000_000).alias("end"), "v")
+    rows.coalesce(1).write.parquet(str(tmp_path / "two"))
+    read = lambda: spark.readStream.schema(rows.schema).parquet(str(tmp_path / "two"))
+    got = run_to_memory(stream_overlap(read(), read(), "k", "10 minutes"), "overlap_out", str(tmp_path / "cp2"))
+    assert sorted((r.v, r.r_v) for r in got.collect()) == [(1, 1), (2, 2), (3, 3)]
+
+
+def test_relations_between_intervals(spark):
+    df = spark.createDataFrame([(1, 3, 4, 6), (1, 3, 3, 6), (1, 3, 1, 6), (4, 6, 1, 6), (2, 4, 1, 6), (1, 5, 2, 6)], "a long, b long, c long, d long")
+    ops = (iv.before, iv.meets, iv.starts, iv.finishes, iv.during)
+    got = df.select(*[f("a", "b", "c", "d").alias(f.__name__) for f in ops]).collect()
+    assert [[i for i, x in enumerate(r) if x] for r in got] == [[0], [1], [2], [3], [4], []]
+    sets = spark.createDataFrame([([(1, 4), (8, 9)], [(3, 8), (20, 21)])], "x array<struct<lo:bigint,hi:bigint>>, y array<struct<lo:bigint,hi:bigint>>")
+    both, either = sets.select(iv.set_intersect("x", "y"), iv.set_union("x", "y")).first()
+    assert list(map(tuple, both)) == [(3, 4), (8, 8)] and list(map(tuple, either)) == [(1, 9), (20, 21)]
+    register_sql(spark)
+    got = spark.sql("SELECT s.lo, s.hi FROM VALUES (array(named_struct('lo', 5L, 'hi', 6L), named_struct('lo', 1L, 'hi', 3L), named_struct('lo', 2L, 'hi', 4L), named_struct('lo', 9L, 'hi', 7L))) AS t(x), LATERAL t_segments(t.x) s")
+    assert listed(got) == [(1, 4), (5, 6)]
+
+
+def test_ticks_there_and_back(spark):
+    df = spark.createDataFrame([("2021-05-17 13:45:12",), ("1969-12-31 23:59:59",)], "s string").withColumn("t", F.col("s").cast("timestamp"))
+    for unit in ("days", "quarters", "years", "hours", "minutes", "seconds", "millis", "micros"):
+        there = df.select(to_ticks("t", unit).alias("n"))
+        again = there.select("n", to_ticks(from_ticks("n", unit), unit).alias("m")).collect()
+        assert all(r.n == r.m for r in again), unit
+
+
+def test_more_transforms(spark):
+    r = TemporalRelation(spark.createDataFrame([(1, 2, 1, 3), (1, 3, 2, 5), (2, 1, 6, 7), (2, 1, 6, 7)], "a long, b long, t_lo long, t_hi long"), ("a", "b"))
+    assert listed(project(r, ("a",)).df) == [(1, 1, 5), (2, 6, 7)]
+    assert listed(ordered_edges(r).df) == [(1, 2, 1, 3), (1, 2, 6, 7), (1, 3, 2, 5)]
+    assert [c.attrs for c in copies(r, [("x", "y"), ("y", "z")])] == [("x", "y"), ("y", "z")]
+    assert r.keyed(["b"]).rename(("x", "y")).one_row_for({"y", "z"}) and not r.one_row_for({"a", "b"})
+    r.df.createOrReplaceTempView("some_rows")
+    assert listed(table_relation(spark, "some_rows", ("a", "b")).df) == listed(r.df)
+
+
+def test_broadcast_sides_are_bounded_in_rows_and_bytes(spark, monkeypatch):
+    wide = spark.range(10).select("id", F.repeat(F.lit("x"), 1000).alias("s"))
+    assert overlap._small(wide)
+    monkeypatch.setattr(overlap, "BROADCAST_BYTES", 5000)
+    assert not overlap._small(wide) and overlap._small(wide.select("id"))
+    monkeypatch.setattr(overlap, "BROADCAST_ROWS", 9)
+    assert not overlap._small(wide.select("id"))
+
+
+def test_metrics(spark):
+    q = hg.line(3)
+    rows = random_rows(q, 5)
+    rels = relations(spark, q, rows)
+    order = ["r1", "r2", "r3"]
+    first = hg.line(2)
+    middle = brute_join(first, {n: rows[n] for n in first.names}, 1)
+    assert metrics.input_size(rels) == sum(map(len, rows.values()))
+    assert metrics.step_sizes(q, rels, order, 1) == [("r2", len(middle)), ("r3", len(brute_join(q, rows, 1)))]
+    got = metrics.dangling(q, rels, order, 1)
+    seen, live = {r[:3] for r in middle}, {r[:3] for r in brute_join(q, rows, 1)}
+    assert (got["rows"], got["live"]) == (len(seen), len(live)) and got["dangling"] == pytest.approx(1 - len(live) / len(seen))
+    stats = metrics.key_statistics(rels["r1"].df, ["x2"]).first()
+    per = {v: sum(r[1] == v for r in rows["r1"]) for v in {r[1] for r in rows["r1"]}}
+    assert (stats["rows"], stats["keys"], stats["most"]) == (len(rows["r1"]), len(per), max(per.values()))
+    histogram = {r[0]: r[1] for r in metrics.slab_histogram(rels["r1"].df, 4).collect()}
+    assert histogram == {s: sum(r[2] // 4 <= s <= r[3] // 4 for r in rows["r1"]) for s in histogram}
+    digest = lambda df: tuple(metrics.order_free_hash(df).first())
+    assert digest(rels["r1"].df) == digest(rels["r1"].df.orderBy(F.desc("x2"))) != digest(rels["r1"].df.limit(3))
+    since = metrics.next_stage(spark)
+    rels["r1"].df.groupBy("x2").count().orderBy("x2").collect()
+    used = metrics.stage_totals(spark, since)
+    assert used["stages"] >= 2 and used["shuffle_write"] > 0 and used["peak_memory"] > 0 and metrics.stage_totals(spark, metrics.next_stage(spark))["stages"] == 0
+    timed = metrics.timed(lambda: temporal_join(q, rels, 1), repeats=1)
+    assert timed["rows"] == len(brute_join(q, rows, 1)) and timed["throughput"] == pytest.approx(timed["rows"] / timed["seconds"])
+    noop(cut(rels["r1"].df))
+    assert free_cuts() > 0 and free_cuts() == 0
+
+
+def test_estimates_and_orders(spark):
+    q = hg.line(3)
+    rows = {"r1": [(k, k % 20, 0, 9) for k in range(400)], "r2": [(k % 20, k, 0, 9) for k in range(400)], "r3": [(k, 1, 0, 9) for k in range(400)]}
+    rels = relations(spark, q, rows)
+    assert best_order(q, rels) == best_order(q, rels, 0.5) == ["r2", "r3", "r1"]
+    assert len(connected_orders(q)) == 4
+    found = estimate_pairs(rels, q, fraction=1.0)
+    assert found == {"input": 1200.0, "first_step": 400.0}
+    costs = strategy_costs(q, rels, fraction=1.0)
+    assert costs == {"core_interval": 3600.0, "pairwise": 1600.0} and choose(q, rels, 0, "cost") == "pairwise" and choose(q, rels) == "core_interval"
+
+
+def test_shared_folder_must_be_named_on_a_cluster(spark, monkeypatch):
+    from tjoin import storage
+
+    class Session:
+        class conf:  # noqa: N801
+            get = staticmethod(lambda *a: None)
+
+        class sparkContext:  # noqa: N801
+            master = "spark://host:7077"
+
+            class _jsc:  # noqa: N801
+                sc = staticmethod(lambda: type("C", (), {"getCheckpointDir": staticmethod(lambda: type("O", (), {"isDefined": staticmethod(lambda: False)}))}))
+
+    with pytest.raises(RuntimeError, match="checkpoint.dir"):
+        storage.shared_dir(Session)

@@ -24,7 +24,7 @@ def test_semijoin_line4_all(spark, sf_dir):
 def test_whole_graph_patterns(spark, sf_dir):
     """The sweep equals the star join of the same graph, and every pattern has a query on all hand-offs."""
     key = lambda n: sorted(map(tuple, workloads.QUERIES[n](spark, sf_dir).collect()))
-    assert key("handoff_star3_all__tree_sweep__2880") == key("handoff_star3__star__2880")
+    assert key("handoff_star3__tree_sweep__2880") == key("handoff_star3__star__2880")
     for name in ("handoff_line4__acyclic__1440", "handoff_star4__star__1440", "handoff_cycle4__bag_join__1440", "interval_join_all"):
         assert "handoff_purchase_v" not in workloads.ORACLE[name]
     many, few = (sum(r.n_results for r in workloads.QUERIES[n](spark, sf_dir).collect()) for n in ("interval_join_all", "interval_join"))

@@ -34,6 +34,8 @@ def from_ticks(x, unit: str = "days") -> Column:
         return F.date_from_unix_date(_c(x).cast("int"))
     if unit == "quarters":
         return F.make_date(F.floor(_c(x) / 4).cast("int"), (F.pmod(_c(x), F.lit(4)) * 3 + 1).cast("int"), F.lit(1))
+    if unit == "years":
+        return F.make_date(_c(x).cast("int"), F.lit(1), F.lit(1))
     return F.timestamp_micros(_c(x).cast("long") * UNITS[unit])
 
 

@@ -45,11 +45,12 @@ SQL_FUNCTIONS = {
 
 
 def register_sql(spark: SparkSession) -> list[str]:
-    """SQL functions that the optimiser inlines, and the table function ``t_slabs``."""
+    """SQL functions that the optimiser inlines, and the table functions ``t_slabs`` and ``t_segments``."""
     for name, (args, kind, body) in SQL_FUNCTIONS.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}({args}) RETURNS {kind} RETURN {body}")
     spark.udtf.register("t_slabs", slabs_udtf())
-    return [*SQL_FUNCTIONS, "t_slabs"]
+    spark.udtf.register("t_segments", segments_udtf())
+    return [*SQL_FUNCTIONS, "t_slabs", "t_segments"]
 
 
 def slabs_udtf():
@@ -62,3 +63,22 @@ def slabs_udtf():
                 yield (s,)
 
     return F.udtf(Slabs, returnType="slab: bigint")
+
+
+def segments_udtf():
+    """Table function: the disjoint intervals, in order, that an array of intervals covers; for SQL LATERAL
+    joins.  The native twin is ``explode(intervals.set_normal(...))``."""
+
+    class Segments:
+        def eval(self, spans: list):
+            end = None
+            for lo, hi in sorted((s["lo"], s["hi"]) for s in spans or [] if s is not None and s["lo"] <= s["hi"]):
+                if end is None or lo > end:
+                    if end is not None:
+                        yield start, end
+                    start, end = lo, hi
+                end = max(end, hi)
+            if end is not None:
+                yield start, end
+
+    return F.udtf(Segments, returnType="lo: bigint, hi: bigint")

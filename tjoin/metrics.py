@@ -75,20 +75,30 @@ def slab_histogram(df: DataFrame, width: int) -> DataFrame:
     return df.select(F.explode(slabs("t_lo", "t_hi", width)).alias("slab")).groupBy("slab").count()
 
 
-def stage_totals(spark: SparkSession, since: int = 0) -> dict[str, float]:
-    """Shuffle, spill and peak memory over the stages that this session has run from stage ``since`` on."""
+def _stages(spark: SparkSession) -> list:
     store = spark.sparkContext._jsc.sc().statusStore()
-    stages = store.stageList(None, False, False, spark.sparkContext._gateway.new_array(spark.sparkContext._jvm.double, 0), None)
+    gateway, jvm = spark.sparkContext._gateway, spark.sparkContext._jvm
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    found = store.stageList(None, False, False, gateway.new_array(jvm.double, 0), None)
+    return [found.apply(i) for i in range(found.size())]
+
+
+def next_stage(spark: SparkSession) -> int:
+    """The number that the next stage of the session gets at least."""
+    return max((s.stageId() for s in _stages(spark)), default=-1) + 1
+
+
+def stage_totals(spark: SparkSession, since: int = 0) -> dict[str, float]:
+    """Shuffle, spill and the largest peak execution memory of a stage's tasks, over the stages run from ``since`` on."""
     out = {"shuffle_write": 0.0, "shuffle_read": 0.0, "spill": 0.0, "peak_memory": 0.0, "stages": 0.0}
-    for i in range(stages.size()):
-        s = stages.apply(i)
+    for s in _stages(spark):
         if s.stageId() < since:
             continue
         out["stages"] += 1
         out["shuffle_write"] += s.shuffleWriteBytes()
         out["shuffle_read"] += s.shuffleReadBytes()
         out["spill"] += s.diskBytesSpilled()
-        out["peak_memory"] = max(out["peak_memory"], s.peakExecutionMemory() if hasattr(s, "peakExecutionMemory") else 0)
+        out["peak_memory"] = max(out["peak_memory"], s.peakExecutionMemory())
     return out
 
 

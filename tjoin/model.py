@@ -24,12 +24,14 @@ class TemporalRelation:
     """``df`` with the columns ``attrs``, t_lo and t_hi; rows are (tuple, interval) pairs.
 
     ``timeless`` marks a relation whose rows are always valid: it is joined without
-    any time condition.
+    any time condition.  ``unique`` declares sets of attributes of which a value is in one
+    row at most, whatever its interval; a join on such a key multiplies nothing.
     """
 
     df: DataFrame
     attrs: tuple[str, ...]
     timeless: bool = False
+    unique: tuple[frozenset[str], ...] = ()
 
     def with_df(self, df: DataFrame) -> TemporalRelation:
         return replace(self, df=df.select(*self.attrs, LO, HI))
@@ -39,7 +41,19 @@ class TemporalRelation:
         if len(attrs) != len(self.attrs):
             raise RelationError(f"{len(attrs)} names for {len(self.attrs)} attributes")
         df = self.df.select(*[F.col(a).alias(b) for a, b in zip(self.attrs, attrs, strict=True)], LO, HI)
-        return TemporalRelation(df, tuple(attrs), self.timeless)
+        new = dict(zip(self.attrs, attrs, strict=True))
+        return TemporalRelation(df, tuple(attrs), self.timeless, tuple(frozenset(new[a] for a in u) for u in self.unique))
+
+    def keyed(self, *keys) -> TemporalRelation:
+        """Declare keys, each a sequence of attributes."""
+        found = tuple(frozenset(k) for k in keys)
+        if any(not k <= set(self.attrs) for k in found):
+            raise RelationError(f"keys {keys} are not of {self.attrs}")
+        return replace(self, unique=(*self.unique, *found))
+
+    def one_row_for(self, attrs) -> bool:
+        """Whether a declared key lies within ``attrs``."""
+        return any(u <= set(attrs) for u in self.unique)
 
 
 def relation(df: DataFrame, attrs, lo: str | Column = LO, hi: str | Column = HI, null_as: str | None = None) -> TemporalRelation:

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from tjoin.functions.intervals import all_of
 from tjoin.model import TemporalRelation, timeless
 from tjoin.operators.hierarchical import NotApplicable, Rels, finish
-from tjoin.operators.live import meet
+from tjoin.operators.live import meet, product
 from tjoin.operators.transforms import project_timeless, shrink_all
 from tjoin.plans.hypergraph import JoinQuery, join_tree
 from tjoin.storage import cut
@@ -117,6 +117,6 @@ def semijoin_program(q: JoinQuery, frames: dict[str, DataFrame], root: str | Non
     out, have = rows[tree.order[0]], set(q.attrs_of(tree.order[0]))
     for n in tree.order[1:]:
         on = [a for a in q.attrs_of(n) if a in have]
-        out = out.join(rows[n], on) if on else out.crossJoin(rows[n])
+        out = out.join(rows[n], on) if on else product(out, rows[n])
         have |= q.set_of(n)
     return out.select(*q.attributes)

@@ -11,6 +11,7 @@ from tjoin.functions.intervals import durability
 from tjoin.model import HI, LO, TemporalRelation
 from tjoin.operators.attrwise import attrwise_join, semijoin_program
 from tjoin.operators.hierarchical import NotApplicable, Rels, finish
+from tjoin.operators.live import product
 from tjoin.operators.overlap import overlap_join
 from tjoin.operators.transforms import shrink_all
 from tjoin.plans.hypergraph import JoinQuery
@@ -30,11 +31,11 @@ def connected_orders(q: JoinQuery) -> list[list[str]]:
     return out or [q.names]
 
 
-def pairwise(q: JoinQuery, rels: Rels, tau: int = 0, order: list[str] | str = "best", kernel: str = "plain", sizes: dict[str, int] | None = None, fraction: float = 1.0) -> DataFrame:
+def pairwise(q: JoinQuery, rels: Rels, tau: int = 0, order: list[str] | str = "best", kernel: str = "plain", sizes: dict[str, int] | None = None, fraction: float = 0.05) -> DataFrame:
     """A chain of binary temporal joins, each step materialised.
 
-    order="best" tries the connected orders on (a hash fraction of) the data, step by step,
-    and takes the one with the least rows in between.  ``sizes`` gets the rows of each step.
+    order="best" searches the connected orders first (see ``best_order``); give the order found before to
+    leave the search out.  ``sizes`` gets the rows of each step.
     """
     short = shrink_all(rels, tau)
     if order == "best":
@@ -52,26 +53,32 @@ def pairwise(q: JoinQuery, rels: Rels, tau: int = 0, order: list[str] | str = "b
 def best_order(q: JoinQuery, rels: Rels, fraction: float = 1.0) -> list[str]:
     """The connected order with the smallest sum of intermediate sizes.
 
-    Sizes of the sets of relations on the way are counted once each; a set's join is counted by
-    joining, without keeping it.
+    A set's join is counted once, without keeping it.  Below a fraction of 1 the inputs are cut
+    beforehand to a hash fraction of the values of the attribute that most relations share, so whole
+    keys are kept; relations without it stay whole.
     """
-    known: dict[frozenset[str], int] = {}
-
-    def size(names: list[str]) -> int:
+    shared = max(q.attributes, key=lambda a: (len(q.incident(a)), a))
+    scale = {n: 1.0 for n in q.names}
+    if fraction < 1 and len(q.incident(shared)) > 1:
+        keep = F.pmod(F.xxhash64(F.col(shared)), F.lit(1 << 20)) < int(fraction * (1 << 20))
+        rels = {n: r.with_df(r.df.filter(keep)) if shared in r.attrs else r for n, r in rels.items()}
+        scale = {n: fraction if shared in rels[n].attrs else 1.0 for n in q.names}
+    known: dict[frozenset[str], float] = {}
+
+    def size(names: list[str]) -> float:
         key = frozenset(names)
         if key not in known:
             have = rels[names[0]]
             for n in names[1:]:
                 have = overlap_join(have, rels[n])
-            df = have.df if fraction >= 1 else have.df.sample(fraction, 7)
-            known[key] = df.count()
+            known[key] = have.df.count() / min(scale[n] for n in names)
         return known[key]
 
     best, least = None, None
     for order in connected_orders(q):
         if order[0] > order[1] and len(order) > 1:  # the first two may be swapped
             continue
-        total = 0
+        total = 0.0
         for k in range(2, len(order)):
             total += size(order[:k])
             if least is not None and total >= least:
@@ -94,7 +101,7 @@ def match_then_check(q: JoinQuery, rels: Rels, tau: int = 0, matcher: str = "sql
         while todo:
             n = next((m for m in todo if q.set_of(m) & have), todo[0])
             on = [a for a in q.attrs_of(n) if a in have]
-            out = out.join(frames[n], on) if on else out.crossJoin(frames[n])
+            out = out.join(frames[n], on) if on else product(out, frames[n])
             have |= q.set_of(n)
             todo.remove(n)
     elif matcher in ("attrwise", "semijoin"):

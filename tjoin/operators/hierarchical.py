@@ -48,20 +48,20 @@ def star_root(q: JoinQuery) -> tuple[str, ...]:
 
 
 def star_events(q: JoinQuery, rels: Rels, root: tuple[str, ...]) -> DataFrame:
-    """(root, t, a_k active at t, c_k closing at t) for every instant at which an interval opens or closes.
+    """(root, _t, _a{k} active then, _c{k} closing then) for every instant at which an interval opens or closes.
 
     Openings and closings are counted per root and instant first, so the sorted pass is over
     distinct instants and a root with many rows stays small.
     """
     parts = []
     for k, n in enumerate(q.names):
-        e = rels[n].df.select(*root, F.explode(F.array(F.struct(F.col(LO).alias("t"), F.lit(1).alias("o"), F.lit(0).alias("c")), F.struct(F.col(HI).alias("t"), F.lit(0).alias("o"), F.lit(1).alias("c")))).alias("e"))
-        parts.append(e.select(*root, "e.t", *[F.col("e.o").alias(f"o{k}") if i == k else F.lit(0).alias(f"o{i}") for i in range(len(q.names))], *[F.col("e.c").alias(f"c{k}") if i == k else F.lit(0).alias(f"c{i}") for i in range(len(q.names))]))
+        e = rels[n].df.select(*root, F.explode(F.array(F.struct(F.col(LO).alias("_t"), F.lit(1).alias("_o"), F.lit(0).alias("_c")), F.struct(F.col(HI).alias("_t"), F.lit(0).alias("_o"), F.lit(1).alias("_c")))).alias("_e"))
+        parts.append(e.select(*root, "_e._t", *[F.col("_e._o").alias(f"_o{k}") if i == k else F.lit(0).alias(f"_o{i}") for i in range(len(q.names))], *[F.col("_e._c").alias(f"_c{k}") if i == k else F.lit(0).alias(f"_c{i}") for i in range(len(q.names))]))
     legs = range(len(q.names))
-    sums = reduce(DataFrame.unionByName, parts).groupBy(*root, "t").agg(*[F.sum(f"o{k}").alias(f"o{k}") for k in legs], *[F.sum(f"c{k}").alias(f"c{k}") for k in legs])
-    w = Window.partitionBy(*root).orderBy("t").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    active = [(F.sum(F.col(f"o{k}") - F.col(f"c{k}")).over(w) + F.col(f"c{k}")).alias(f"a{k}") for k in legs]
-    return sums.select(*root, "t", *active, *[f"c{k}" for k in legs])
+    sums = reduce(DataFrame.unionByName, parts).groupBy(*root, "_t").agg(*[F.sum(f"_o{k}").alias(f"_o{k}") for k in legs], *[F.sum(f"_c{k}").alias(f"_c{k}") for k in legs])
+    w = Window.partitionBy(*root).orderBy("_t").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    active = [(F.sum(F.col(f"_o{k}") - F.col(f"_c{k}")).over(w) + F.col(f"_c{k}")).alias(f"_a{k}") for k in legs]
+    return sums.select(*root, "_t", *active, *[f"_c{k}" for k in legs])
 
 
 def star_join(q: JoinQuery, rels: Rels, tau: int = 0, ascending: bool = False) -> DataFrame:
@@ -78,13 +78,21 @@ def star_join(q: JoinQuery, rels: Rels, tau: int = 0, ascending: bool = False) -
             raise NotApplicable("ascending legs need intervals")
         return tree_join(q, rels, tau)
     short = shrink_all(rels, tau)
-    # the legs are read by the sorted pass and by the joins
-    legs = {n: cut(r.df, "leg") for n, r in short.items()}
+    # the legs are read by the sorted pass and by the joins; copies of one relation are written once
+    legs: dict[str, DataFrame] = {}
+    written: list[tuple[DataFrame, DataFrame]] = []
+    for n, r in short.items():
+        plain = r.df.toDF(*(f"_{i}" for i in range(len(r.df.columns))))
+        same = next((w for p, w in written if p.dtypes == plain.dtypes and p.sameSemantics(plain)), None)
+        if same is None:
+            same = cut(plain, "leg")
+            written.append((plain, same))
+        legs[n] = same.toDF(*r.df.columns)
     events = star_events(q, {n: TemporalRelation(d, short[n].attrs) for n, d in legs.items()}, root)
-    full = all_of([F.col(f"a{k}") > 0 for k in range(len(q.names))])
-    w = Window.partitionBy(*root).orderBy("t").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    closing = reduce(lambda a, b: a + b, [F.col(f"c{k}") for k in range(len(q.names))]) > 0
-    last = cut(events.withColumn("_last", F.max(F.when(full & closing, F.col("t"))).over(w)).filter(closing & F.col("_last").isNotNull()).select(*root, F.col("t").alias("_t"), "_last"), "full")
+    full = all_of([F.col(f"_a{k}") > 0 for k in range(len(q.names))])
+    w = Window.partitionBy(*root).orderBy("_t").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    closing = reduce(lambda a, b: a + b, [F.col(f"_c{k}") for k in range(len(q.names))]) > 0
+    last = cut(events.withColumn("_last", F.max(F.when(full & closing, F.col("_t"))).over(w)).filter(closing & F.col("_last").isNotNull()).select(*root, "_t", "_last"), "full")
     rows, have = None, []
     for n in q.names:
         own = [a for a in q.attrs_of(n) if a not in root]
@@ -105,22 +113,45 @@ def star_join(q: JoinQuery, rels: Rels, tau: int = 0, ascending: bool = False) -
 
 
 def tree_count(q: JoinQuery, rels: Rels, tau: int = 0) -> DataFrame:
-    """One row, the number of results.
+    """One row, the number of results, of a query that is hierarchical once contained relations are absorbed.
 
-    For stars nothing is listed: the results that end at an instant are the products of active
-    counts with and without the rows that close there.
+    Nothing is listed.  Every combination of rows below a node of the attribute tree opens and closes
+    once.  At an instant, those that open at a value are the product of its children's active numbers
+    less the product of those that were there before and stay; a node's changes are grouped and go up
+    a level, with one sorted pass over distinct instants each.  Other queries are listed and counted.
     """
-    try:
-        root = star_root(q)
-    except NotApplicable:
-        return tree_join(q, rels, tau).agg(F.count("*").alias("n_results"))
-    if any(r.timeless for r in rels.values()):
+    small, kept = absorb_all(q, shrink_all(rels, tau))
+    if not is_hierarchical(small):
+        raise NotApplicable("the query is not hierarchical, even after absorbing contained relations")
+    if len(small.names) == 1:
+        return kept[small.names[0]].df.agg(F.count("*").alias("n_results"))
+    if any(r.timeless for r in kept.values()):
         return tree_join(q, rels, tau).agg(F.count("*").alias("n_results"))
-    events = star_events(q, shrink_all(rels, tau), root)
     product = lambda cs: reduce(lambda a, b: a * b, cs)
-    k = range(len(q.names))
-    ended = product([F.col(f"a{i}") for i in k]) - product([F.col(f"a{i}") - F.col(f"c{i}") for i in k])
-    return events.agg(F.coalesce(F.sum(ended), F.lit(0)).cast("long").alias("n_results"))
+
+    def changes(node: TreeNode) -> DataFrame:
+        """(attrs, _t, _opens, _closes): combinations below each value that are there from then on, or no longer."""
+        if node.relation is not None:
+            one = lambda t, o, c: F.struct(t.alias("_t"), F.lit(o).cast("long").alias("_opens"), F.lit(c).cast("long").alias("_closes"))
+            rel = kept[node.relation]
+            ends = rel.df.select(*rel.attrs, F.explode(F.array(one(F.col(LO), 1, 0), one(F.col(HI) + 1, 0, 1))).alias("_e"))
+            return ends.select(*rel.attrs, "_e.*")
+        kids = range(len(node.children))
+        parts = []
+        for k, child in enumerate(node.children):
+            mine = [F.col(c) if i == k else F.lit(0).cast("long") for i in kids for c in ("_opens", "_closes")]
+            names = [f"{c}{i}" for i in kids for c in ("_opens", "_closes")]
+            parts.append(changes(child).select(*node.attrs, "_t", *[m.alias(n) for m, n in zip(mine, names, strict=True)]))
+        sums = reduce(DataFrame.unionByName, parts).groupBy(*node.attrs, "_t").agg(*[F.sum(n).alias(n) for n in names])
+        w = (Window.partitionBy(*node.attrs) if node.attrs else Window.partitionBy(F.lit(0))).orderBy("_t").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+        run = sums.select(*node.attrs, "_t", *names, *[F.sum(F.col(f"_opens{i}") - F.col(f"_closes{i}")).over(w).alias(f"_now{i}") for i in kids])
+        now = product([F.col(f"_now{i}") for i in kids])
+        stay = product([F.col(f"_now{i}") - F.col(f"_opens{i}") for i in kids])
+        before = product([F.col(f"_now{i}") - F.col(f"_opens{i}") + F.col(f"_closes{i}") for i in kids])
+        out = run.select(*node.attrs, "_t", (now - stay).alias("_opens"), (before - stay).alias("_closes"))
+        return out.filter((F.col("_opens") > 0) | (F.col("_closes") > 0))
+
+    return changes(attribute_tree(small)).agg(F.coalesce(F.sum("_opens"), F.lit(0)).cast("long").alias("n_results"))
 
 
 # -- hierarchical queries ----------------------------------------------------------------------
@@ -164,18 +195,21 @@ def participating(q: JoinQuery, rels: Rels, name: str, tau: int = 0) -> DataFram
 # -- acyclic queries ---------------------------------------------------------------------------
 
 
-def acyclic_nodes(q: JoinQuery, rels: Rels, root: str | None = None) -> Node:
-    """Live segments of every relation over a join tree, bottom-up from the leaves."""
+def acyclic_nodes(q: JoinQuery, rels: Rels, root: str | None = None, joined: bool = False) -> Node:
+    """Live segments of every relation over a join tree, bottom-up from the leaves.
+
+    ``joined``: the root's rows are only joined onwards, so its first child need not be tested beforehand.
+    """
     tree = join_tree(q)
     if tree is None:
         raise NotApplicable("the query is cyclic")
     tree = tree.rerooted(root or tree.order[0])
 
-    def build(name: str) -> Node:
+    def build(name: str, top: bool = False) -> Node:
         below = [(build(c), tuple(a for a in q.attrs_of(c) if a in q.set_of(name))) for c in tree.children(name)]
-        return relation_node(rels[name], below)
+        return relation_node(rels[name], below, top=top)
 
-    return build(tree.order[0])
+    return build(tree.order[0], joined)
 
 
 def central(q: JoinQuery) -> str:
@@ -193,7 +227,7 @@ def acyclic_join(q: JoinQuery, rels: Rels, tau: int = 0, root: str | None = None
     if join_tree(q) is None:
         raise NotApplicable("the query is cyclic")
     root = root or central(q)
-    return finish(q, enumerate_results(acyclic_nodes(q, shrink_all(rels, tau), root)), rels, tau)
+    return finish(q, enumerate_results(acyclic_nodes(q, shrink_all(rels, tau), root, True)), rels, tau)
 
 
 def connected(q: JoinQuery) -> bool:

@@ -122,9 +122,45 @@ def core_interval(q: JoinQuery, rels: Rels, tau: int = 0, outer=None, core=None)
             if q.set_of(a) & q.set_of(b) & outer:
                 raise NotApplicable(f"{b} and {a} share an attribute outside the core")
     short = shrink_all(rels, tau)
-    base = core_rows(q, short, outer, core)
+    whole = [n for n in q.names if q.set_of(n) <= core]
+    if len(whole) == 1 and q.set_of(whole[0]) == core:
+        base = short[whole[0]]  # the projections of other relations would only test what their legs test again
+    else:
+        base = core_rows(q, short, outer, core)
     legs = []
     for n in touching:
         on = tuple(a for a in q.attrs_of(n) if a in core)
-        legs.append((Node(short[n].attrs, short[n].df, [], short[n].timeless), on))
-    return finish(q, enumerate_results(relation_node(base, legs)), rels, tau)
+        legs.append((Node(short[n].attrs, short[n].df, [], short[n].timeless, short[n].unique), on))
+    return finish(q, enumerate_results(relation_node(base, legs, top=True)), rels, tau)
+
+
+#: The published plans of the graph patterns: bags and links of the sweep and of the bag join, core
+#: of the core with interval legs (fixed values).  Attributes are numbers; a star's tree has its hub as the root.
+PUBLISHED = {
+    "line3": {"sweep": ("12", "23", "34"), "bags": ("123", "34"), "core": "23"},
+    "line4": {"sweep": ("12", "23", "34", "45"), "bags": ("123", "345"), "core": "234"},
+    "line5": {"sweep": ("12", "23", "34", "45", "56"), "bags": ("1234", "456"), "core": "2345"},
+    "cycle3": {"bags": ("123",)},
+    "cycle4": {"bags": ("123", "143")},
+    "cycle5": {"bags": ("1234", "145")},
+    "bowtie": {"bags": ("123", "145")},
+}
+
+
+def published_plan(q: JoinQuery, pattern: str, method: str) -> dict:
+    """Options that make a strategy follow the published plan of a pattern.
+
+    method: decomp_sweep, bag_join, core_interval or core_residual; for stars (star3 to star5)
+    tree and tree_sweep need none, as the attribute tree with the hub as its root is theirs.
+    """
+    if pattern.startswith("star") and method in ("star", "tree", "tree_sweep"):
+        return {}
+    plan = PUBLISHED.get(pattern, {})
+    name = lambda digits: frozenset(f"x{d}" for d in digits)
+    if method in ("core_interval", "core_residual") and "core" in plan:
+        core = name(plan["core"])
+        return {"core": core, "outer": frozenset(q.attributes) - core}
+    bags = plan.get({"decomp_sweep": "sweep", "bag_join": "bags"}.get(method, ""))
+    if not bags:
+        raise NotApplicable(f"no published plan of {pattern} for {method}")
+    return {"decomposition": Decomposition(tuple(map(name, bags)), tuple((i, i + 1) for i in range(len(bags) - 1)))}

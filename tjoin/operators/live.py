@@ -9,6 +9,7 @@ of its tuples, so none appears twice.
 
 from __future__ import annotations
 
+import warnings
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, Window
@@ -23,12 +24,19 @@ from tjoin.storage import cut
 
 @dataclass
 class Node:
-    """attrs: columns; rows: attrs, t_lo, t_hi, alive below this node; children in join order."""
+    """attrs: columns; rows: attrs, t_lo, t_hi, alive below this node; children in join order; declared keys."""
 
     attrs: tuple[str, ...]
     rows: DataFrame
     children: list[Node]
     timeless: bool = False
+    unique: tuple[frozenset[str], ...] = ()
+
+
+def product(left: DataFrame, right: DataFrame) -> DataFrame:
+    """Every pair of rows; what a query without shared attributes asks for, and seldom what is meant."""
+    warnings.warn("relations without a shared attribute or time: the result is their product", stacklevel=3)
+    return left.crossJoin(right)
 
 
 def meet(left: DataFrame, right: DataFrame, on, own, timeless: bool = False) -> DataFrame:
@@ -38,7 +46,7 @@ def meet(left: DataFrame, right: DataFrame, on, own, timeless: bool = False) ->
     same = [F.col(a) == F.col(f"_r_{a}") for a in on]
     kept = [c for c in left.columns if c not in (LO, HI)]
     if timeless:
-        out = left.join(r, all_of(same)) if same else left.crossJoin(r)
+        out = left.join(r, all_of(same)) if same else product(left, r)
         return out.select(*kept, *own, LO, HI)
     if not same:  # no key: the slabs of time stand in for one
         a, b = TemporalRelation(left, tuple(kept)), TemporalRelation(right.select(*own, LO, HI), tuple(own))
@@ -53,17 +61,31 @@ def timeline(rows: DataFrame, on) -> DataFrame:
     return merge_intervals(rows, on).select(*on, LO, HI)
 
 
-def relation_node(rel: TemporalRelation, children: list[tuple[Node, tuple[str, ...]]], store: bool = True) -> Node:
-    """A node with rows of its own, cut to the times at which each child has a live partner."""
-    rows = rel.df.select(*rel.attrs, LO, HI)
+def relation_node(rel: TemporalRelation, children: list[tuple[Node, tuple[str, ...]]], store: bool = True, top: bool = False) -> Node:
+    """A node with rows of its own, cut to the times at which each child has a live partner.
+
+    A leaf with a declared key within ``on`` is joined at once: that multiplies nothing, and needs no
+    timeline.  At the top, the first child left is joined next, which drops what has no
+    partner there, so its timeline is not made either.
+    """
+    rows, attrs, rest = rel.df.select(*rel.attrs, LO, HI), list(rel.attrs), []
+    still = rel.timeless
     for child, on in children:
+        if not child.children and any(u <= set(on) for u in child.unique) and (child.timeless or not still):
+            own = [a for a in child.attrs if a not in attrs]
+            rows = meet(rows, child.rows, on, own, child.timeless)
+            attrs += own
+        else:
+            rest.append((child, on))
+    live = rest[1:] if top else rest
+    for child, on in live:
         if child.timeless and not rel.timeless:
             keys = child.rows.select(*[F.col(a).alias(f"_r_{a}") for a in on]).distinct()
             rows = rows.join(keys, all_of([F.col(a) == F.col(f"_r_{a}") for a in on]), "left_semi") if on else rows
         else:
             rows = meet(rows, timeline(child.rows, on), on, [])
-    still = rel.timeless and all(c.timeless for c, _ in children)
-    return Node(rel.attrs, cut(rows, "live") if store and children else rows, [c for c, _ in children], still)
+    still = still and all(c.timeless for c, _ in rest)
+    return Node(tuple(attrs), cut(rows, "live") if store and live and not top else rows, [c for c, _ in rest], still, rel.unique)
 
 
 def meeting_node(attrs: tuple[str, ...], children: list[Node], store: bool = True) -> Node:
@@ -75,14 +97,14 @@ def meeting_node(attrs: tuple[str, ...], children: list[Node], store: bool = Tru
     events = None
     for child in children:
         line = timeline(child.rows, attrs)
-        e = line.select(*attrs, F.explode(F.array(F.struct(F.col(LO).alias("t"), F.lit(1).alias("d")), F.struct((F.col(HI) + 1).alias("t"), F.lit(-1).alias("d")))).alias("e"))
-        e = e.select(*attrs, "e.t", "e.d")
+        e = line.select(*attrs, F.explode(F.array(F.struct(F.col(LO).alias("_t"), F.lit(1).alias("_d")), F.struct((F.col(HI) + 1).alias("_t"), F.lit(-1).alias("_d")))).alias("_e"))
+        e = e.select(*attrs, "_e._t", "_e._d")
         events = e if events is None else events.unionByName(e)
-    sums = events.groupBy(*attrs, "t").agg(F.sum("d").alias("d"))
-    order = (Window.partitionBy(*attrs) if attrs else Window.partitionBy(F.lit(0))).orderBy("t")
-    depth = F.sum("d").over(order.rowsBetween(Window.unboundedPreceding, Window.currentRow))
-    sums = sums.withColumn("_depth", depth).withColumn("_next", F.lead("t").over(order))
-    rows = sums.filter(F.col("_depth") == len(children)).select(*attrs, F.col("t").alias(LO), (F.col("_next") - 1).alias(HI))
+    sums = events.groupBy(*attrs, "_t").agg(F.sum("_d").alias("_d"))
+    order = (Window.partitionBy(*attrs) if attrs else Window.partitionBy(F.lit(0))).orderBy("_t")
+    depth = F.sum("_d").over(order.rowsBetween(Window.unboundedPreceding, Window.currentRow))
+    sums = sums.withColumn("_depth", depth).withColumn("_next", F.lead("_t").over(order))
+    rows = sums.filter(F.col("_depth") == len(children)).select(*attrs, F.col("_t").alias(LO), (F.col("_next") - 1).alias(HI))
     # stretches that touch at a tick belong together only if a child spans both
     rows = timeline_adjacent(rows, attrs)
     return Node(attrs, cut(rows, "live") if store else rows, children)

@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
@@ -12,8 +15,16 @@ from tjoin.functions.intervals import all_of, dyadic_cells, shift_left, shift_ri
 from tjoin.model import HI, LO, TemporalRelation
 from tjoin.operators.transforms import merge_intervals, shrink, unshrink
 
-#: Rows of a broadcast side; its size is counted before the hint is given.
-BROADCAST_ROWS = 200_000
+#: Rows and bytes of a broadcast side; its size is measured before the hint is given.
+BROADCAST_ROWS, BROADCAST_BYTES = 200_000, 64 << 20
+
+
+def _small(df: DataFrame) -> bool:
+    """Whether a table is within both bounds; no more than the bound's rows are read."""
+    some = df.limit(BROADCAST_ROWS + 1)
+    width = sum((F.coalesce(F.octet_length(F.col(f.name)), F.lit(0)) if f.dataType.typeName() in ("string", "binary") else F.lit(16)) for f in df.schema.fields)
+    got = some.agg(F.count("*").alias("n"), F.sum(width.cast("long")).alias("b")).first()
+    return got["n"] <= BROADCAST_ROWS and (got["b"] or 0) <= BROADCAST_BYTES
 
 
 def _prepared(left: TemporalRelation, right: TemporalRelation, on):
@@ -49,7 +60,7 @@ def overlap_join(left: TemporalRelation, right: TemporalRelation, on=None, tau:
     elif method == "scan" and meet:
         return unshrunk(scan_pair(a, b, on), tau)
     else:
-        if method == "broadcast" and b.df.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
+        if method == "broadcast" and _small(b.df):
             r = F.broadcast(r)
         elif method not in ("plain", "broadcast", "slab", "dyadic", "scan"):
             raise ValueError(f"method={method!r}")
@@ -77,15 +88,19 @@ def _slab(a: TemporalRelation, r: DataFrame, same, meet, width: int) -> DataFram
     return left.join(right, all_of([*same, F.col("_slab") == F.col("_r_slab"), *meet, first]))
 
 
-def _dyadic(a: TemporalRelation, r: DataFrame, same, levels: int = 40) -> DataFrame:
+def _dyadic(a: TemporalRelation, r: DataFrame, same) -> DataFrame:
     """Two intervals meet iff a cell of one is equal to, within, or around a cell of the other.
 
     One side carries its cover, the other the cells around the first instant of its own cover's
     cells; to keep it simple both ways are taken and each pair is kept at its first instant.
+    Levels reach no further than the time that the data spans.
     """
-    left = a.df.withColumn("_c", F.explode(dyadic_cells(LO, HI, levels)))
-    right = r.withColumn("_rc", F.explode(dyadic_cells("_r_lo", "_r_hi", levels)))
-    start = F.greatest(LO, "_r_lo")
+    both = a.df.select(LO, HI).unionByName(r.select(F.col("_r_lo").alias(LO), F.col("_r_hi").alias(HI)))
+    ends = both.agg(F.min(LO).alias("a"), F.max(HI).alias("b")).first()
+    origin, levels = ends["a"] or 0, max((ends["b"] or 0) - (ends["a"] or 0) + 1, 1).bit_length()
+    left = a.df.withColumn("_c", F.explode(dyadic_cells(LO, HI, levels, origin)))
+    right = r.withColumn("_rc", F.explode(dyadic_cells("_r_lo", "_r_hi", levels, origin)))
+    start = F.greatest(LO, "_r_lo") - F.lit(origin)
     # the cell of each side that holds the pair's first instant; the smaller lies in the larger
     size = lambda c: shift_left(F.lit(1).cast("long"), c["level"])
     up = lambda c: F.transform(F.sequence(c["level"], F.lit(levels)), lambda k: F.struct(k.alias("level"), shift_right(c["cell"], k - c["level"]).alias("cell")))
@@ -99,39 +114,55 @@ def _dyadic(a: TemporalRelation, r: DataFrame, same, levels: int = 40) -> DataFr
     return down.select(*columns).unionByName(upward.select(*columns))
 
 
+#: Pairs that a scan passes on at a time.
+SCAN_PAIRS = 1 << 16
+
+
 def scan_pair(left: TemporalRelation, right: TemporalRelation, on) -> TemporalRelation:
     """Forward scan per key: sort both sides by start; each row meets the rows of the other
-    side that start while it is valid.  Found by binary search on the sorted starts."""
+    side that start while it is valid.  Found by binary search on the sorted starts.
+
+    A task holds the rows of one key; its pairs are passed on as they are found.
+    """
     on = tuple(on)
     own = [a for a in right.attrs if a not in on]
     attrs = (*left.attrs, *own)
     schema = _result(left.df.join(right.df.select(*own, F.col(LO).alias("_r_lo"), F.col(HI).alias("_r_hi")), F.lit(False)), left, own, False).df.schema
     into = to_arrow_schema(schema)
-    mine, theirs, key_names = list(left.attrs), own, [f"_k{i}" for i in range(len(on))]
+    mine, theirs = [a for a in left.attrs if a not in on], list(left.attrs)
+
+    def side(rel: TemporalRelation, number: int) -> DataFrame:
+        other = own if number == 0 else mine
+        types = {a: (right if number == 0 else left).df.schema[a].dataType for a in other}
+        return rel.df.select(F.lit(number).alias("_side"), *on, *[F.lit(None).cast(types[a]).alias(a) if a in types else F.col(a) for a in (*mine, *own)], LO, HI)
 
-    def pairs(a_lo, a_hi, b_lo, strict: bool):
+    def blocks(a_lo, a_hi, b_lo, strict: bool) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         """Indexes (i, j): b starts within a; strict leaves out equal starts."""
         first = np.searchsorted(b_lo, a_lo, "right" if strict else "left")
-        past = np.searchsorted(b_lo, a_hi, "right")
-        n = np.maximum(past - first, 0)
-        i = np.repeat(np.arange(len(a_lo)), n)
-        return i, np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + first[i]
-
-    def scan(key: tuple[pa.Scalar, ...], l: pa.Table, r: pa.Table) -> pa.Table:  # noqa: E741
-        l, r = l.sort_by([(LO, "ascending")]), r.sort_by([(LO, "ascending")])  # noqa: E741
-        a, b, c, d = (t.column(x).to_numpy() for t, x in ((l, LO), (l, HI), (r, LO), (r, HI)))
-        i1, j1 = pairs(a, b, c, False)
-        j2, i2 = pairs(c, d, a, True)
-        i, j = np.concatenate([i1, i2]), np.concatenate([j1, j2])
-        columns = [l.column(x).take(pa.array(i)) for x in mine] + [r.column(x).take(pa.array(j)) for x in theirs]
-        return pa.table([*columns, pa.array(np.maximum(a[i], c[j])), pa.array(np.minimum(b[i], d[j]))], schema=into)
-
-    group = on or None
-    l = left.df if group else left.df.withColumn("_k0", F.lit(0))  # noqa: E741
-    r = right.df if group else right.df.withColumn("_k0", F.lit(0))
-    keys = list(on) or key_names or ["_k0"]
-    out = l.groupBy(*keys).cogroup(r.groupBy(*keys)).applyInArrow(scan, schema)
-    return TemporalRelation(out, attrs)
+        n = np.maximum(np.searchsorted(b_lo, a_hi, "right") - first, 0)
+        upto, at = np.cumsum(n), 0
+        while at < len(n):
+            before = int(upto[at - 1]) if at else 0
+            end = max(at + 1, int(np.searchsorted(upto, before + SCAN_PAIRS, "right")))
+            k = n[at:end]
+            i = np.repeat(np.arange(at, end), k)
+            yield i, np.arange(len(i)) - np.repeat(np.cumsum(k) - k, k) + first[i]
+            at = end
+
+    def scan(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        t = pa.Table.from_batches(list(batches))
+        l, r = (t.filter(pc.equal(t.column("_side"), k)).sort_by([(LO, "ascending")]).combine_chunks() for k in (0, 1))  # noqa: E741
+        a, b, c, d = (x.column(y).to_numpy() for x, y in ((l, LO), (l, HI), (r, LO), (r, HI)))
+        for starts_in, strict in ((0, False), (1, True)):
+            for one, two in blocks(*((a, b, c) if not starts_in else (c, d, a)), strict):
+                if len(one):
+                    i, j = (one, two) if not starts_in else (two, one)
+                    columns = [l.column(x).take(pa.array(i)).combine_chunks() for x in theirs] + [r.column(x).take(pa.array(j)).combine_chunks() for x in own]
+                    yield pa.RecordBatch.from_arrays([*columns, pa.array(np.maximum(a[i], c[j])), pa.array(np.minimum(b[i], d[j]))], schema=into)
+
+    both = side(left, 0).unionByName(side(right, 1))
+    keyed = both.groupBy(*on) if on else both.withColumn("_k0", F.lit(0)).groupBy("_k0")
+    return TemporalRelation(keyed.applyInArrow(scan, schema), attrs)
 
 
 def interval_join(left: TemporalRelation, right: TemporalRelation, tau: int = 0, method: str = "slab", width: int | None = None) -> TemporalRelation:

@@ -8,6 +8,8 @@ from __future__ import annotations
 
 from collections import defaultdict
 from collections.abc import Iterator
+from functools import reduce
+from itertools import islice
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -18,9 +20,10 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from tjoin.functions.intervals import slab_of, slabs
 from tjoin.model import HI, LO, TemporalRelation
 from tjoin.operators.hierarchical import NotApplicable, Rels, absorb_all, finish
-from tjoin.operators.overlap import slab_width
+from tjoin.operators.overlap import interval_join, slab_width
 from tjoin.operators.transforms import shrink_all
 from tjoin.plans.hypergraph import Decomposition, JoinQuery, TreeNode, attribute_tree, decompositions, is_acyclic, is_hierarchical, join_tree, reduce_query
+from tjoin.storage import cut
 
 
 class TreeState:
@@ -266,9 +269,51 @@ def sweep_general(q: JoinQuery, rows: list[tuple[str, tuple, int, int]], d: Deco
         store.delete(name, row, span)
 
 
+def sweep_line(q: JoinQuery, rows: list[tuple[str, tuple, int, int]], within: tuple[int, int] | None = None) -> Iterator[tuple]:
+    """Results of a line: from the row that ends, walks along active edges to both sides.
+
+    Edges are kept by their start and by their end; a walk's running interval is cut as it goes on, and
+    the sides are combined at last, so no decomposition is evaluated.
+    """
+    names, attrs = list(q.names), q.attributes
+    place = {n: i for i, n in enumerate(names)}
+    # line edges in the direction of the line
+    turned = {n: q.attrs_of(n)[0] != attrs[i] for i, n in enumerate(names)}
+    ahead: list[dict] = [defaultdict(dict) for _ in names]
+    behind: list[dict] = [defaultdict(dict) for _ in names]
+
+    def walk(i: int, step: int, at, lo: int, hi: int, seen: tuple) -> Iterator[tuple[tuple, int, int]]:
+        if not 0 <= i < len(names):
+            yield seen, lo, hi
+            return
+        for (far, a, b) in list((ahead if step > 0 else behind)[i].get(at, ())):
+            if max(lo, a) <= min(hi, b):
+                yield from walk(i + step, step, far, max(lo, a), min(hi, b), (*seen, far) if step > 0 else (far, *seen))
+
+    for t, close, name, row, (lo, hi) in _in_order(list(dict.fromkeys(rows))):
+        i = place[name]
+        u, v = reversed(row) if turned[name] else row
+        if not close:
+            ahead[i][u][v, lo, hi] = True
+            behind[i][v][u, lo, hi] = True
+            continue
+        if within is None or within[0] <= t <= within[1]:
+            right = list(walk(i + 1, 1, v, lo, hi, ()))
+            if right:
+                for before, a, b in walk(i - 1, -1, u, lo, hi, ()):
+                    for after, c, d in right:
+                        if max(a, c) <= min(b, d):
+                            yield (*before, u, v, *after, max(a, c), min(b, d))
+        del ahead[i][u][v, lo, hi], behind[i][v][u, lo, hi]
+
+
 # -- in Spark ------------------------------------------------------------------------------------
 
 
+#: Results that a kernel gathers before it passes them on.
+BATCH = 16_384
+
+
 def _tagged(q: JoinQuery, rels: Rels) -> tuple[DataFrame, T.StructType]:
     """All rows with their relation's name and null for the attributes they lack; the result's schema."""
     types = {a: rels[n].df.schema[a].dataType for n in q.names for a in q.attrs_of(n)}
@@ -279,80 +324,144 @@ def _tagged(q: JoinQuery, rels: Rels) -> tuple[DataFrame, T.StructType]:
     return out, T.StructType([T.StructField(a, types[a]) for a in q.attributes] + [T.StructField(LO, T.LongType()), T.StructField(HI, T.LongType())])
 
 
-def _rows(q: JoinQuery, t: pa.Table) -> list[tuple[str, tuple, int, int]]:
-    columns = {c: t.column(c).to_pylist() for c in ("_rel", LO, HI, *q.attributes)}
-    return [(n, tuple(columns[a][i] for a in q.attrs_of(n)), columns[LO][i], columns[HI][i]) for i, n in enumerate(columns["_rel"])]
+def _rows(q: JoinQuery, batches: Iterator[pa.RecordBatch]) -> list[tuple[str, tuple, int, int]]:
+    out = []
+    for t in batches:
+        columns = {c: t.column(c).to_pylist() for c in ("_rel", LO, HI, *q.attributes)}
+        out += [(n, tuple(columns[a][i] for a in q.attrs_of(n)), columns[LO][i], columns[HI][i]) for i, n in enumerate(columns["_rel"])]
+    return out
+
+
+def _in_batches(found, schema: pa.Schema) -> Iterator[pa.RecordBatch]:
+    """Results as they come; a group's output is never held as a whole."""
+    found = iter(found)
+    while some := list(islice(found, BATCH)):
+        yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in some], f.type) for k, f in enumerate(schema)], schema=schema)
 
 
-def _table(found, schema: pa.Schema) -> pa.Table:
-    found = list(found)
-    return pa.table([pa.array([r[k] for r in found], f.type) for k, f in enumerate(schema)], schema=schema)
+def _bounds(rels: list[TemporalRelation]) -> tuple[int, int]:
+    """Between these every result lies: the span of the first relation."""
+    ends = rels[0].df.select(LO, HI).agg(F.min(LO).alias("a"), F.max(HI).alias("b")).first() if rels else None
+    return (ends["a"], ends["b"]) if ends and ends["a"] is not None else (0, 0)
 
 
-def tree_sweep(q: JoinQuery, rels: Rels, tau: int = 0) -> DataFrame:
+def tree_sweep(q: JoinQuery, rels: Rels, tau: int = 0, split_by: str | None = None, width: int | None = None) -> DataFrame:
     """The sweep on the attribute tree, one task per value of the root's attributes.
 
-    A kernel's memory is what one root value holds; for large ones use ``tree_join``.
+    A kernel's memory is what one root value holds.  For values with many rows ``split_by="slab"`` makes a
+    group of each value and slab of time: rows go to every slab that they touch, and a result is
+    reported in the slab where the last of its rows begins.
     """
     short = shrink_all(rels, tau)
     small, kept = absorb_all(q, short)
     if not is_hierarchical(small):
         raise NotApplicable("the query is not hierarchical, even after absorbing contained relations")
+    if split_by not in (None, "slab"):
+        raise ValueError(f"split_by={split_by!r}")
     root = list(attribute_tree(small).attrs)
     tagged, schema = _tagged(small, kept)
     into = to_arrow_schema(schema)
-
-    def run(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
-        return _table(sweep_hierarchical(small, _rows(small, t)), into)
-
-    groups = tagged.groupBy(*root) if root else tagged.withColumn("_all", F.lit(0)).groupBy("_all")
-    return finish(q, groups.applyInArrow(run, schema), rels, tau)
-
-
-def decomp_sweep(q: JoinQuery, rels: Rels, tau: int = 0, decomposition: Decomposition | None = None, width: int | None = None) -> DataFrame:
-    """The sweep for any query, one task per slab of time.
-
-    A row goes to every slab that it touches; a result is reported in the slab where it ends.
+    by = list(root)
+    if split_by:
+        timed = [r for r in kept.values() if not r.timeless]
+        width = width or (4 * slab_width(*timed) if timed else 1 << 61)
+        low, high = _bounds(timed)
+        cells = slabs(F.greatest(F.col(LO), F.lit(low)), F.least(F.col(HI), F.lit(high)), width)
+        tagged = tagged.filter((F.col(LO) <= high) & (F.col(HI) >= low)).withColumn("_slab", F.explode(cells))
+        by.append("_slab")
+    elif not root:
+        tagged, by = tagged.withColumn("_all", F.lit(0)), ["_all"]
+
+    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found = sweep_hierarchical(small, _rows(small, batches))
+        if split_by:
+            s = key[-1].as_py()
+            found = (r for r in found if max(r[-2], low) // width == s)
+        yield from _in_batches(found, into)
+
+    return finish(q, tagged.groupBy(*by).applyInArrow(run, schema), rels, tau)
+
+
+def _by_slab(q: JoinQuery, rels: Rels, tau: int, width: int | None, group_rows: int, kernel) -> DataFrame:
+    """A kernel (q, rows, (first, last right end to report)) for each slab of time and part of an attribute.
+
+    A row goes to every slab that it touches; a result is reported in the slab where it ends.  Where
+    slabs hold more than ``group_rows`` rows, the attribute that most relations have is dealt to
+    parts by a hash; relations without it go to all parts.
     """
-    d = decomposition
-    if d is None:
-        small = reduce_query(q)[0]
-        if is_acyclic(q):  # the relations themselves are the bags
-            tree = join_tree(small)
-            place = {n: i for i, n in enumerate(small.names)}
-            d = Decomposition(tuple(small.set_of(n) for n in small.names), tuple((place[n], place[p]) for n, p in tree.parent.items() if p is not None))
-        else:
-            d = next(decompositions(q))
     short = shrink_all(rels, tau)
     timed = [r for r in short.values() if not r.timeless]
     tagged, schema = _tagged(q, short)
-    if not timed:
-        width = width or 1 << 61
-    width = width or 4 * slab_width(*timed)
-    ends = TemporalRelation(timed[0].df.select(*timed[0].attrs, LO, HI), timed[0].attrs).df.agg(F.min(LO).alias("a"), F.max(HI).alias("b")).first() if timed else None
-    low, high = (ends["a"] or 0, ends["b"] or 0) if ends and ends["a"] is not None else (0, 0)
+    width = width or (4 * slab_width(*timed) if timed else 1 << 61)
+    low, high = _bounds(timed)
     # open ends touch every slab of the first timed relation, beyond which nothing can be valid
     cells = slabs(F.greatest(F.col(LO), F.lit(low)), F.least(F.col(HI), F.lit(high)), width)
     dealt = tagged.filter((F.col(LO) <= high) & (F.col(HI) >= low)).withColumn("_slab", F.explode(cells))
+    largest = dealt.groupBy("_slab").count().agg(F.max("count")).first()[0] or 0
+    parts = max(1, -(-largest // group_rows))
+    shared = max(q.attributes, key=lambda a: (len(q.incident(a)), a))
+    part = F.when(F.col(shared).isNull(), F.sequence(F.lit(0), F.lit(parts - 1))).otherwise(F.array(F.pmod(F.xxhash64(F.col(shared)), F.lit(parts)).cast("int")))
+    dealt = dealt.withColumn("_part", F.explode(part) if parts > 1 else F.lit(0))
     into = to_arrow_schema(schema)
-    first, last = low, high
 
-    def run(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
+    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         s = key[0].as_py()
         # in the last slab, rows may end behind the slab's edge
-        upto = (s + 1) * width - 1
-        return _table(sweep_general(q, _rows(q, t), d, (s * width if s * width > first else -(1 << 62), upto if upto < last else 1 << 62)), into)
+        first, last = s * width, (s + 1) * width - 1
+        within = (first if first > low else -(1 << 62), last if last < high else 1 << 62)
+        yield from _in_batches(kernel(q, _rows(q, batches), within), into)
 
-    return finish(q, dealt.groupBy("_slab").applyInArrow(run, schema), rels, tau)
+    return finish(q, dealt.groupBy("_slab", "_part").applyInArrow(run, schema), rels, tau)
 
 
-def naive_sweep(q: JoinQuery, rels: Rels, tau: int = 0) -> DataFrame:
-    """Recompute the whole join at every right end; small inputs only, as a check."""
-    rows = [(n, tuple(r[a] for a in q.attrs_of(n)), r[LO], r[HI]) for n in q.names for r in shrink_all(rels, tau)[n].df.collect()]
-    d = Decomposition((frozenset(q.attributes),), ())
-    _, schema = _tagged(q, rels)
-    spark = next(iter(rels.values())).df.sparkSession
-    return finish(q, spark.createDataFrame(list(sweep_general(q, rows, d)), schema), rels, tau)
+def sweep_decomposition(q: JoinQuery) -> Decomposition:
+    """The relations themselves as bags where the query is acyclic, else a narrow decomposition."""
+    if not is_acyclic(q):
+        return next(decompositions(q))
+    small = reduce_query(q)[0]
+    tree = join_tree(small)
+    place = {n: i for i, n in enumerate(small.names)}
+    return Decomposition(tuple(small.set_of(n) for n in small.names), tuple((place[n], place[p]) for n, p in tree.parent.items() if p is not None))
+
+
+def decomp_sweep(q: JoinQuery, rels: Rels, tau: int = 0, decomposition: Decomposition | None = None, width: int | None = None, group_rows: int = 50_000) -> DataFrame:
+    """The sweep for any query: at each right end a join over a decomposition, restricted to the row that ends."""
+    d = decomposition or sweep_decomposition(q)
+    return _by_slab(q, rels, tau, width, group_rows, lambda q, rows, within: sweep_general(q, rows, d, within))
 
 
-__all__ = ["ActiveStore", "TreeNode", "TreeState", "decomp_sweep", "naive_sweep", "slab_of", "sweep_general", "sweep_hierarchical", "tree_sweep"]
+def line_sweep(q: JoinQuery, rels: Rels, tau: int = 0, width: int | None = None, group_rows: int = 50_000) -> DataFrame:
+    """The sweep for lines, by walks along active edges from each edge that ends."""
+    n = len(q.names)
+    if len(q.attributes) != n + 1 or any(q.set_of(m) != {q.attributes[i], q.attributes[i + 1]} for i, m in enumerate(q.names)):
+        raise NotApplicable("not a line with its relations in order")
+    return _by_slab(q, rels, tau, width, group_rows, sweep_line)
+
+
+def naive_sweep(q: JoinQuery, rels: Rels, tau: int = 0) -> DataFrame:
+    """Recompute the whole join of what is active at every right end; a check and a baseline.
+
+    A result is taken from the snapshot at its own end.  Snapshots grow with rows times ends.
+    """
+    short = shrink_all(rels, tau)
+    timed = [n for n in q.names if not short[n].timeless]
+    if not timed:
+        raise NotApplicable("no relation has intervals")
+    ends = reduce(DataFrame.unionByName, [short[n].df.select(F.col(HI).alias("_t")) for n in timed]).distinct()
+    at = TemporalRelation(cut(ends, "ends").select("_t", F.col("_t").alias(LO), F.col("_t").alias(HI)), ("_t",))
+    out, have = None, ["_t"]
+    for n in [*timed, *(m for m in q.names if m not in timed)]:
+        df = short[n].df.withColumnsRenamed({LO: f"_lo_{n}", HI: f"_hi_{n}"})
+        if n in timed:
+            both = short[n].df.withColumns({f"_lo_{n}": F.col(LO), f"_hi_{n}": F.col(HI)})
+            wide = TemporalRelation(both, (*q.attrs_of(n), f"_lo_{n}", f"_hi_{n}"))
+            df = interval_join(wide, at).df.drop(LO, HI)
+        on = [c for c in df.columns if c in have]
+        out = df if out is None else out.join(df, on) if on else out.crossJoin(df)
+        have = out.columns
+    lows, highs = [F.col(f"_lo_{n}") for n in timed], [F.col(f"_hi_{n}") for n in timed]
+    lo, hi = (F.greatest(*lows), F.least(*highs)) if len(timed) > 1 else (lows[0], highs[0])
+    return finish(q, out.filter(hi == F.col("_t")).select(*q.attributes, lo.alias(LO), hi.alias(HI)), rels, tau)
+
+
+__all__ = ["ActiveStore", "TreeNode", "TreeState", "decomp_sweep", "line_sweep", "naive_sweep", "slab_of", "sweep_decomposition", "sweep_general", "sweep_hierarchical", "sweep_line", "tree_sweep"]

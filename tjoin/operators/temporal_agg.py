@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 from tjoin.functions.intervals import durability
 from tjoin.model import HI, LO
+from tjoin.operators.transforms import STRETCHES
+from tjoin.storage import cut
 
 
 def active_count(df: DataFrame, keys=()) -> DataFrame:
@@ -14,8 +16,21 @@ def active_count(df: DataFrame, keys=()) -> DataFrame:
     keys = list(keys)
     events = df.select(*keys, F.explode(F.array(F.struct(F.col(LO).alias("t"), F.lit(1).alias("d")), F.struct((F.col(HI) + 1).alias("t"), F.lit(-1).alias("d")))).alias("e"))
     sums = events.groupBy(*keys, "e.t").agg(F.sum("e.d").alias("d")).filter("d <> 0")
-    w = (Window.partitionBy(*keys) if keys else Window.partitionBy(F.lit(0))).orderBy("t")
-    out = sums.withColumn("n_active", F.sum("d").over(w.rowsBetween(Window.unboundedPreceding, Window.currentRow))).withColumn("_next", F.lead("t").over(w))
+    upto = lambda w: w.rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    if keys:
+        w = Window.partitionBy(*keys).orderBy("t")
+        out = sums.withColumn("n_active", F.sum("d").over(upto(w))).withColumn("_next", F.lead("t").over(w))
+    else:  # stretches of time are summed first; each takes up the count and hands on to the next
+        sums = cut(sums, "events")
+        ends = sums.agg(F.min("t").alias("a"), F.max("t").alias("b")).first()
+        width = max(((ends["b"] or 0) - (ends["a"] or 0)) // STRETCHES, 1)
+        sums = sums.withColumn("_part", F.floor((F.col("t") - F.lit(ends["a"] or 0)) / width))
+        parts = Window.orderBy("_part")  # a row a stretch
+        totals = sums.groupBy("_part").agg(F.sum("d").alias("_d"), F.min("t").alias("_first"))
+        totals = totals.select("_part", (F.sum("_d").over(upto(parts)) - F.col("_d")).alias("_before"), F.lead("_first").over(parts).alias("_then"))
+        w = Window.partitionBy("_part").orderBy("t")
+        out = sums.join(totals, "_part").withColumn("n_active", F.sum("d").over(upto(w)) + F.col("_before"))
+        out = out.withColumn("_next", F.coalesce(F.lead("t").over(w), "_then"))
     return out.filter("n_active > 0").select(*keys, F.col("t").alias(LO), (F.col("_next") - 1).alias(HI), F.col("n_active").cast("long").alias("n_active"))
 
 

@@ -81,6 +81,10 @@ def fit_pattern(rel: TemporalRelation, pattern: tuple[int, int], fit: str = "ins
 # -- interval sets -------------------------------------------------------------------------
 
 
+#: Stretches of time into which a merge without a key is split.
+STRETCHES = 1024
+
+
 def merge_intervals(df: DataFrame, keys, mode: str = "overlap") -> DataFrame:
     """Per key, the union of intervals as disjoint rows.
 
@@ -91,6 +95,10 @@ def merge_intervals(df: DataFrame, keys, mode: str = "overlap") -> DataFrame:
     keys = list(keys)
     step = {"overlap": 0, "adjacent": 1}[mode]
     rows = df.select(*keys, LO, HI).distinct()
+    if not keys:  # merge within stretches of time first, so that one task gets what is left of each
+        ends = rows.agg(F.min(LO).alias("a"), F.max(LO).alias("b")).first()
+        width = max(((ends["b"] or 0) - (ends["a"] or 0)) // STRETCHES, 1)
+        rows = merge_intervals(rows.withColumn("_stretch", F.floor((F.col(LO) - F.lit(ends["a"] or 0)) / width)), ["_stretch"], mode).select(LO, HI)
     order = Window.partitionBy(*keys) if keys else Window.partitionBy(F.lit(0))
     order = order.orderBy(LO, HI)
     seen = F.max(HI).over(order.rowsBetween(Window.unboundedPreceding, -1))

@@ -9,13 +9,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tjoin.functions.ticks import threshold
-from tjoin.model import HI, LO, validate
+from tjoin.model import HI, LO, TemporalRelation, validate
 from tjoin.operators.attrwise import attrwise_temporal
 from tjoin.operators.baselines import brute, match_then_check, pairwise
 from tjoin.operators.hierarchical import Rels, acyclic_join, star_join, star_root, tree_join
 from tjoin.operators.hybrid import bag_join, core_interval, core_residual
-from tjoin.operators.sweep import decomp_sweep, tree_sweep
-from tjoin.operators.transforms import absorb, shrink_all
+from tjoin.operators.live import meet
+from tjoin.operators.sweep import decomp_sweep, line_sweep, naive_sweep, tree_sweep
+from tjoin.operators.transforms import absorb, shrink_all, unshrink
 from tjoin.plans.hypergraph import JoinQuery, bag_width, cover_number, find_guarded, hard_path, hier_width, is_acyclic, is_hierarchical, is_r_hierarchical, join_tree, reduce_query
 
 STRATEGIES = {
@@ -24,6 +25,8 @@ STRATEGIES = {
     "tree_sweep": tree_sweep,
     "acyclic": acyclic_join,
     "decomp_sweep": decomp_sweep,
+    "line_sweep": line_sweep,
+    "naive_sweep": naive_sweep,
     "bag_join": bag_join,
     "core_residual": core_residual,
     "core_interval": core_interval,
@@ -155,21 +158,75 @@ def estimate_pairs(rels: Rels, q: JoinQuery, tau: int = 0, fraction: float = 0.0
     return out
 
 
+def fold_keys(q: JoinQuery, rels: Rels) -> tuple[JoinQuery, Rels]:
+    """Join every relation into another whose rows it cannot multiply, until none is left.
+
+    That is so where all that it shares with the rest lies in one other relation and holds a
+    declared key of its own.  Nothing is read to find out.
+    """
+    rels = dict(rels)
+
+    def one(q: JoinQuery) -> tuple[str, str, list[str]] | None:
+        for n in q.names:
+            shared = q.set_of(n) & frozenset().union(*(q.set_of(m) for m in q.names if m != n))
+            if shared and rels[n].one_row_for(shared):
+                for m in q.names:
+                    if m != n and shared <= q.set_of(m) and (rels[n].timeless or not rels[m].timeless):
+                        return n, m, [a for a in q.attrs_of(n) if a in shared]
+        return None
+
+    while len(q.names) > 1 and (found := one(q)):
+        n, host, on = found
+        own = [a for a in q.attrs_of(n) if a not in on]
+        h, r = rels[host], rels.pop(n)
+        rows = meet(h.df, r.df, on, own, r.timeless)
+        attrs = (*h.attrs, *own)
+        rels[host] = TemporalRelation(rows.select(*attrs, LO, HI), attrs, h.timeless, h.unique)
+        q = JoinQuery(tuple((m, attrs if m == host else a) for m, a in q.edges if m != n))
+    return q, rels
+
+
+def strategy_costs(q: JoinQuery, rels: Rels, tau: int = 0, fraction: float = 0.05) -> dict[str, float]:
+    """Rows that each candidate is expected to handle beside the output, from a hash sample of join keys.
+
+    A chain of binary joins reads the input and makes its cheapest first step; the recommended
+    strategies read the input and their timelines, about three times the input in all.
+    """
+    found = estimate_pairs(rels, q, tau, fraction)
+    return {recommend(q)[0]: 3 * found["input"], "pairwise": found["input"] + found["first_step"]}
+
+
 def choose(q: JoinQuery, rels: Rels, tau: int = 0, by: str = "structure") -> str:
-    """structure: the first recommendation.  cost: a plain chain of binary joins where keys have so
-    few rows that its first step is no larger than the input, else the recommendation."""
-    first = recommend(q)[0]
-    if by == "structure" or len(q.names) < 3:
-        return first
-    found = estimate_pairs(rels, q, tau)
-    return "pairwise" if found["first_step"] <= found["input"] else first
+    """structure: the first recommendation, and one binary join for two relations.  cost: of that and a chain
+    of binary joins, the one with the fewer rows by ``strategy_costs``."""
+    if len(q.names) < 3:
+        return "pairwise"
+    if by == "structure":
+        return recommend(q)[0]
+    costs = strategy_costs(q, rels, tau)
+    return min(costs, key=lambda s: (costs[s], s))
+
+
+def automatic(q: JoinQuery, rels: Rels, tau: int, by: str, **options) -> DataFrame:
+    """Fold what declared keys allow, then join what is left by the strategy chosen for it."""
+    short = shrink_all(rels, tau)
+    small, kept = fold_keys(q, short)
+    if len(small.names) == 1:
+        rows = kept[small.names[0]].df
+    else:
+        strategy = choose(small, kept, 0, by)
+        if strategy == "pairwise":
+            options = {"order": list(small.names) if len(small.names) < 3 else "best", **options}
+        rows = STRATEGIES[strategy](small, kept, 0, **options)
+    out = rows.select(*q.attributes, LO, HI)
+    return out if all(r.timeless for r in rels.values()) else unshrink(out, tau)
 
 
 def temporal_join(q: JoinQuery, rels: Rels, tau=0, strategy: str = "auto", unit: str = "days", **options) -> DataFrame:
     """All results of ``q`` that are valid for at least ``tau``: attributes, t_lo, t_hi.
 
     tau: ticks, or an interval text read in ``unit``.  strategy: a name, "auto" (by the
-    query's structure) or "cost" (by a sample as well).
+    query's structure and declared keys) or "cost" (by a sample as well).
     """
     missing = [n for n in q.names if n not in rels]
     if missing:
@@ -181,7 +238,7 @@ def temporal_join(q: JoinQuery, rels: Rels, tau=0, strategy: str = "auto", unit:
     validate(rels)
     ticks = threshold(tau, unit)
     if strategy in ("auto", "cost"):
-        strategy = choose(q, rels, ticks, "structure" if strategy == "auto" else "cost")
+        return automatic(q, rels, ticks, "structure" if strategy == "auto" else "cost", **options)
     if strategy not in STRATEGIES:
         raise ValueError(f"strategy {strategy!r} is none of {sorted(STRATEGIES)}")
     return STRATEGIES[strategy](q, rels, ticks, **options)

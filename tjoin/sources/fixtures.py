@@ -23,13 +23,13 @@ def customer_v(spark: SparkSession, sf_dir: str) -> TemporalRelation:
     o = table(spark, sf_dir, "orders").select("o_custkey", to_ticks("o_orderdate").alias("d"))
     span = o.groupBy("o_custkey").agg(F.min("d").alias(LO), F.max("d").alias(HI))
     c = table(spark, sf_dir, "customer").select("c_custkey", "c_nationkey")
-    return relation(c.join(span, F.col("c_custkey") == F.col("o_custkey")), ("c_custkey", "c_nationkey"))
+    return relation(c.join(span, F.col("c_custkey") == F.col("o_custkey")), ("c_custkey", "c_nationkey")).keyed(["c_custkey"])
 
 
 def orders_v(spark: SparkSession, sf_dir: str) -> TemporalRelation:
     d = to_ticks("o_orderdate")
     days = F.when(F.col("o_orderstatus") == "O", 720).when(F.col("o_orderstatus") == "P", 360).otherwise(180)
-    return _normal(table(spark, sf_dir, "orders"), ("o_orderkey", "o_custkey"), d, d + days)
+    return _normal(table(spark, sf_dir, "orders"), ("o_orderkey", "o_custkey"), d, d + days).keyed(["o_orderkey"])
 
 
 def _shipped(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, Column, Column]:
@@ -44,11 +44,11 @@ def lineitem_v(spark: SparkSession, sf_dir: str) -> TemporalRelation:
 def partsupp_v(spark: SparkSession, sf_dir: str) -> TemporalRelation:
     li, d, _ = _shipped(spark, sf_dir)
     ps = li.groupBy(F.col("l_partkey").alias("ps_partkey"), F.col("l_suppkey").alias("ps_suppkey")).agg((F.min(d) - 90).alias(LO), (F.max(d) + 90).alias(HI))
-    return relation(ps, ("ps_partkey", "ps_suppkey"))
+    return relation(ps, ("ps_partkey", "ps_suppkey")).keyed(["ps_partkey", "ps_suppkey"])
 
 
 def supplier_v(spark: SparkSession, sf_dir: str) -> TemporalRelation:
-    return timeless(table(spark, sf_dir, "supplier"), ("s_suppkey", "s_nationkey"))
+    return timeless(table(spark, sf_dir, "supplier"), ("s_suppkey", "s_nationkey")).keyed(["s_suppkey"])
 
 
 def holding_v(spark: SparkSession, sf_dir: str) -> TemporalRelation:
@@ -61,17 +61,16 @@ def holding_v(spark: SparkSession, sf_dir: str) -> TemporalRelation:
 def handoff_v(spark: SparkSession, sf_dir: str, event_type: str | None = None) -> TemporalRelation:
     """From each event's user to the next event's, valid for as many hours as the event says.
 
-    The order of all events is one sequence: its sort is global, so it is split by day first
-    and each day's last event is handed the next day's first.
+    The order of all events is one sequence: its sort is global, so it is split by minute first
+    and each minute's last event is handed the next one's first.
     """
     e = table(spark, sf_dir, "events").select("ts", "event_id", "user_id", "event_type", "props")
-    day = F.to_date("ts")
-    by_day = Window.partitionBy("_day").orderBy("ts", "event_id")
-    e = e.withColumn("_day", day).withColumn("dst", F.lead("user_id").over(by_day))
-    first = e.groupBy("_day").agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("_first"))
-    days = Window.orderBy("_day")  # a row a day
-    after = first.select("_day", F.lead("_first").over(days).alias("_next"))
-    e = e.join(after, "_day").withColumn("dst", F.coalesce("dst", "_next"))
+    by_part = Window.partitionBy("_part").orderBy("ts", "event_id")
+    e = e.withColumn("_part", F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / 60_000_000)).withColumn("dst", F.lead("user_id").over(by_part))
+    first = e.groupBy("_part").agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("_first"))
+    parts = Window.orderBy("_part")  # a row a minute
+    after = first.select("_part", F.lead("_first").over(parts).alias("_next"))
+    e = e.join(after, "_part").withColumn("dst", F.coalesce("dst", "_next"))
     lo = to_ticks("ts", "minutes")
     hours = F.get_json_object("props", "$.k").cast("long")
     e = e.filter(F.col("dst").isNotNull() & (F.col("dst") != F.col("user_id")))

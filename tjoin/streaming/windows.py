@@ -44,9 +44,9 @@ def stream_overlap(left: DataFrame, right: DataFrame, on: str, longest: str, lat
     return a.join(b, meets, how)
 
 
-def late_rows(stream: DataFrame, time: str, name: str = "late") -> DataFrame:
-    """Count what arrives and the span of its event time, as an observation called ``name``."""
-    return stream.observe(name, F.count("*").alias("rows"), F.min(time).alias("first"), F.max(time).alias("last"))
+def late_rows(query, name: str = "late") -> int:
+    """Rows that a running or ended ``streaming_star`` query has dropped as late, as far as its progress is kept."""
+    return sum(int(p["observedMetrics"][name]["late_rows"] or 0) for p in query.recentProgress if name in (p["observedMetrics"] or {}))
 
 
 STATE = T.StructType([T.StructField("rows", T.ArrayType(T.StructType([T.StructField("leg", T.IntegerType()), T.StructField("x", T.LongType()), T.StructField(LO, T.LongType()), T.StructField(HI, T.LongType())])))])
@@ -69,27 +69,32 @@ def _results(rows: list[tuple[int, int, int, int]], legs: int, closing: tuple[in
     yield from grow(0, (), closing[2])
 
 
-def streaming_star(stream: DataFrame, legs: int, root: str = "y", tick_seconds: int = 60, late: str = "10 minutes") -> DataFrame:
+def streaming_star(stream: DataFrame, legs: int, root: str = "y", tick_seconds: int = 60, late: str = "10 minutes", observed: str = "late") -> DataFrame:
     """Star join of a stream (root long, leg int, x long, t_lo, t_hi ticks, at timestamp of arrival order).
 
     State per root value: its open rows.  When the watermark passes a row's right end, the results
     that end with it are emitted and the row goes.  Rows whose right end lies behind the
-    watermark when they come are dropped: their results were due already.
+    watermark when they come are dropped, their results were due already, and counted in the
+    observation ``observed`` of the query's progress (see ``late_rows``).
     """
-    out = T.StructType([T.StructField(root, T.LongType()), *(T.StructField(f"x{k + 1}", T.LongType()) for k in range(legs)), T.StructField(LO, T.LongType()), T.StructField(HI, T.LongType())])
+    names = [root, *(f"x{k + 1}" for k in range(legs)), LO, HI]
+    out = T.StructType([T.StructField(n, T.LongType()) for n in (*names, "_late")])
 
     def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         rows = [tuple(r) for r in state.get[0]] if state.exists else []
         now = state.getCurrentWatermarkMs() // (1000 * tick_seconds)
+        behind = 0
         for f in frames:
-            rows += [r for r in zip(f["leg"].astype(int), f["x"].astype(int), f[LO].astype(int), f[HI].astype(int)) if r[3] >= now]
+            came = list(zip(f["leg"].astype(int), f["x"].astype(int), f[LO].astype(int), f[HI].astype(int), strict=True))
+            rows += [r for r in came if r[3] >= now]
+            behind += sum(r[3] < now for r in came)
         rows = sorted(set(rows), key=lambda r: (r[3], r))
         done: set = set()
         found = []
         for r in rows:
             if r[3] >= now:
                 break
-            found += [(key[0], *x) for x in _results(rows, legs, r, done)]
+            found += [(key[0], *x, 0) for x in _results(rows, legs, r, done)]
             done.add(r)
         rest = [r for r in rows if r not in done]
         if rest:
@@ -97,10 +102,13 @@ def streaming_star(stream: DataFrame, legs: int, root: str = "y", tick_seconds:
             state.setTimeoutTimestamp(max((rest[0][3] + 1) * 1000 * tick_seconds, state.getCurrentWatermarkMs() + 1))
         elif state.exists:
             state.remove()
-        yield pd.DataFrame(found, columns=[f.name for f in out.fields])
+        if behind:
+            found.append((*[None] * len(names), behind))
+        yield pd.DataFrame(found, columns=[*names, "_late"], dtype="Int64")
 
     keyed = stream.withWatermark("at", late).groupBy(root)
-    return keyed.applyInPandasWithState(step, out, STATE, "append", GroupStateTimeout.EventTimeTimeout)
+    made = keyed.applyInPandasWithState(step, out, STATE, "append", GroupStateTimeout.EventTimeTimeout)
+    return made.observe(observed, F.sum("_late").alias("late_rows")).filter("_late = 0").drop("_late")
 
 
 def run_to_memory(df: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
