@@ -14,8 +14,9 @@ from tjoin.operators import overlap, temporal_agg
 from tjoin.operators.attrwise import attrwise_join, semijoin_program
 from tjoin.operators.baselines import brute_sql, durable_after
 from tjoin.operators.hierarchical import Rels, star_join, tree_count
+from tjoin.operators.hybrid import published_plan
 from tjoin.operators.transforms import absorb, both_directions, coalesce, distinct_attrs, fit_pattern, lead_gap, shrink, timeslice, unshrink, widen_instants
-from tjoin.plans.hypergraph import JoinQuery, bowtie, cycle, line, star, triangle
+from tjoin.plans.hypergraph import JoinQuery, bowtie, counterpart, cycle, line, star, triangle
 from tjoin.plans.planner import key_aware, restore_payload, temporal_join
 from tjoin.plans.sqltext import tjoin_sql
 from tjoin.sources import fixtures, synthetic
@@ -98,18 +99,27 @@ def add_chain(name: str, strategy: str, tau: int, **options) -> None:
     register(f"{name}__{strategy}__{tau}", run, join_sql(*CHAINS[name], tau))
 
 
-for _s in ("auto", "core_interval", "bag_join", "acyclic", "core_residual", "pairwise", "match_then_check"):
-    add_chain("tpc3", _s, 90)
+#: Orders of the chains of binary joins with the least rows in between, found beforehand by
+#: ``best_order`` on the table of scale factor 0.01; the search is no part of the baseline.
+ORDERS: dict[str, list[str]] = {}
+
+
+def _options(workload: str, strategy: str, **options):
+    return {"order": ORDERS[workload], **options} if strategy == "pairwise" and workload in ORDERS else options
+
+
+for _s in ("auto", "cost", "core_interval", "bag_join", "acyclic", "core_residual", "pairwise", "match_then_check"):
+    add_chain("tpc3", _s, 90, **_options("tpc3", _s))
 for _s in ("auto", "core_interval", "bag_join", "pairwise"):
-    add_chain("tpc5", _s, 90)
+    add_chain("tpc5", _s, 90, **_options("tpc5", _s))
 add_chain("tpc5_cycle", "auto", 90)
-for _s in ("tree", "pairwise"):
-    add_chain("tpc9_full", _s, 90)
-for _s in ("core_interval", "acyclic", "bag_join", "pairwise"):
-    add_chain("tpc9_part", _s, 180)
+for _s in ("auto", "tree", "pairwise"):
+    add_chain("tpc9_full", _s, 90, **_options("tpc9_full", _s))
+for _s in ("auto", "cost", "core_interval", "acyclic", "bag_join", "pairwise"):
+    add_chain("tpc9_part", _s, 180, **_options("tpc9_part", _s))
 add_chain("tpc10_full", "auto", 90)
-for _s in ("core_interval", "acyclic"):
-    add_chain("tpc10_part", _s, 180)
+for _s in ("auto", "core_interval", "acyclic", "bag_join", "pairwise"):
+    add_chain("tpc10_part", _s, 180, **_options("tpc10_part", _s))
 
 
 def tpc3_key_aware(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -169,33 +179,39 @@ def _shaped(rel: TemporalRelation, q: JoinQuery, n: str) -> TemporalRelation:
     return TemporalRelation(rel.df.select(*q.attrs_of(n), LO, HI), q.attrs_of(n))
 
 
-for _s in ("auto", "tree_sweep", "pairwise"):
-    add_graph("handoff_line2", line(2), "handoff_v", _s, 600, "x1")
-for _s in ("auto", "acyclic", "bag_join", "core_residual", "decomp_sweep", "pairwise", "match_then_check"):
-    add_graph("handoff_line3", line(3), "handoff_purchase_v" if _s in ("decomp_sweep",) else "handoff_v", _s, 2880, "x1")
-for _s in ("auto", "acyclic", "bag_join", "pairwise"):
-    add_graph("purchase_line4", line(4), "handoff_purchase_v", _s, 1440, "x1")
-for _s in ("auto", "acyclic", "bag_join", "match_then_check"):
-    add_graph("purchase_line5", line(5), "handoff_purchase_v", _s, 1440, "x1")
-for _s in ("star", "tree", "tree_sweep", "acyclic", "pairwise", "match_then_check"):
-    add_graph("handoff_star3", star(3), "handoff_purchase_v" if _s == "tree_sweep" else "handoff_v", _s, 2880, "y")
-for _s in ("star", "tree", "pairwise"):
-    add_graph("purchase_star4", star(4), "handoff_purchase_v", _s, 1440, "y")
-add_graph("purchase_star5", star(5), "handoff_purchase_v", "star", 2880, "y")
-for _s in ("bag_join", "attrwise", "pairwise", "match_then_check"):
-    add_graph("handoff_cycle3", triangle(), "handoff_v", _s, 600, "x1")
-for _s in ("bag_join", "core_residual", "decomp_sweep", "pairwise", "match_then_check"):
-    add_graph("purchase_cycle4", cycle(4), "handoff_purchase_v", _s, 1440, "x1", **({"outer": {"x2", "x4"}, "core": {"x1", "x3"}} if _s == "core_residual" else {}))
-for _s in ("bag_join", "match_then_check"):
-    add_graph("purchase_cycle5", cycle(5), "handoff_purchase_v", _s, 1440, "x1")
-add_graph("purchase_bowtie", bowtie(), "handoff_purchase_v", "bag_join", 600, "x1")
-# the same over the hand-offs of all event types
-add_graph("handoff_star3_all", star(3), "handoff_v", "tree_sweep", 2880, "y")
-add_graph("handoff_line4", line(4), "handoff_v", "acyclic", 1440, "x1")
-add_graph("handoff_star4", star(4), "handoff_v", "star", 1440, "y")
-add_graph("handoff_cycle4", cycle(4), "handoff_v", "bag_join", 1440, "x1")
-for _k, _n, _t in (("line", 3, 0), ("line", 4, 1), ("line", 5, 1), ("star", 3, 1), ("star", 4, 1), ("star", 5, 1)):
-    add_graph(f"coorder_{_k}{_n}", pattern(_k, _n), "coorder_v", "auto", _t, LO)
+def add_patterns(label: str, q: JoinQuery, fixture: str, strategies, tau: int, by: str, **options) -> None:
+    for strategy in strategies:
+        add_graph(label, q, fixture, strategy, tau, by, **_options(label, strategy, **options.get(strategy, {})))
+
+
+PARTED = {"core_residual": {"outer": {"x2", "x4"}, "core": {"x1", "x3"}}}
+add_patterns("handoff_line2", line(2), "handoff_v", ("auto", "tree_sweep", "pairwise"), 600, "x1")
+add_patterns("handoff_line3", line(3), "handoff_v", ("auto", "acyclic", "bag_join", "core_residual", "pairwise", "match_then_check"), 2880, "x1")
+add_patterns("handoff_line4", line(4), "handoff_v", ("acyclic",), 1440, "x1")
+add_patterns("handoff_star3", star(3), "handoff_v", ("star", "tree", "tree_sweep", "acyclic", "pairwise", "match_then_check"), 2880, "y")
+add_graph("handoff_star3_slabs", star(3), "handoff_v", "tree_sweep", 2880, "y", split_by="slab")
+add_patterns("handoff_star4", star(4), "handoff_v", ("star",), 1440, "y")
+add_patterns("handoff_cycle3", triangle(), "handoff_v", ("auto", "bag_join", "attrwise", "pairwise", "match_then_check"), 600, "x1")
+add_patterns("handoff_cycle4", cycle(4), "handoff_v", ("bag_join",), 1440, "x1")
+# the kernels in Python, and the patterns of more relations, on the hand-offs that start with a purchase
+add_patterns("purchase_line3", line(3), "handoff_purchase_v", ("decomp_sweep", "line_sweep", "naive_sweep"), 2880, "x1")
+add_patterns("purchase_line4", line(4), "handoff_purchase_v", ("auto", "acyclic", "bag_join", "pairwise"), 1440, "x1")
+add_patterns("purchase_line5", line(5), "handoff_purchase_v", ("auto", "acyclic", "bag_join", "pairwise", "match_then_check"), 1440, "x1")
+add_patterns("purchase_star4", star(4), "handoff_purchase_v", ("star", "tree", "pairwise"), 1440, "y")
+add_patterns("purchase_star5", star(5), "handoff_purchase_v", ("star", "pairwise", "match_then_check"), 2880, "y")
+add_patterns("purchase_cycle4", cycle(4), "handoff_purchase_v", ("bag_join", "core_residual", "decomp_sweep", "pairwise", "match_then_check"), 1440, "x1", **PARTED)
+add_patterns("purchase_cycle5", cycle(5), "handoff_purchase_v", ("bag_join", "pairwise", "match_then_check"), 600, "x1")
+add_patterns("purchase_bowtie", bowtie(), "handoff_purchase_v", ("bag_join", "pairwise", "match_then_check"), 600, "x1")
+# the published plans
+for _p, _q, _f, _t, _by in (("line3", line(3), "handoff_v", 2880, "x1"), ("line4", line(4), "handoff_purchase_v", 1440, "x1"), ("line5", line(5), "handoff_purchase_v", 1440, "x1")):
+    for _s in ("bag_join", "core_interval"):
+        add_graph(f"published_{_p}", _q, _f, _s, _t, _by, **published_plan(_q, _p, _s))
+add_graph("published_line3", line(3), "handoff_purchase_v", "decomp_sweep", 2880, "x1", **published_plan(line(3), "line3", "decomp_sweep"))
+for _p, _q, _f, _t in (("cycle3", triangle(), "handoff_v", 600), ("cycle4", cycle(4), "handoff_purchase_v", 1440), ("cycle5", cycle(5), "handoff_purchase_v", 600), ("bowtie", bowtie(), "handoff_purchase_v", 600)):
+    add_graph(f"published_{_p}", _q, _f, "bag_join", _t, "x1", **published_plan(_q, _p, "bag_join"))
+# interval sets: parts ordered together, all strategies
+for _k, _n, _t in (("line", 3, 0), ("line", 4, 0), ("line", 5, 0), ("star", 3, 1), ("star", 4, 1), ("star", 5, 1)):
+    add_patterns(f"coorder_{_k}{_n}", pattern(_k, _n), "coorder_v", ("auto", "pairwise", "match_then_check", *(("bag_join", "acyclic") if _k == "line" else ("tree",))), _t, LO)
 
 
 # -- similar traders -----------------------------------------------------------------------------------
@@ -251,6 +267,24 @@ SELECT count(*)::BIGINT AS n_results FROM holding_v a JOIN holding_v b ON a.part
 WHERE greatest(a.t_lo, b.t_lo, c.t_lo) + 90 <= least(a.t_hi, b.t_hi, c.t_hi)""")
 
 
+def deep_count(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Results of a query with a tree of two levels, counted without listing them: two lines of an order, the order,
+    and another order of its customer."""
+    q = JoinQuery.of({"o": ("cust", "order"), "l": ("cust", "order", "part"), "m": ("cust", "order", "part2"), "p": ("cust", "order2")})
+    o = load(spark, sf_dir, "orders_v").rename(("order", "cust"))
+    li = load(spark, sf_dir, "lineitem_v").df.withColumnsRenamed({LO: "_lo", HI: "_hi"})
+    li = li.join(o.df.select("order", "cust"), F.col("l_orderkey") == F.col("order"))
+    li = coalesce(TemporalRelation(li.select("cust", "order", F.col("l_partkey").alias("part"), F.col("_lo").alias(LO), F.col("_hi").alias(HI)), ("cust", "order", "part")))
+    rels = {"o": _shaped(o, q, "o"), "l": li, "m": li.rename(("cust", "order", "part2")), "p": _shaped(o.rename(("order2", "cust")), q, "p")}
+    return tree_count(q, rels, 90)
+
+
+register("deep_tree_count", deep_count, f"""{fixtures.with_sql('orders_v', 'lineitem_v')},
+{fixtures._merged('lines', 'SELECT o_custkey, l_orderkey, l_partkey, l.t_lo, l.t_hi FROM lineitem_v l JOIN orders_v ON l_orderkey = o_orderkey', 'o_custkey, l_orderkey, l_partkey')}
+SELECT count(*)::BIGINT AS n_results FROM orders_v o JOIN lines l ON l.l_orderkey = o.o_orderkey JOIN lines m ON m.l_orderkey = o.o_orderkey JOIN orders_v p ON p.o_custkey = o.o_custkey
+WHERE greatest(o.t_lo, l.t_lo, m.t_lo, p.t_lo) + 90 <= least(o.t_hi, l.t_hi, m.t_hi, p.t_hi)""")
+
+
 # -- synthetic -----------------------------------------------------------------------------------------
 
 SYNTHETIC = {"line": (synthetic.syn_line, 4, 10), "star": (synthetic.syn_star, 4, 5), "cycle": (synthetic.syn_cycle, 4, 8)}
@@ -260,28 +294,30 @@ def add_synthetic(kind: str, strategy: str, tau: int) -> None:
     make, n, fanout = SYNTHETIC[kind]
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        return temporal_join(*make(spark, sf_dir, n, fanout), tau, strategy)
+        return temporal_join(*make(spark, sf_dir, n, fanout), tau, strategy, **_options(f"synthetic_{kind}{n}", strategy))
 
     q, with_, views = synthetic.sql(kind, n, fanout)
     register(f"synthetic_{kind}{n}__{strategy}__{tau}", run, f"{with_}\n{brute_sql(q, views, tau)}")
 
 
-for _t in (100, 200, 400, 800, 1000):
+for _t in (20, 100, 200, 400, 800, 1000):
     add_synthetic("line", "core_interval", _t)
 for _k, _names in (("line", ("acyclic", "bag_join", "pairwise")), ("star", ("star", "tree", "pairwise")), ("cycle", ("bag_join", "pairwise"))):
     for _s in _names:
         add_synthetic(_k, _s, 20)
+add_synthetic("line", "pairwise", 100)
 
 
 # -- counts against the threshold -------------------------------------------------------------------------
 
 TAUS = (0, 600, 1440, 2880)
+PATTERNS = (("line2", line(2)), ("line3", line(3)), ("star3", star(3)), ("triangle", triangle()))
 
 
 def durability_curves(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How many patterns of each kind are at least that durable; each pattern joined once."""
     out = None
-    for label, q in (("line2", line(2)), ("star3", star(3)), ("triangle", triangle())):
+    for label, q in PATTERNS:
         rels = graph(spark, sf_dir, q, "handoff_v")
         found = temporal_join(q, {n: _shaped(rels[n], q, n) for n in q.names})
         curve = temporal_agg.durability_curve(found, TAUS).withColumn("pattern", F.lit(label))
@@ -291,7 +327,7 @@ def durability_curves(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _curves_sql() -> str:
     parts, with_ = [], fixtures.with_sql("handoff_v")
-    for label, q in (("line2", line(2)), ("star3", star(3)), ("triangle", triangle())):
+    for label, q in PATTERNS:
         views = {}
         for n in q.names:
             a, b = _ends(q, n)
@@ -478,27 +514,15 @@ _PLAIN = fixtures.with_sql("handoff_purchase_v") + ",\ne AS (SELECT DISTINCT src
 register("attrwise_triangle", attrwise_triangle, f"{_PLAIN}\nSELECT a.src AS x1, a.dst AS x2, b.dst AS x3 FROM e a JOIN e b ON a.dst = b.src JOIN e c ON b.dst = c.src AND c.dst = a.src")
 
 
-def semijoin_line4(spark, sf_dir) -> DataFrame:
-    q, e = line(4), cut(_plain_edges(spark, sf_dir), "edges")
-    found = semijoin_program(q, {n: e.filter(F.col("src") % 5 == F.col("dst") % 5).toDF(*q.attrs_of(n)) for n in q.names})
-    return found.groupBy("x1", "x5").agg(F.count("*").alias("n_walks"))
-
-
-register("semijoin_line4", semijoin_line4, f"""{_PLAIN},
-f AS (SELECT * FROM e WHERE src % 5 = dst % 5)
-SELECT a.src AS x1, d.dst AS x5, count(*)::BIGINT AS n_walks FROM f a JOIN f b ON a.dst = b.src JOIN f c ON b.dst = c.src JOIN f d ON c.dst = d.src GROUP BY 1, 2""")
-
-
-def semijoin_line4_all(spark, sf_dir) -> DataFrame:
-    """``semijoin_line4`` over all edges of the hand-offs of all event types."""
-    q, e = line(4), cut(load(spark, sf_dir, "handoff_v").df.select("src", "dst").distinct(), "edges")
+def semijoin_line4(spark, sf_dir, fixture: str = "handoff_purchase_v") -> DataFrame:
+    q, e = line(4), cut(load(spark, sf_dir, fixture).df.select("src", "dst").distinct(), "edges")
     found = semijoin_program(q, {n: e.toDF(*q.attrs_of(n)) for n in q.names})
     return found.groupBy("x1", "x5").agg(F.count("*").alias("n_walks"))
 
 
-register("semijoin_line4_all", semijoin_line4_all, f"""{fixtures.with_sql('handoff_v')},
-f AS (SELECT DISTINCT src, dst FROM handoff_v)
-SELECT a.src AS x1, d.dst AS x5, count(*)::BIGINT AS n_walks FROM f a JOIN f b ON a.dst = b.src JOIN f c ON b.dst = c.src JOIN f d ON c.dst = d.src GROUP BY 1, 2""")
+_WALKS = "SELECT a.src AS x1, d.dst AS x5, count(*)::BIGINT AS n_walks FROM e a JOIN e b ON a.dst = b.src JOIN e c ON b.dst = c.src JOIN e d ON c.dst = d.src GROUP BY 1, 2"
+register("semijoin_line4", semijoin_line4, f"{_PLAIN}\n{_WALKS}")
+register("semijoin_line4_all", lambda s, d: semijoin_line4(s, d, "handoff_v"), f"{fixtures.with_sql('handoff_v')},\ne AS (SELECT DISTINCT src, dst FROM handoff_v)\n{_WALKS}")
 
 
 def triangle_via_line3(spark, sf_dir) -> DataFrame:
@@ -526,6 +550,36 @@ u AS (SELECT src, dst FROM e WHERE src <> dst UNION SELECT dst, src FROM e WHERE
 SELECT count(*)::BIGINT AS n_lines, count(*)::BIGINT AS n_closed FROM u a JOIN u b ON a.dst = b.src JOIN u c ON b.dst = c.src AND c.dst = a.src""")
 
 
+def counterpart_join(spark, sf_dir) -> DataFrame:
+    """A temporal line of three whose outer relations are valid at single ticks and whose middle always is, as its
+    non-temporal counterpart: the outer relations share one more attribute, the tick."""
+    q = line(3)
+    edges = graph(spark, sf_dir, q, "handoff_v")
+    plain = counterpart(q, ("r1", "r3"))
+    frames = {n: _shaped(edges[n], q, n).df.select(*q.attrs_of(n), *([F.col(LO).alias("t")] if n != "r2" else [])) for n in q.names}
+    found = attrwise_join(plain, frames)
+    return found.groupBy("t").agg(F.count("*").alias("n_results"))
+
+
+def counterpart_temporal(spark, sf_dir) -> DataFrame:
+    """The same by the temporal join itself."""
+    q = line(3)
+    edges = graph(spark, sf_dir, q, "handoff_v")
+    rels = {}
+    for n in q.names:
+        df = _shaped(edges[n], q, n).df
+        df = df.withColumn(HI, F.col(LO)).distinct() if n != "r2" else df.select(*q.attrs_of(n)).distinct().withColumns({LO: F.lit(-(1 << 40)).cast("long"), HI: F.lit(1 << 40).cast("long")})
+        rels[n] = TemporalRelation(df, q.attrs_of(n))
+    return temporal_join(q, rels, 0, "core_interval").groupBy(F.col(LO).alias("t")).agg(F.count("*").alias("n_results"))
+
+
+_COUNTERPART = f"""{fixtures.with_sql('handoff_v')},
+m AS (SELECT DISTINCT src, dst FROM handoff_v), o AS (SELECT DISTINCT src, dst, t_lo FROM handoff_v)
+SELECT a.t_lo AS t, count(*)::BIGINT AS n_results FROM o a JOIN m ON a.dst = m.src JOIN o c ON m.dst = c.src AND a.t_lo = c.t_lo GROUP BY 1"""
+register("counterpart_line3__attrwise", counterpart_join, _COUNTERPART)
+register("counterpart_line3__core_interval", counterpart_temporal, _COUNTERPART)
+
+
 def text_form(spark, sf_dir) -> DataFrame:
     load(spark, sf_dir, "orders_v").df.createOrReplaceTempView("tj_orders")
     load(spark, sf_dir, "lineitem_v").df.createOrReplaceTempView("tj_lines")
