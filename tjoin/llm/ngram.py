@@ -42,6 +42,8 @@ from pyspark.sql import functions as F
 from tjoin.llm.common import Scratch, arrow_schema, free_shuffles, give_back, struct_of
 
 END = b""  # no word is empty
+#: Partitions that shards are dealt to at most.
+MOST_PARTITIONS = 100_000
 
 
 def tokenise(text: str | None) -> list[bytes]:
@@ -356,28 +358,38 @@ def _mix(*parts) -> np.ndarray:
 
 
 class Grams:
-    """The distinct n-grams of one order in a batch: context (for pairs the first id), last id, count, and where they end."""
+    """The distinct n-grams of one order in a batch: keys (context * width + last id), counts, and the tokens where they end.
 
-    def __init__(self, keys: np.ndarray, width: int, at: np.ndarray, of: np.ndarray, learns: np.ndarray):
-        w = np.uint64(width)
-        self.keys, self.at, self.of = keys, at.astype(np.int32), of.astype(np.int32)
-        self.context, self.last = (keys // w).astype(np.int64), keys % w
-        self.count = np.bincount(of, learns[at], len(keys)).astype(np.int64)
+    The context is an index among the n-grams of the order before; for pairs it is the first word's id.
+    """
+
+    def __init__(self, keys: np.ndarray, width: int, at: np.ndarray, of: np.ndarray, learns: np.ndarray | None):
+        self.keys, self.width, self.at, self.of = keys, np.uint64(width), at.astype(np.int32), of.astype(np.int32)
+        self.count = None if learns is None else np.bincount(of, learns[at], len(keys)).astype(np.int32)
+
+    def context(self, which=slice(None)) -> np.ndarray:
+        return (self.keys[which] // self.width).astype(np.int64)
+
+    def last(self, which=slice(None)) -> np.ndarray:
+        return self.keys[which] % self.width
 
 
 class Batch:
-    """A batch's texts with global ids, and its distinct n-grams in a fixed order, dealt to shards."""
+    """A batch's texts with global ids, and its distinct n-grams in a fixed order, dealt to shards.
+
+    ``counted``: with the training counts, which only the asking side needs.
+    """
 
-    def __init__(self, blob, width: int, shards: int, order: int, hot_tokens: int):
+    def __init__(self, blob, width: int, shards: int, order: int, hot_tokens: int, counted: bool):
         meta, ids, counts, flat = _parts(blob)
         with pa.ipc.open_stream(meta) as r:
             self.meta = r.read_all()
         self.lengths = self.meta.column("n").to_numpy()
-        local = _unplanes(flat).astype(np.int64)
+        local = _unplanes(flat).astype(np.int32)
         t, self.c1 = _unplanes(ids)[local], _unplanes(counts)[local].astype(np.int64)
         del local
         self.starts = np.concatenate(([0], np.cumsum(self.lengths)[:-1])).astype(np.int64)
-        learns = np.repeat(np.array(self.meta.column("train").to_pylist(), bool), self.lengths)
+        learns = np.repeat(np.array(self.meta.column("train").to_pylist(), bool), self.lengths) if counted else None
         w, known = np.uint64(width), t != np.uint64(width - 1)
         self.inner = np.ones(len(t), bool)
         self.inner[self.starts] = False  # tokens that follow another
@@ -392,30 +404,33 @@ class Batch:
             ends = np.full(len(t), -1, np.int32)
             ends[at] = of
             self.ends.append(ends)
+            del keys, of, at, context
+        del t, known
         pairs = self.grams[0]
         rare = np.empty(len(pairs.keys), np.int64)
         rare[pairs.of] = np.minimum(self.c1[pairs.at - 1], self.c1[pairs.at])
         slices = rare // hot_tokens + 1  # no pair is more frequent than its rarer word
         self.split = slices > 1
-        first, second = pairs.keys // w, pairs.last
-        self.shard = [(_mix(first, second) % np.uint64(shards)).astype(np.int64)]
+        self.shard = [(_mix(pairs.keys // w, pairs.last()) % np.uint64(shards)).astype(np.int32)]
         for k, g in enumerate(self.grams[1:]):
-            own = self.shard[-1][g.context]
+            c = g.context()
+            own = self.shard[-1][c]
             if k == 0 and self.split.any():
-                c = g.context
-                part = _mix(first[c], second[c], np.uint64(1) + g.last % slices[c].astype(np.uint64)) % np.uint64(shards)
-                own = np.where(self.split[c], part.astype(np.int64), own)
+                away = np.flatnonzero(self.split[c])
+                c = c[away]
+                part = _mix(pairs.keys[c] // w, pairs.last(c), np.uint64(1) + g.last(away) % slices[c].astype(np.uint64)) % np.uint64(shards)
+                own[away] = part.astype(np.int32)
             self.shard.append(own)
         n = max(len(pairs.keys), 1)
-        nodes = self.shard[0] * n + np.arange(len(pairs.keys))
+        nodes = self.shard[0].astype(np.int64) * n + np.arange(len(pairs.keys))
         if order > 2 and self.split.any():
-            g = self.grams[1]
-            away = self.split[g.context]
-            nodes = np.unique(np.concatenate([nodes, self.shard[1][away] * n + g.context[away]]))
+            c = self.grams[1].context()
+            away = self.split[c]
+            nodes = np.unique(np.concatenate([nodes, self.shard[1][away].astype(np.int64) * n + c[away]]))
         else:
             nodes.sort()
-        self._nodes, self._of = nodes % n, nodes // n
-        self._orders = [np.argsort(s, kind="stable") for s in self.shard[1:]]
+        self._nodes, self._of = (nodes % n).astype(np.int32), (nodes // n).astype(np.int32)
+        self._orders = [np.argsort(s, kind="stable").astype(np.int32) for s in self.shard[1:]]
 
     def parts(self):
         """(shard, pairs, longer n-grams by order) of every shard that gets something, as indexes in order."""
@@ -425,14 +440,14 @@ class Batch:
         for k, (s, a, b) in enumerate(zip(shards.tolist(), heads.tolist(), tails.tolist(), strict=True)):
             yield s, self._nodes[a:b], [o[x[k] : y[k]] for o, (x, y) in zip(self._orders, cuts, strict=True)]
 
-    def request(self, shard: int, pairs: np.ndarray, longer: list[np.ndarray], width: int) -> bytes:
+    def request(self, shard: int, pairs: np.ndarray, longer: list[np.ndarray]) -> bytes:
         g = self.grams[0]
         own = np.where(self.shard[0][pairs] == shard, g.count[pairs], 0)
         out = [np.packbits(self.split[pairs]).tobytes(), *EliasFano.encode(g.keys[pairs]).parts(), _planes(own)]
         above = pairs
         for g, j in zip(self.grams[1:], longer, strict=True):
-            rank = np.searchsorted(above, g.context[j]).astype(np.uint64)
-            out += [*EliasFano.encode(rank * np.uint64(width) + g.last[j]).parts(), _planes(g.count[j])]
+            rank = np.searchsorted(above, g.context(j)).astype(np.uint64)
+            out += [*EliasFano.encode(rank * g.width + g.last(j)).parts(), _planes(g.count[j])]
             above = j
         return _joined(out)
 
@@ -514,7 +529,7 @@ def _scores(batch: Batch, replies: dict[int, bytes], n_words: int, total: int, m
         extra = ratio[codes[k]]
         if k == 1:
             weight = np.where(batch.split, mu2 / (seen2 + mu2), weight)
-            parent = g.context
+            parent = g.context()
             extra = np.where(batch.split[parent], number[codes[k]] / (seen2[parent] + mu2), extra)
         p[at] *= weight[context]
         p[g.at] += extra[g.of]
@@ -531,7 +546,7 @@ def score(
     mu2: float = 3000.0,
     discount: float = 0.85,
     batch_bytes: int = 8 << 20,
-    shard_tokens: int = 2 << 20,
+    shard_tokens: int = 1 << 20,
     hot_tokens: int | None = None,
 ) -> DataFrame:
     """(key, n_tokens, n_known, train_tokens, base_score, score) of every text.
@@ -566,6 +581,8 @@ def score(
                 words, counts, of = _dealt_words(blob.as_buffer(), shards)
                 for s, i in of.items():
                     yield row(s, number, _joined([_squeezed(b" ".join([words[k] for k in i])), _planes(counts[i])]))
+                words = counts = of = None
+                give_back()
 
     names_schema = struct_of(message + ", n_words long, total long")
     names_into = arrow_schema(names_schema)
@@ -573,11 +590,16 @@ def score(
     def name_words(shard: tuple[pa.Scalar, ...], asked: pa.Table) -> pa.Table:
         s = shard[0].as_py()
         out, n, total = _named(s, asked.column("blob").to_pylist())
+        give_back()
         numbers = [*asked.column("batch").to_pylist(), None]
         k = len(numbers)
         return pa.table([pa.array(x, f.type) for x, f in zip(([s] * k, numbers, [*out, None], [0] * (k - 1) + [n], [0] * (k - 1) + [total]), names_into, strict=True)], schema=names_into)
 
-    dealt = made.select("batch", "blob").mapInArrow(ask_words, struct_of(message)).repartition(shards, "shard")
+    def placed(messages: DataFrame) -> DataFrame:
+        """A shard to a partition, or a few where there are very many; a hash would put several into some."""
+        return messages.repartitionById(min(shards, MOST_PARTITIONS), F.col("shard"))
+
+    dealt = placed(made.select("batch", "blob").mapInArrow(ask_words, struct_of(message)))
     names = scratch.write(dealt.groupBy("shard").applyInArrow(name_words, names_schema))
     del dealt
     free_shuffles(spark)
@@ -600,6 +622,8 @@ def score(
             counts[i] = c
         got = _parts(blob)
         out = _joined([bytes(got[0]), _planes(ids), _planes(counts), bytes(got[3])])
+        words = of = got = None
+        give_back()
         return pa.table([pa.array([number[0].as_py()], pa.int64()), pa.array([out], pa.binary())], schema=work_into)
 
     by_batch = lambda df: df.repartition(n_batches, "batch").groupBy("batch")
@@ -608,15 +632,15 @@ def score(
     del made, names
     free_shuffles(spark)
 
-    def opened(blob) -> Batch:
-        return Batch(blob, width, shards, order, hot)
+    def opened(blob, counted: bool) -> Batch:
+        return Batch(blob, width, shards, order, hot, counted)
 
     def ask(batches):
         for b in batches:
             for number, blob in zip(b.column("batch").to_pylist(), b.column("blob"), strict=True):
-                batch = opened(blob.as_buffer())
+                batch = opened(blob.as_buffer(), True)
                 for s, p, longer in batch.parts():
-                    yield row(s, number, batch.request(s, p, longer, width))
+                    yield row(s, number, batch.request(s, p, longer))
                 batch = p = longer = None  # before the next is opened
                 give_back()
 
@@ -625,7 +649,7 @@ def score(
         give_back()
         return pa.table([asked.column("shard"), asked.column("batch"), pa.array(made, pa.binary())], schema=into)
 
-    dealt = work.mapInArrow(ask, struct_of(message)).repartition(shards, "shard")
+    dealt = placed(work.mapInArrow(ask, struct_of(message)))
     answers = scratch.write(dealt.groupBy("shard").applyInArrow(reply, struct_of(message)))
     del dealt
     free_shuffles(spark)
@@ -635,7 +659,7 @@ def score(
 
     def finish(number: tuple[pa.Scalar, ...], texts: pa.Table, replies: pa.Table) -> pa.Table:
         got = dict(zip(replies.column("shard").to_pylist(), replies.column("blob").to_pylist(), strict=True))
-        batch = opened(texts.column("blob")[0].as_buffer())
+        batch = opened(texts.column("blob")[0].as_buffer(), False)
         s = _scores(batch, got, n_words, total, mu2)
         s["train_tokens"] = np.full(len(batch.lengths), total)
         columns = [pa.array(s[f.name], f.type) for f in out_into if f.name != key]
