@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from tjoin.llm.common import arrow_schema, struct_of
+from tjoin.llm.common import Scratch, arrow_schema, struct_of
 
 
 def default_cost(size: int) -> float:
@@ -95,7 +95,8 @@ def pack_documents(
     """
     largest = max(sizes)
     key_field = T.StructField("key", docs.schema[key].dataType)
-    rows = docs.select(F.col(key).alias("key"), F.greatest(F.coalesce(length.cast("long"), F.lit(0)), F.lit(0)).alias("n"))
+    rows = docs.select(F.col(f"`{key}`").alias("key"), F.greatest(F.coalesce(length.cast("long"), F.lit(0)), F.lit(0)).alias("n"))
+    rows = Scratch(docs.sparkSession, "pack").write(rows)  # texts are counted once
     last = F.greatest(F.ceil(F.col("n") / F.lit(largest)), F.lit(1)).cast("int")
     pieces = rows.select("key", "n", F.explode(F.sequence(F.lit(0), last - 1)).alias("piece"))
     start = (F.col("piece") * F.lit(largest)).cast("long")
