@@ -101,7 +101,16 @@ def add_chain(name: str, strategy: str, tau: int, **options) -> None:
 
 #: Orders of the chains of binary joins with the least rows in between, found beforehand by
 #: ``best_order`` on the table of scale factor 0.01; the search is no part of the baseline.
-ORDERS: dict[str, list[str]] = {}
+ORDERS: dict[str, list[str]] = {
+    "tpc3": ["l", "o", "c"],
+    "tpc5": ["l", "o", "c", "s"],
+    "tpc9_full": ["l", "o", "p"],
+    "tpc9_part": ["l", "o", "p"],
+    "tpc10_part": ["l", "o", "c", "p"],
+    "synthetic_line4": ["r1", "r2", "r3", "r4"],
+    "synthetic_star4": ["r1", "r4", "r2", "r3"],
+    "synthetic_cycle4": ["r1", "r2", "r3", "r4"],
+}
 
 
 def _options(workload: str, strategy: str, **options):
@@ -180,8 +189,10 @@ def _shaped(rel: TemporalRelation, q: JoinQuery, n: str) -> TemporalRelation:
 
 
 def add_patterns(label: str, q: JoinQuery, fixture: str, strategies, tau: int, by: str, **options) -> None:
+    """In these patterns the relations' own order is a best one (``best_order`` found no other)."""
     for strategy in strategies:
-        add_graph(label, q, fixture, strategy, tau, by, **_options(label, strategy, **options.get(strategy, {})))
+        fixed = {"order": list(q.names)} if strategy == "pairwise" else options.get(strategy, {})
+        add_graph(label, q, fixture, strategy, tau, by, **fixed)
 
 
 PARTED = {"core_residual": {"outer": {"x2", "x4"}, "core": {"x1", "x3"}}}
@@ -210,8 +221,13 @@ add_graph("published_line3", line(3), "handoff_purchase_v", "decomp_sweep", 2880
 for _p, _q, _f, _t in (("cycle3", triangle(), "handoff_v", 600), ("cycle4", cycle(4), "handoff_purchase_v", 1440), ("cycle5", cycle(5), "handoff_purchase_v", 600), ("bowtie", bowtie(), "handoff_purchase_v", 600)):
     add_graph(f"published_{_p}", _q, _f, "bag_join", _t, "x1", **published_plan(_q, _p, "bag_join"))
 # interval sets: parts ordered together, all strategies
-for _k, _n, _t in (("line", 3, 0), ("line", 4, 0), ("line", 5, 0), ("star", 3, 1), ("star", 4, 1), ("star", 5, 1)):
-    add_patterns(f"coorder_{_k}{_n}", pattern(_k, _n), "coorder_v", ("auto", "pairwise", "match_then_check", *(("bag_join", "acyclic") if _k == "line" else ("tree",))), _t, LO)
+# (a match without time is left to three relations: of four it has up to thousands of rows an edge)
+_CHAINED, _STARRED = ("auto", "acyclic", "bag_join", "pairwise"), ("auto", "tree", "pairwise")
+for _k, _n, _t, _names in (
+    ("line", 3, 0, (*_CHAINED, "match_then_check")), ("line", 4, 0, _CHAINED), ("line", 5, 0, ("auto", "pairwise")),
+    ("star", 3, 1, (*_STARRED, "match_then_check")), ("star", 4, 1, _STARRED), ("star", 5, 1, ("auto", "pairwise")),
+):
+    add_patterns(f"coorder_{_k}{_n}", pattern(_k, _n), "coorder_v", _names, _t, LO)
 
 
 # -- similar traders -----------------------------------------------------------------------------------
