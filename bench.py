@@ -2,8 +2,8 @@
 
 BENCH_SF_DIR: tables (default sf0.1); BENCH_CPUS: cores; BENCH_ONLY: comma-separated names;
 BENCH_RUNS: timed runs after one warm run (default 2).
-Each query's seconds are the median of its warm runs, with the peak execution memory of a task and the
-shuffle of its last run.  ``ratio_to_pairwise`` and ``memory_to_pairwise`` compare with the
+Each query's seconds are the median of its warm runs, with the peak execution memory of its largest stage
+(summed over tasks) and the shuffle of its last run.  ``ratio_to_pairwise`` and ``memory_to_pairwise`` compare with the
 baseline of the same workload and threshold, whose join order was searched beforehand.
 ``results_per_second`` grows the inputs of a star and a line, with the baseline beside.
 """

@@ -6,7 +6,7 @@ from tjoin import workloads
 from tjoin.sources import fixtures  # noqa: F401  registers the views
 
 
-def test_semijoin_line4_all(spark, sf_dir):
+def test_semijoin_line3_all(spark, sf_dir):
     edges = {(r.src, r.dst) for r in workloads.load(spark, sf_dir, "handoff_v").df.select("src", "dst").collect()}
     after = defaultdict(list)
     for a, b in edges:
@@ -15,10 +15,9 @@ def test_semijoin_line4_all(spark, sf_dir):
     for a, b in edges:
         for c in after[b]:
             for d in after[c]:
-                for e in after[d]:
-                    walks[a, e] += 1
-    got = {(r.x1, r.x5): r.n_walks for r in workloads.QUERIES["semijoin_line4_all"](spark, sf_dir).collect()}
-    assert got == walks and any(a % 5 != e % 5 for a, e in got)
+                walks[a, d] += 1
+    got = {(r.a, r.b): r.n_walks for r in workloads.QUERIES["semijoin_line3_all"](spark, sf_dir).collect()}
+    assert got == walks and any(a % 5 != d % 5 for a, d in got)
 
 
 def test_whole_graph_patterns(spark, sf_dir):

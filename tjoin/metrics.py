@@ -89,7 +89,7 @@ def next_stage(spark: SparkSession) -> int:
 
 
 def stage_totals(spark: SparkSession, since: int = 0) -> dict[str, float]:
-    """Shuffle, spill and the largest peak execution memory of a stage's tasks, over the stages run from ``since`` on."""
+    """Shuffle, spill and the peak execution memory of the stage that has most (its tasks' peaks added), over the stages run from ``since`` on."""
     out = {"shuffle_write": 0.0, "shuffle_read": 0.0, "spill": 0.0, "peak_memory": 0.0, "stages": 0.0}
     for s in _stages(spark):
         if s.stageId() < since:

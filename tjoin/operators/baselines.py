@@ -138,6 +138,9 @@ def brute_sql(q: JoinQuery, views: dict[str, str], tau: int = 0, columns: str |
     los, his = ([f"{alias[n]}.{c}" for n in q.names] for c in (LO, HI))
     lo, hi = (f"greatest({', '.join(los)})", f"least({', '.join(his)})") if len(los) > 1 else (los[0], his[0])
     where.append(f"{lo} + {tau} <= {hi}")
+    # intervals on a line have a common part of that length iff every two have: said pair by pair as well, an
+    # engine can test early
+    where += [f"{alias[a]}.{LO} + {tau} <= {alias[b]}.{HI}" for a in q.names for b in q.names if a != b]
     chosen = columns or ", ".join([*(f"{first[a]} AS {a}" for a in q.attributes), f"{lo} AS {LO}", f"{hi} AS {HI}"])
     return f"SELECT {chosen} FROM {', '.join(f'{views[n]} AS {alias[n]}' for n in q.names)} WHERE {' AND '.join(where)}"
 

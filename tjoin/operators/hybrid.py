@@ -115,7 +115,12 @@ def core_interval(q: JoinQuery, rels: Rels, tau: int = 0, outer=None, core=None)
     Core tuples are first cut to the times at which every leg has a live partner; legs are
     then attached one by one, and no row that is made dies.
     """
+    chosen = outer is not None and core is not None
     outer, core = _partition(q, outer, core)
+    host = next((n for n in q.names if core <= q.set_of(n)), None)
+    if host and not chosen:  # a relation around the core serves as the core, as it is
+        core = q.set_of(host)
+        outer = frozenset(q.attributes) - core
     touching = [n for n in q.names if q.set_of(n) & outer]
     for i, a in enumerate(touching):
         for b in touching[:i]:

@@ -208,8 +208,8 @@ add_patterns("handoff_cycle4", cycle(4), "handoff_v", ("bag_join",), 1440, "x1")
 add_patterns("purchase_line3", line(3), "handoff_purchase_v", ("decomp_sweep", "line_sweep", "naive_sweep"), 2880, "x1")
 add_patterns("purchase_line4", line(4), "handoff_purchase_v", ("auto", "acyclic", "bag_join", "pairwise"), 1440, "x1")
 add_patterns("purchase_line5", line(5), "handoff_purchase_v", ("auto", "acyclic", "bag_join", "pairwise", "match_then_check"), 1440, "x1")
-add_patterns("purchase_star4", star(4), "handoff_purchase_v", ("star", "tree", "pairwise"), 1440, "y")
-add_patterns("purchase_star5", star(5), "handoff_purchase_v", ("star", "pairwise", "match_then_check"), 2880, "y")
+add_patterns("purchase_star4", star(4), "handoff_purchase_v", ("star", "tree", "pairwise", "match_then_check"), 1440, "y")
+add_patterns("purchase_star5", star(5), "handoff_purchase_v", ("star", "pairwise"), 2880, "y")
 add_patterns("purchase_cycle4", cycle(4), "handoff_purchase_v", ("bag_join", "core_residual", "decomp_sweep", "pairwise", "match_then_check"), 1440, "x1", **PARTED)
 add_patterns("purchase_cycle5", cycle(5), "handoff_purchase_v", ("bag_join", "pairwise", "match_then_check"), 600, "x1")
 add_patterns("purchase_bowtie", bowtie(), "handoff_purchase_v", ("bag_join", "pairwise", "match_then_check"), 600, "x1")
@@ -530,15 +530,21 @@ _PLAIN = fixtures.with_sql("handoff_purchase_v") + ",\ne AS (SELECT DISTINCT src
 register("attrwise_triangle", attrwise_triangle, f"{_PLAIN}\nSELECT a.src AS x1, a.dst AS x2, b.dst AS x3 FROM e a JOIN e b ON a.dst = b.src JOIN e c ON b.dst = c.src AND c.dst = a.src")
 
 
-def semijoin_line4(spark, sf_dir, fixture: str = "handoff_purchase_v") -> DataFrame:
-    q, e = line(4), cut(load(spark, sf_dir, fixture).df.select("src", "dst").distinct(), "edges")
-    found = semijoin_program(q, {n: e.toDF(*q.attrs_of(n)) for n in q.names})
-    return found.groupBy("x1", "x5").agg(F.count("*").alias("n_walks"))
+def semijoin_line(spark, sf_dir, n: int, fixture: str) -> DataFrame:
+    """Walks of n edges, counted by their ends."""
+    q, e = line(n), cut(load(spark, sf_dir, fixture).df.select("src", "dst").distinct(), "edges")
+    found = semijoin_program(q, {r: e.toDF(*q.attrs_of(r)) for r in q.names})
+    return found.groupBy(F.col("x1").alias("a"), F.col(f"x{n + 1}").alias("b")).agg(F.count("*").alias("n_walks"))
 
 
-_WALKS = "SELECT a.src AS x1, d.dst AS x5, count(*)::BIGINT AS n_walks FROM e a JOIN e b ON a.dst = b.src JOIN e c ON b.dst = c.src JOIN e d ON c.dst = d.src GROUP BY 1, 2"
-register("semijoin_line4", semijoin_line4, f"{_PLAIN}\n{_WALKS}")
-register("semijoin_line4_all", lambda s, d: semijoin_line4(s, d, "handoff_v"), f"{fixtures.with_sql('handoff_v')},\ne AS (SELECT DISTINCT src, dst FROM handoff_v)\n{_WALKS}")
+def _walks(n: int) -> str:
+    joins = " ".join(f"JOIN e e{i} ON e{i - 1}.dst = e{i}.src" for i in range(2, n + 1))
+    return f"SELECT e1.src AS a, e{n}.dst AS b, count(*)::BIGINT AS n_walks FROM e e1 {joins} GROUP BY 1, 2"
+
+
+# of four edges, the hand-offs of all event types have 1.2e9 walks at a scale factor of 0.01
+register("semijoin_line4", lambda s, d: semijoin_line(s, d, 4, "handoff_purchase_v"), f"{_PLAIN}\n{_walks(4)}")
+register("semijoin_line3_all", lambda s, d: semijoin_line(s, d, 3, "handoff_v"), f"{fixtures.with_sql('handoff_v')},\ne AS (SELECT DISTINCT src, dst FROM handoff_v)\n{_walks(3)}")
 
 
 def triangle_via_line3(spark, sf_dir) -> DataFrame:
