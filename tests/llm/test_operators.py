@@ -7,6 +7,7 @@ import itertools
 import math
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -57,47 +58,73 @@ def test_block_naming(spark, weak):
 # -- 2 ---------------------------------------------------------------------------------------------
 
 
-def test_elias_fano_and_trie():
+def test_elias_fano():
     rng = np.random.default_rng(0)
-    for n, top in ((0, 1), (1, 5), (1000, 50), (500, 1 << 60)):
+    for n, top in ((0, 1), (1, 5), (1000, 50), (500, 1 << 60), (30_000, 1 << 30)):
         v = np.sort(rng.integers(0, top, n).astype(np.uint64))
-        ef = ngram.EliasFano.encode(v)
+        ef = ngram.EliasFano.of(ngram.EliasFano.encode(v).parts())
         assert (ef.values() == v).all()
-        if n:
-            assert (v[ef.successor(v)] == v).all()
+        for i, j in np.sort(rng.integers(0, n + 1, (20, 2))):
+            assert (ef.slice(int(i), int(j)) == v[i:j]).all()
+
+
+def test_trie_reads_the_range_of_the_parent_only(monkeypatch):
     pairs = np.array([0 * 9 + 1, 0 * 9 + 4, 3 * 9 + 2, 7 * 9 + 0], np.uint64)
     triples = np.array([0 * 9 + 3, 0 * 9 + 8, 2 * 9 + 1], np.uint64)
-    t = ngram.Trie.build(9, pairs, np.array([5, 1, 2, 400]), triples, np.array([4, 1, 2]), 1000, 2.0).mapped()
-    assert t.find_pairs(np.array([0, 3, 3, 8], np.uint64), np.array([4, 2, 1, 0], np.uint64)).tolist() == [1, 2, -1, -1]
-    assert t.find_triples(np.array([0, 2, 1]), np.array([8, 1, 3], np.uint64)).tolist() == [1, 2, -1]
-    book = ngram.CountCode(1000).book
-    assert book[t.pair_code[0]] == 5 and abs(book[t.pair_code[3]] / 400 - 1) < 0.02
-
+    t = ngram.Trie.build(9, [pairs, triples], [np.array([5, 1, 2, 400]), np.array([4, 1, 2])], 1000, 0.5).mapped()
+    ranks = t.find_first(np.array([0, 3, 8], np.uint64))
+    assert ranks.tolist() == [0, 1, -1]
+    assert t.find(0, np.array([0, 1, 1, -1]), np.array([4, 0, 2, 0], np.uint64)).tolist() == [1, -1, 2, -1]
+    assert t.find(1, np.array([0, 1, 2]), np.array([8, 3, 1], np.uint64)).tolist() == [1, -1, 2]
+    count, ratio = ngram.CountCode(1000).book, ngram.RatioCode(ngram.least_ratio(1000)).book
+    assert count[t.codes[0][0]] == 5 and abs(count[t.codes[0][3]] / 400 - 1) < 0.02
+    assert np.allclose(ratio[t.codes[1]], [3.5 / 5, 0.5 / 5, 1.5 / 2], rtol=0.04)
+    assert np.allclose(ratio[t.weights[0]], [0.5 * 2 / 5, 0, 0.5 / 2, 0], rtol=0.04)
 
-def test_ngram_scores(spark):
+    rng = np.random.default_rng(1)
+    of = np.sort(rng.integers(0, 5000, 100_000)).astype(np.uint64)
+    keys = np.unique(of * np.uint64(1000) + rng.integers(0, 1000, len(of)).astype(np.uint64))
+    t = ngram.Trie.build(1000, [np.arange(5000, dtype=np.uint64) * np.uint64(7), keys], [np.ones(5000, int), np.ones(len(keys), int)], 10**6, 0.5).mapped()
+    decoded = []
+    whole = ngram.EliasFano.slice
+    monkeypatch.setattr(ngram.EliasFano, "slice", lambda self, i, j: decoded.append(j - i) or whole(self, i, j))
+    k = int(np.searchsorted(keys, 2500 * 1000))
+    assert t.find(1, np.array([2500, 2500]), keys[k : k + 2] % np.uint64(1000)).tolist() == [k, k + 1]
+    assert sum(decoded) < 100
+
+
+@pytest.mark.parametrize("order, hot", [(3, None), (4, None), (4, 3), (5, None)])
+def test_ngram_scores(spark, order, hot):
     rng = random.Random(1)
     rows = [r for r in ODD if r[0] is not None] + [(20 + k, " ".join(rng.choice("a B c dd E".split()) for _ in range(rng.randrange(30))), "s") for k in range(40)]
+    rows += [(None, "a b c", "s"), (90, "long " + "a b " * 40_000, "s")]
     got = {}
-    for r in ngram.score(docs(spark, rows), F.col("doc_id") % 3 != 0, mu2=5.0, mu3=2.0, batch_bytes=300, shard_tokens=100).collect():
+    options = {"order": order, "mu2": 5.0, "discount": 0.75, "batch_bytes": 300, "shard_tokens": 20_000, "hot_tokens": hot}
+    for r in ngram.score(docs(spark, rows), F.col("doc_id") % 3 != 0, **options).collect():
         got[r.doc_id] = r
     assert len(got) == len({i for i, *_ in rows})
     toks = [(i, [w.lower() for w in words(t)] + [""]) for i, t, _ in rows]
-    train = [t for i, t in toks if i % 3 != 0]
-    c1, c2, c3 = (Counter(g for t in train for g in zip(*(t[k:] for k in range(n)))) for n in (1, 2, 3))
-    n, v = sum(c1.values()), len(c1)
+    train = [t for i, t in toks if i is not None and i % 3 != 0]
+    counts = Counter(g for t in train for n in range(1, order + 1) for g in zip(*(t[k:] for k in range(n))))
+    children = Counter(g[:-1] for g in counts if len(g) > 2)
+    n, v = sum(c for g, c in counts.items() if len(g) == 1), sum(len(g) == 1 for g in counts)
     for i, t in toks:
         base = score = 0.0
         for k, w in enumerate(t):
-            p = (c1[w,] + 1) / (n + v + 1)
+            p = (counts[w,] + 1) / (n + v + 1)
             base += math.log10(p)
-            if k >= 1:
-                p = (c2[t[k - 1], w] + 5 * p) / (c1[t[k - 1],] + 5)
-            if k >= 2:
-                p = (c3[t[k - 2], t[k - 1], w] + 2 * p) / (c2[t[k - 2], t[k - 1]] + 2)
+            for m in range(1, min(k, order - 1) + 1):
+                h, c = tuple(t[k - m : k]), counts[tuple(t[k - m : k + 1])]
+                if m == 1:
+                    p = (c + 5 * p) / (counts[h] + 5)
+                elif m == 2 and min(counts[h[0],], counts[h[1],]) >= (hot or 20_000):
+                    p = (c + 5 * p) / (counts[h] + 5)
+                elif counts[h]:
+                    p = max(c - 0.75, 0) / counts[h] + 0.75 * children[h] / counts[h] * p
             score += math.log10(p)
         r = got[i]
-        assert (r.n_tokens, r.n_known, r.train_tokens) == (len(t), sum(c1[w,] > 0 for w in t), n)
-        assert abs(r.base_score - base) < 1e-9 and abs(r.score - score) <= 0.02 * len(t) + 1e-9
+        assert (r.n_tokens, r.n_known, r.train_tokens) == (len(t), sum(counts[w,] > 0 for w in t), n)
+        assert abs(r.base_score - base) < 1e-9 * len(t) + 1e-9 and abs(r.score - score) <= 0.02 * len(t) + 1e-9
 
 
 # -- 3 ---------------------------------------------------------------------------------------------
@@ -118,6 +145,61 @@ def test_packing_small_cases():
         assert cost <= naive
 
 
+def best_fit(lengths, sizes, limit, cost, even=False):
+    """By definition: the tightest open bin that fits, the first of equals' latest; else a new bin of the least cost a token."""
+    room, where, fill, left = [], [], [], sum(lengths)
+    for n in lengths:
+        fits = [(r, -b) for b, r in enumerate(room) if r >= max(n, 1)]
+        if n == 0 and room:
+            where.append(len(room) - 1)
+            continue
+        if n and fits:
+            b = -min(fits)[1]
+        else:
+            permitted = [s for s in sizes if s >= n and (s <= limit or s == min(x for x in sizes if x >= n))]
+            room.append(max(permitted) if even else min(permitted, key=lambda s: (cost(s) / max(min(s, left), 1), -s)))
+            fill.append(0)
+            b = len(room) - 1
+        where.append(b)
+        room[b] -= n
+        fill[b] += n
+        left -= n
+    return where, fill
+
+
+def test_packing_is_best_fit_and_near_the_optimum():
+    sizes, cost = [4, 8, 16], packing.default_cost
+    fitted = lambda fill: sum(cost(min(x for x in sizes if x >= f)) for f in fill)
+
+    def optimum(lengths):
+        """Over all partitions into bins."""
+        best = math.inf
+
+        def go(i, bins):
+            nonlocal best
+            if i == len(lengths):
+                best = min(best, fitted(bins))
+                return
+            for b in range(len(bins)):
+                if bins[b] + lengths[i] <= sizes[-1]:
+                    go(i + 1, bins[:b] + [bins[b] + lengths[i]] + bins[b + 1 :])
+            go(i + 1, [*bins, lengths[i]])
+
+        go(0, [])
+        return best
+
+    for seed in range(120):
+        rng = random.Random(seed)
+        lengths = sorted((rng.randint(0, 16) for _ in range(rng.randint(1, 7))), reverse=True)
+        ways = [(limit, even) for limit in sizes for even in (False, True)]
+        for limit, even in ways:
+            # bins of equal room are interchangeable: contents agree as a multiset
+            assert sorted(packing.pack_limited(lengths, sizes, limit, cost, even)[1]) == sorted(best_fit(lengths, sizes, limit, cost, even)[1])
+        got, least = sum(map(cost, packing.pack(lengths, sizes)[2])), optimum(lengths)
+        assert least <= got <= 1.15 * least
+        assert got == min(fitted(best_fit(lengths, sizes, limit, cost, even)[1]) for limit, even in ways)
+
+
 def test_packing_table(spark):
     rows = ODD + [(30 + k, "w " * (k % 40), "s") for k in range(300)]
     got = packing.pack_documents(docs(spark, rows), mixing.word_count(), sizes=(16, 32, 64), group_pieces=50).collect()
@@ -198,6 +280,31 @@ def test_line_chunks_extend_planted_passages(spark):
     assert not any(left.values())
 
 
+def test_line_chunks_of_a_long_repetitive_text(spark):
+    rng = random.Random(2)
+    chunk = "\n".join(f"repeated line {k} of a chunk that comes again and again" for k in range(12))
+    text = "\n".join(chunk + f"\nown line {k} {rng.random()}" for k in range(8_000))
+    assert len(text) > 5_000_000
+    df = docs(spark, [(1, text, "s"), (2, "head\n" + chunk + "\ntail", "s"), (3, None, None)])
+    for extend in (False, True):
+        began = time.perf_counter()
+        got = {r.doc_id: r for r in line_chunks.dedup_lines(df, extend=extend).collect()}
+        assert time.perf_counter() - began < 120
+        assert got[1].removed_lines > 15_000 and got[3].text is None
+        assert all(f"own line {k} " in got[1].text for k in range(0, 8_000, 397))
+
+
+def test_line_chunks_whose_hashes_collide(spark, monkeypatch):
+    """Different chunks of one hash are told apart by their bytes."""
+    rows = [(k, f"a{k % 3} one\na{k % 3} two\na{k % 3} three\na{k % 3} four\nown {k}", "s") for k in range(30)]
+    df = docs(spark, rows)
+    want = sorted(line_chunks.dedup_lines(df).collect())
+    whole = F.xxhash64
+    monkeypatch.setattr(line_chunks.F, "xxhash64", lambda *c: F.lit(5).cast("long") if any(x == "c.chunk" for x in c if isinstance(x, str)) else whole(*c))
+    assert sorted(line_chunks.dedup_lines(df).collect()) == want
+    assert sum(r.removed_lines for r in want) > 0
+
+
 # -- 5 ---------------------------------------------------------------------------------------------
 
 
@@ -246,6 +353,33 @@ def test_ordinal_grades(spark):
     assert {r.expected_grade for r in ordinal.score(df, empty).collect()} == {0.0}
 
 
+def test_ordinal_fit_climbs_the_likelihood():
+    """Four grades: the fitted model's likelihood, from its definition, is near that of a generic optimiser."""
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(400, 2)).astype(np.float32)
+    latent = x @ np.array([1.5, -1.0]) + rng.logistic(size=400)
+    grade = np.digitize(latent, [-1.5, 0.0, 1.0])
+
+    def likelihood(w, b):
+        tails = 1 / (1 + np.exp(-(x @ w)[:, None] + b[None, :]))
+        edges = np.column_stack([np.ones(400), tails, np.zeros(400)])
+        return np.log(np.maximum(edges[np.arange(400), grade] - edges[np.arange(400), grade + 1], 1e-12)).sum()
+
+    rows = [(np.array([0, 1], np.int32), r) for r in x]
+    model = ordinal.fit_ordinal(rows, grade.tolist(), 1, epochs=40, ridge=0.0)
+    assert model.grades == [0, 1, 2, 3] and (np.diff(model.thresholds) > 0).all()
+    found = likelihood(model.weights, model.thresholds)
+    # steepest ascent with numeric gradients on (weights, first threshold, log gaps)
+    z, step = np.zeros(5), 1e-3
+    whole = lambda z: likelihood(z[:2], z[2] + np.concatenate(([0], np.cumsum(np.exp(z[3:])))))
+    for _ in range(3000):
+        g = np.array([(whole(z + 1e-5 * e) - whole(z - 1e-5 * e)) / 2e-5 for e in np.eye(5)])
+        z = z + step * g
+    assert found > whole(z) - 0.02 * abs(whole(z))
+    score = x @ model.weights
+    assert np.allclose(model.expected(score), sum(model.tails(score).T))
+
+
 def test_segments_are_maximal():
     """Against the definition: grow from the best segment, then left and right of it."""
 
@@ -456,6 +590,31 @@ def test_main_text(spark):
     assert got.columns == ["page_id", "url", "text"] and sorted((r.page_id, r.text) for r in got.collect()) == [(1, want), (2, ""), (2, "")]
 
 
+def test_cut_turns_the_classifier():
+    """A sentence in a footer looks like content, a short item of an article like boilerplate: the ties turn both."""
+    page = "<body><nav><a href=/>Home</a></nav><article><h2>Hi</h2><p>A long sentence that reads like an article, with words enough to be one.</p><ul><li>Eggs<li>Flour and milk</ul><p>Another sentence that ends the text, as they do.</p></article><footer><p>All rights of this very long sentence are reserved, in every land and on every sea.</p></footer></body>"
+    found = {b.text: (price > 0, content) for b, price, content in html_cut.labels(page)}
+    assert found["Eggs"] == (False, True) and found["Hi"][1]
+    assert found["All rights of this very long sentence are reserved, in every land and on every sea."] == (True, False)
+    assert html_cut.main_text(page).split("\n")[1:4] == ["A long sentence that reads like an article, with words enough to be one.", "Eggs", "Flour and milk"]
+    comments = "<main><p>The text of the page, a sentence long enough to be read.</p><div class=comments><article><p>I like the text of this page, it was a very good read.</p></article></div></main>"
+    assert html_cut.main_text(comments) == "The text of the page, a sentence long enough to be read."
+    plain = "<div>Some plain text in a page without any telling markup, which is long.</div><div><a href=x>Link</a></div>"
+    assert html_cut.main_text(plain) == "Some plain text in a page without any telling markup, which is long."
+
+
+@pytest.mark.parametrize("part, last", [("<div>a word ", ""), ("<div>", "</p>"), ("<b>x", "</i>"), ("<svg>", ""), ("<p><body><h1>x", ""), ("<li>x", ""), ("<ul><li><a href=x>y", "")])
+def test_pages_of_open_tags_take_linear_time(part, last):
+    def seconds(n):
+        page = part * n + last * n
+        began = time.perf_counter()
+        html_cut.main_text(page)
+        return time.perf_counter() - began
+
+    seconds(500)
+    assert seconds(16_000) < 40 * seconds(1_000) + 0.5
+
+
 # -- all of them on an empty table ------------------------------------------------------------------
 
 

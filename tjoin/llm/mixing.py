@@ -22,7 +22,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tjoin.llm.common import WORD, Scratch, text_of
+from tjoin.llm.common import WORD, Scratch, free_name, text_of
 
 #: Cells of the rank in which sizes are summed first.
 CELLS = 1 << 14
@@ -137,13 +137,13 @@ def mix_documents(docs: DataFrame, size: Column, key: str = "doc_id", text: str
     Copies of rows that agree in key and text are dealt evenly among them.
     """
     scratch = Scratch(docs.sparkSession, "mixed")
-    mark = F.xxhash64(F.col(text))
-    tagged = docs.withColumn("_mix_key", F.struct(F.col(key).alias("k"), mark.alias("x")))
-    got = mix(tagged, size, key="_mix_key", draw=uniform(key, options.pop("seed", "mix")), **options)
-    dealt = scratch.write(got.groupBy("_mix_key").agg(F.sum("copies").alias("total"), F.count("*").alias("rows")).filter("total > 0"))
-    met = tagged.join(dealt.withColumnRenamed("_mix_key", "_mix_of"), F.col("_mix_key").eqNullSafe(F.col("_mix_of")))
-    nth = F.row_number().over(Window.partitionBy("_mix_of").orderBy(F.lit(0))) - 1
-    single = met.filter("rows = 1").withColumn("_mix_n", F.col("total"))
-    several = met.filter("rows > 1").withColumn("_mix_n", F.floor(F.col("total") / F.col("rows")) + (nth < F.col("total") % F.col("rows")).cast("int"))
-    rows = single.unionByName(several).filter("_mix_n > 0")
-    return rows.select(*[F.col(f"`{c}`") for c in docs.columns], F.explode(F.sequence(F.lit(1), F.col("_mix_n").cast("int"))).alias("_mix_copy")).drop("_mix_copy")
+    own, of, n, rows, total, copy = (free_name(docs, f"mix_{c}") for c in ("own", "of", "n", "rows", "total", "copy"))
+    tagged = docs.withColumn(own, F.struct(F.col(f"`{key}`").alias("k"), F.xxhash64(F.col(f"`{text}`")).alias("x")))
+    got = mix(tagged, size, key=own, draw=uniform(key, options.pop("seed", "mix")), **options)
+    dealt = got.groupBy(F.col(own).alias(of)).agg(F.sum("copies").alias(total), F.count("*").alias(rows)).filter(F.col(total) > 0)
+    met = tagged.join(scratch.write(dealt), F.col(own).eqNullSafe(F.col(of)))
+    nth = F.row_number().over(Window.partitionBy(of).orderBy(F.lit(0))) - 1
+    single = met.filter(F.col(rows) == 1).withColumn(n, F.col(total))
+    several = met.filter(F.col(rows) > 1).withColumn(n, F.floor(F.col(total) / F.col(rows)) + (nth < F.col(total) % F.col(rows)).cast("int"))
+    out = single.unionByName(several).filter(F.col(n) > 0)
+    return out.select(*[F.col(f"`{c}`") for c in docs.columns], F.explode(F.sequence(F.lit(1), F.col(n).cast("int"))).alias(copy)).drop(copy)

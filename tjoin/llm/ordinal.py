@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from tjoin.llm.common import arrow_schema, struct_of, text_of
+from tjoin.llm.common import arrow_schema, free_name, struct_of, text_of
 
 _RUN = re.compile(r"[A-ZÀ-ÖØ-Þ]+|[a-zß-öø-ÿ]+|\d+|[^\w\s]+|\w+")
 _SHAPES = str.maketrans({**{c: "A" for c in map(chr, range(65, 91))}, **{c: "a" for c in map(chr, range(97, 123))}, **{c: "0" for c in "0123456789"}})
@@ -36,7 +36,7 @@ _SHAPES = str.maketrans({**{c: "A" for c in map(chr, range(65, 91))}, **{c: "a"
 
 def _shape(word: str) -> str:
     """Letter case, digits and marks of a word, runs shortened."""
-    s = "".join("A" if c.isupper() else "a" if c.isalpha() else "0" if c.isdigit() else c for c in word[:32])
+    s = "".join("A" if c.isupper() else "a" if c.isalpha() else "0" if c.isdigit() else c for c in word)
     return re.sub(r"(.)\1+", r"\1", s)
 
 
@@ -181,12 +181,15 @@ SCORED = "expected_grade double, tail double, keep boolean"
 
 
 def score(docs: DataFrame, model: OrdinalModel, wanted: int | None = None, at_least: float = 0.5, text: str = "text") -> DataFrame:
-    """Add expected_grade, tail = P(grade >= wanted; the highest by default) and keep = tail >= at_least."""
+    """Add expected_grade, tail = P(grade >= wanted; the highest by default) and keep = tail >= at_least.
+
+    A new column whose name the table has already gets underscores behind it.
+    """
     top = model.grades[-1] if wanted is None else wanted
     column = sum(g < top for g in model.grades) - 1
-    names = SCORED.split(", ")
-    kept = [f for f in docs.schema.fields if f.name not in {n.split()[0] for n in names}]
-    schema = T.StructType([*kept, *struct_of(SCORED).fields])
+    kept = docs.schema.fields
+    schema = T.StructType([*kept, *(T.StructField(free_name(docs, f.name), f.dataType) for f in struct_of(SCORED).fields)])
+    source = free_name(docs, "scored_text")
     into = arrow_schema(schema)
     shared = docs.sparkSession.sparkContext.broadcast(model)  # of a fixed size, 2**bits weights
 
@@ -194,7 +197,7 @@ def score(docs: DataFrame, model: OrdinalModel, wanted: int | None = None, at_le
         m = shared.value
         hasher = Hasher(m.bits)
         for b in batches:
-            s = np.array([float(m.weights[a] @ x) for a, x in map(hasher, (t or "" for t in b.column("_text").to_pylist()))])
+            s = np.array([float(m.weights[a] @ x) for a, x in map(hasher, (t or "" for t in b.column(source).to_pylist()))])
             if len(m.thresholds) and len(s):
                 tail = np.ones(len(s)) if column < 0 else m.tails(s)[:, min(column, len(m.thresholds) - 1)] * (top <= m.grades[-1])
                 expected = m.expected(s)
@@ -203,4 +206,4 @@ def score(docs: DataFrame, model: OrdinalModel, wanted: int | None = None, at_le
             columns = [b.column(f.name).cast(into.field(f.name).type) for f in kept]
             yield pa.RecordBatch.from_arrays([*columns, pa.array(expected, pa.float64()), pa.array(tail, pa.float64()), pa.array(tail >= at_least)], schema=into)
 
-    return docs.select(*[F.col(f"`{f.name}`") for f in kept], text_of(text).alias("_text")).mapInArrow(run, schema)
+    return docs.select(*[F.col(f"`{f.name}`") for f in kept], text_of(text).alias(source)).mapInArrow(run, schema)

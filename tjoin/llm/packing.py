@@ -4,8 +4,8 @@ Texts longer than the largest size are cut into pieces of that size; nothing is
 dropped or shortened.  Pieces are dealt to groups of bounded size; a group is packed by
 best fit in falling order of length.  All permitted sizes are weighed jointly: for
 each size as the upper limit, a new bin gets the size with the least cost for the
-tokens it can still expect; each finished bin is downsized to the smallest size that
-holds its contents; the limit with the least total cost wins.
+tokens it can still expect, or always the limit; each finished bin is downsized to the
+smallest size that holds its contents; the packing with the least total cost wins.
 
 Defined results: a null length counts as zero; a text of length zero is one piece of
 length zero; ties in length are ordered by key, null last; repeated rows are packed
@@ -31,9 +31,11 @@ def default_cost(size: int) -> float:
     return size + 16.0
 
 
-def pack_limited(lengths: Sequence[int], sizes: Sequence[int], limit: int, cost: Callable[[int], float]) -> tuple[list[int], list[int]]:
+def pack_limited(lengths: Sequence[int], sizes: Sequence[int], limit: int, cost: Callable[[int], float], even: bool = False) -> tuple[list[int], list[int]]:
     """Bin of each piece and contents of each bin, opening no size over ``limit`` unless a piece needs it.
 
+    ``even``: every bin is opened at the limit, not at the size of the least cost for what is left.
+
     Open bins are kept by the room they have left, a bit for each value that occurs,
     so the tightest bin that fits is found at once.
     """
@@ -52,7 +54,7 @@ def pack_limited(lengths: Sequence[int], sizes: Sequence[int], limit: int, cost:
             continue
         else:
             allowed = [s for s in sizes if s >= n and (s <= limit or s == min(x for x in sizes if x >= n))]
-            room = min(allowed, key=lambda s: (cost(s) / max(min(s, left), 1), -s))
+            room = max(allowed) if even else min(allowed, key=lambda s: (cost(s) / max(min(s, left), 1), -s))
             b = len(fill)
             fill.append(0)
         where.append(b)
@@ -68,8 +70,8 @@ def pack_limited(lengths: Sequence[int], sizes: Sequence[int], limit: int, cost:
 def pack(lengths: Sequence[int], sizes: Sequence[int], cost: Callable[[int], float] = default_cost) -> tuple[list[int], list[int], list[int]]:
     """(bin of each piece, contents of each bin, size of each bin); lengths in falling order."""
     sizes, best = sorted(sizes), None
-    for limit in sizes:
-        where, fill = pack_limited(lengths, sizes, limit, cost)
+    for limit, even in [(s, e) for s in sizes for e in (False, True)]:
+        where, fill = pack_limited(lengths, sizes, limit, cost, even)
         fitted = [sizes[bisect_left(sizes, f)] for f in fill]
         total = sum(map(cost, fitted))
         if best is None or total < best[0]:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tjoin.llm import blocks, html_cut, line_chunks, mixing, ngram, ordinal, packing, simhash, tiff, toxicity
@@ -13,13 +13,18 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def held(modulus: int, rest: int) -> Column:
+    """Whether a row is held out; rows with a null doc_id are not."""
+    return F.coalesce(crc_mod("doc_id", modulus) == rest, F.lit(False))
+
+
 def op1_block_naming(spark: SparkSession, sf_dir: str) -> DataFrame:
     return blocks.exact_groups(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def op2_ngram_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    held_out = crc_mod("doc_id", 7) == 2
+    held_out = held(7, 2)
     scored = ngram.score(docs, ~held_out)
     return scored.select("doc_id", held_out.alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
 
@@ -43,7 +48,7 @@ def op5_tiff(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    held_out = crc_mod("doc_id", 5) == 0
+    held_out = held(5, 0)
     model = ordinal.fit(docs, table(spark, sf_dir, "labels").filter(~held_out))
     return ordinal.score(docs, model).select("doc_id", held_out.alias("held_out"), "expected_grade", "tail", "keep")
 
@@ -53,7 +58,7 @@ def op7_toxic_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
     labels = table(spark, sf_dir, "labels").filter(crc_mod("doc_id", 5) != 0)
     scored = toxicity.toxicity(docs, labels)
     s = F.col("toxicity.score")
-    return scored.select("doc_id", (crc_mod("doc_id", 5) == 0).alias("held_out"), s.alias("score"), (s >= 0.5).cast("int").alias("predicted"), F.size("toxicity.passages").alias("n_passages"))
+    return scored.select("doc_id", held(5, 0).alias("held_out"), s.alias("score"), (s >= 0.5).cast("int").alias("predicted"), F.size("toxicity.passages").alias("n_passages"))
 
 
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from tjoin.llm.common import arrow_schema, struct_of
+from tjoin.llm.common import arrow_schema, free_name, struct_of
 
 # Fixed values of the format: field types and their bytes, tags, compression codes.
 TYPE_BYTES = {1: 1, 2: 1, 3: 2, 4: 4, 5: 8, 6: 1, 7: 1, 8: 2, 9: 4, 10: 8, 11: 4, 12: 8}
@@ -334,13 +334,14 @@ def store(docs: DataFrame, content: str = "text", media: str = "media", compress
     kept = [f for f in docs.schema.fields if f.name != media]
     schema = T.StructType([*kept, T.StructField(media, T.BinaryType())])
     into = arrow_schema(schema)
+    source = free_name(docs, "content")
 
     def run(batches):
         for b in batches:
-            coded = [write_tiff([payload_image(x or b"")], compression, predictor) for x in b.column("_content").to_pylist()]
+            coded = [write_tiff([payload_image(x or b"")], compression, predictor) for x in b.column(source).to_pylist()]
             yield pa.RecordBatch.from_arrays([*(b.column(f.name).cast(into.field(f.name).type) for f in kept), pa.array(coded, pa.binary())], schema=into)
 
-    return docs.select(*[F.col(f"`{f.name}`") for f in kept], F.col(content).cast("binary").alias("_content")).mapInArrow(run, schema)
+    return docs.select(*[F.col(f"`{f.name}`") for f in kept], F.col(f"`{content}`").cast("binary").alias(source)).mapInArrow(run, schema)
 
 
 PAGE_FIELDS = "page int, width int, height int, samples int, bits int, compression string, layout string, pixels binary, error string"
@@ -351,13 +352,16 @@ def read_pages(files: DataFrame, media: str = "media", features=None, feature_sc
 
     features: a function (file bytes, Page) -> tuple for ``feature_schema``, run where
     the page is decoded so that pixels need not travel; set ``pixels=False`` then.
+    A new field whose name the table has already gets underscores behind it.
     """
     kept = [f for f in files.schema.fields if f.name != media]
-    page_schema = struct_of(PAGE_FIELDS)
-    extra = feature_schema.fields if feature_schema else []
-    schema = T.StructType([*kept, *page_schema.fields, *extra])
+    rest = files.drop(media)
+    new = [T.StructField(free_name(rest, f.name), f.dataType) for f in [*struct_of(PAGE_FIELDS).fields, *(feature_schema.fields if feature_schema else [])]]
+    n_fields = len(struct_of(PAGE_FIELDS).fields)
+    extra = new[n_fields:]
+    schema = T.StructType([*kept, *new])
     into = arrow_schema(schema)
-    names = page_schema.fieldNames()
+    names = [f.name for f in new[:n_fields]]
 
     def run(batches):
         for b in batches:
@@ -375,7 +379,7 @@ def read_pages(files: DataFrame, media: str = "media", features=None, feature_sc
             columns += [pa.array(v, into.field(f.name).type) for f, v in zip(extra, more, strict=True)]
             yield pa.RecordBatch.from_arrays(columns, schema=into)
 
-    return files.select(*[F.col(f"`{f.name}`") for f in kept], media).mapInArrow(run, schema)
+    return files.select(*[F.col(f"`{f.name}`") for f in kept], F.col(f"`{media}`")).mapInArrow(run, schema)
 
 
 DIGEST = struct_of("payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")

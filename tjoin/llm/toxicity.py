@@ -23,6 +23,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -209,12 +210,22 @@ def training_sample(docs: DataFrame, labels: DataFrame, label: str, max_rows: in
     return docs.select(F.col(key).alias("_key"), text_of(text).alias("_text")).join(F.broadcast(picked), "_key")
 
 
+def occurrences(batches):
+    """For mapInArrow over (_label, _text): (_label, w, at), the words of a text, each with a hash of itself and the words beside it."""
+    for b in batches:
+        for y, t in zip(b.column("_label").to_pylist(), b.column("_text"), strict=True):
+            ws = tokens(t.as_py())
+            around = [xxhash.xxh64_intdigest(" ".join(x).encode("utf-8", "surrogatepass")) for x in zip(["", *ws], ws, [*ws[1:], ""], strict=False)]
+            seen = dict(zip(around, ws, strict=True))
+            at = np.fromiter(seen, np.uint64, len(seen)).view(np.int64)
+            yield pa.record_batch([pa.array([y] * len(seen), pa.int32()), pa.array(seen.values(), pa.string()), pa.array(at)], names=["_label", "w", "at"])
+
+
 def fit(
     docs: DataFrame,
     labels: DataFrame,
     label: str = "toxic",
     max_training_rows: int = 20_000,
-    max_words: int = 20_000,
     prior_mass: float = 500.0,
     min_z: float = 5.0,
     prior_floor: float = 0.5,
@@ -222,45 +233,57 @@ def fit(
 ) -> ToxicityModel:
     """Learn word weights, the extreme-value law and the link from labelled rows.
 
-    max_training_rows bounds the labelled texts that are read into the model,
-    max_words the tokens that get a weight (those furthest from chance stay); a token needs a
-    likelihood-ratio root of ``min_z``.
+    max_training_rows bounds the labelled texts that are learnt from, and with them the model;
+    a token needs a likelihood-ratio root of ``min_z``.
     """
-    sample = training_sample(docs, labels, label, max_training_rows)
-    words = F.regexp_extract_all(F.lower("_text"), F.lit(r"(?U)(\w+)"), F.lit(1))
+    scratch = Scratch(docs.sparkSession, "toxicity")
+    sample = scratch.write(training_sample(docs, labels, label, max_training_rows))
     # an occurrence with the words beside it: passages that copies repeat are one each
-    beside = F.transform("ws", lambda w, i: F.struct(w.alias("w"), F.xxhash64(F.get("ws", i - 1), w, F.get("ws", i + 1)).alias("at")))
-    once = sample.select("_label", words.alias("ws")).select("_label", F.explode(beside).alias("o")).select("_label", "o.w", "o.at").distinct()
+    once = sample.select("_label", "_text").mapInArrow(occurrences, T.StructType([T.StructField("_label", T.IntegerType()), T.StructField("w", T.StringType()), T.StructField("at", T.LongType())])).distinct()
     stems = [F.when(F.length("w") > n, F.concat(F.substring("w", 1, n), F.lit("*"))) for n in STEMS]
     toxic = F.sum("_label").cast("long")
     by_word = once.groupBy("w").agg(toxic.alias("t"), (F.count("*") - toxic).alias("c"))
-    by_word = Scratch(docs.sparkSession, "toxicity").write(by_word)
+    by_word = scratch.write(by_word)
     totals = by_word.agg(F.sum("t").alias("t"), F.sum("c").alias("c")).first()
     n_t, n_c = float(totals["t"] or 0), float(totals["c"] or 0)
     if not n_t or not n_c:
         return ToxicityModel()
     counts = by_word.select(F.explode(F.array_compact(F.array(F.col("w"), *stems))).alias("w"), "t", "c").groupBy("w").agg(F.sum("t").alias("t"), F.sum("c").alias("c"))
     delta, z = log_odds(F.col("t"), F.col("c"), n_t, n_c, prior_mass, prior_floor)
-    kept = counts.select("w", "c", delta.alias("d"), z.alias("z")).filter((F.col("z") >= min_z) & (F.col("d") > drift)).orderBy(F.desc("z"), "w").limit(max_words).collect()
+    kept = counts.select("w", "c", delta.alias("d"), z.alias("z")).filter((F.col("z") >= min_z) & (F.col("d") > drift)).collect()
+    kept.sort(key=lambda r: r["w"])
     model = ToxicityModel(weights={r["w"]: r["d"] for r in kept}, drift=drift)
     model.decay = fit_decay(model.weights, {r["w"]: r["c"] / n_c for r in kept}, drift)
 
     packed = model.dumps()
-    schema = T.StructType([T.StructField(c, t) for c, t in (("label", T.IntegerType()), ("n", T.LongType()), ("found", T.ArrayType(T.DoubleType())))])
+    schema = T.StructType([T.StructField(c, t) for c, t in (("label", T.IntegerType()), ("n", T.LongType()), ("best", T.DoubleType()), ("found", T.ArrayType(T.DoubleType())))])
     into = arrow_schema(schema)
 
     def measure(batches):
         m = ToxicityModel.loads(packed)
         for b in batches:
             rows = [(y, *m.segments(t)) for y, t in zip(b.column("_label").to_pylist(), b.column("_text").to_pylist(), strict=True)]
-            yield pa.record_batch([[r[0] for r in rows], [r[1] for r in rows], [sorted((s for *_, s in r[2]), reverse=True)[:64] for r in rows]], schema=into)
+            found = [[s for *_, s in r[2]] for r in rows]
+            yield pa.record_batch([[r[0] for r in rows], [r[1] for r in rows], [max(f, default=0.0) for f in found], found], schema=into)
 
-    seen = [(r["label"], r["n"], r["found"]) for r in sample.select("_label", "_text").mapInArrow(measure, schema).collect()]
-    clean = [(n, max(f, default=0.0)) for y, n, f in seen if not y]
-    mass = sum(max(n, 1) * math.exp(-min(model.decay * s, 700.0)) for n, s in clean)
+    measured = scratch.write(sample.select("_label", "_text").mapInArrow(measure, schema))
+    clean = measured.filter("label = 0").select("n", "best").collect()  # numbers of a bounded sample
+    mass = math.fsum(max(r["n"], 1) * math.exp(-min(model.decay * r["best"], 700.0)) for r in clean)
     model.scale = min(max(len(clean) / mass if mass else 1.0, 1e-6), 10.0)
-    x = np.array([model.evidence(n, [(0, 0, s) for s in f]) for _, n, f in seen])
-    y = np.array([float(y) for y, *_ in seen])
+
+    fitted = model.dumps()
+    shown = T.StructType([T.StructField("label", T.IntegerType()), T.StructField("evidence", T.DoubleType())])
+
+    def weigh(batches):
+        m = ToxicityModel.loads(fitted)
+        for b in batches:
+            e = [m.evidence(n, [(0, 0, s) for s in f]) for n, f in zip(b.column("n").to_pylist(), b.column("found").to_pylist(), strict=True)]
+            yield pa.record_batch([b.column("label"), pa.array(e, pa.float64())], schema=arrow_schema(shown))
+
+    pairs = sorted((r["label"], r["evidence"]) for r in measured.select("label", "n", "found").mapInArrow(weigh, shown).collect())
+    scratch.drop(sample, by_word, measured)
+    x = np.array([e for _, e in pairs])
+    y = np.array([float(label) for label, _ in pairs])
     model.prior = float(y.mean())
     model.intercept, model.slope = fit_link(x, y)
     return model
@@ -279,7 +302,8 @@ SCORED = T.StructType(
 def score(docs: DataFrame, model: ToxicityModel, text: str = "text", level: float = 0.05, name: str = "toxicity") -> DataFrame:
     """Add a struct column ``name``: score, n_words, evidence, significant passages (word spans).
 
-    The model is bounded by ``max_words``, so it travels with the function.
+    The model is bounded by the training sample, so it travels with the function.  A column
+    that has the name already is replaced.
     """
     packed = model.dumps()
     keep = [c for c in docs.columns if c != name]
