@@ -31,7 +31,6 @@ from pyspark.sql import functions as F
 
 from tjoin.llm.common import Scratch, arrow_schema, struct_of
 
-_BITS = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little").astype(np.int64)
 #: Odd multipliers (fixed values) that draw further words from a shingle's hash.
 _MIX = (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)
 
@@ -51,35 +50,107 @@ def shingle_hashes(text: str, words: int, seed: int = 42) -> np.ndarray:
 
 
 def words_from(hashes: np.ndarray, count: int) -> np.ndarray:
-    """``count`` 64-bit words from each hash, the first the hash itself."""
-    out = np.empty((count, len(hashes)), np.uint64)
-    out[0] = hashes
+    """``count`` 64-bit words from each hash along a new axis before the last, the first the hash itself."""
+    step = np.array([_MIX[0] * k & (2**64 - 1) for k in range(count)], np.uint64)[:, None]
     with np.errstate(over="ignore"):
-        for k in range(1, count):
-            z = hashes + np.uint64(_MIX[0] * k & (2**64 - 1))
-            z = (z ^ (z >> np.uint64(30))) * np.uint64(_MIX[1])
-            z = (z ^ (z >> np.uint64(27))) * np.uint64(_MIX[2])
-            out[k] = z ^ (z >> np.uint64(31))
+        z = hashes[..., None, :] + step
+        z ^= z >> np.uint64(30)
+        z *= np.uint64(_MIX[1])
+        z ^= z >> np.uint64(27)
+        z *= np.uint64(_MIX[2])
+        z ^= z >> np.uint64(31)
+    z[..., 0, :] = hashes
+    return z
+
+
+def majority(rows: np.ndarray, least: np.ndarray) -> np.ndarray:
+    """For each row of 64-bit words the word of the bits that at least ``least`` of them have.
+
+    Bits are added up in columns: three words of one weight make one of it and a carry, so
+    every step works on whole words of all rows at once.
+    """
+    planes = []
+    while rows.shape[1]:
+        carries = []
+        while rows.shape[1] > 1:
+            t = max(rows.shape[1] // 3, 1)
+            x, y = rows[:, :t], rows[:, t : 2 * t]
+            z, rest = rows[:, 2 * t : 3 * t], rows[:, 3 * t :]
+            half = x ^ y
+            if z.shape[1]:
+                carries.append((x & y) | (z & half))
+                half ^= z
+            else:
+                carries.append(x & y)
+            rows = np.concatenate([half, rest], axis=1) if rest.shape[1] else half
+        planes.append(rows[:, 0])
+        rows = np.concatenate(carries, axis=1) if carries else rows[:, :0]
+    whole = np.uint64(2**64 - 1)
+    above, level = np.zeros(len(least), np.uint64), np.full(len(least), whole)
+    for j in range(max(len(planes), int(least.max(initial=0)).bit_length()) - 1, -1, -1):
+        c = planes[j] if j < len(planes) else np.zeros(len(least), np.uint64)
+        wanted = np.where(least >> j & 1, whole, np.uint64(0))
+        above |= level & c & ~wanted
+        level &= ~(c ^ wanted)
+    return above | level
+
+
+#: Words that are added up at a time.
+BLOCK_WORDS = 1 << 17
+
+
+def bits_of(hashes: list[np.ndarray], count: int) -> list[bytes]:
+    """``count`` little-endian words for each text: the bits that over half of its shingles' words have.
+
+    Texts of about one length are worked off together, filled up with zeros; words of a very long
+    text one after another.
+    """
+    out: list[bytes] = [b""] * len(hashes)
+    order = sorted(range(len(hashes)), key=lambda i: len(hashes[i]))
+    at = 0
+    while at < len(order):
+        end, longest = at + 1, len(hashes[order[at]])
+        while end < len(order) and (end + 1 - at) * count * len(hashes[order[end]]) <= BLOCK_WORDS:
+            longest = len(hashes[order[end]])
+            end += 1
+        some = [hashes[i] for i in order[at:end]]
+        sizes = np.array([len(h) for h in some])
+        filled = np.zeros((len(some), longest), np.uint64)
+        for row, h in zip(filled, some, strict=True):
+            row[: len(h)] = h
+        within = np.arange(longest) < sizes[:, None]
+        made = np.empty((len(some), count), "<u8")
+        step = max(1, BLOCK_WORDS // max(len(some) * longest, 1))
+        every = words_from(filled, count) if step >= count else None
+        for k in range(0, count, step):
+            part = every if every is not None else np.stack([word_from(filled, j) for j in range(k, min(k + step, count))], axis=1)
+            part = np.where(within[:, None, :], part, np.uint64(0))
+            rows = part.reshape(len(some) * part.shape[1], longest)
+            made[:, k : k + part.shape[1]] = majority(rows, np.repeat(sizes // 2 + 1, part.shape[1])).reshape(len(some), -1)
+        for i, row in zip(order[at:end], made, strict=True):
+            out[i] = row.tobytes()
+        at = end
     return out
 
 
-def majority(hashes: np.ndarray) -> int:
-    """The 64-bit word with the bits that over half of the hashes have."""
-    n = len(hashes)
-    if not n:
-        return 0
-    if n < 48:
-        ones = np.unpackbits(hashes.view(np.uint8).reshape(n, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
-    else:
-        columns = hashes.view(np.uint8).reshape(n, 8)
-        ones = np.concatenate([np.bincount(columns[:, k], minlength=256) @ _BITS for k in range(8)])
-    return int(np.packbits(ones * 2 > n, bitorder="little").view(np.uint64)[0])
+def word_from(hashes: np.ndarray, k: int) -> np.ndarray:
+    """The k-th of ``words_from`` alone."""
+    if not k:
+        return hashes
+    with np.errstate(over="ignore"):
+        z = hashes + np.uint64(_MIX[0] * k & (2**64 - 1))
+        z = (z ^ (z >> np.uint64(30))) * np.uint64(_MIX[1])
+        z = (z ^ (z >> np.uint64(27))) * np.uint64(_MIX[2])
+    return z ^ (z >> np.uint64(31))
 
 
 def fingerprint(text: str | None, words: int = 3, count: int = 1) -> bytes:
     """``count`` little-endian 64-bit words."""
-    hashes = shingle_hashes(text or "", words)
-    return b"".join(majority(np.ascontiguousarray(w)).to_bytes(8, "little") for w in words_from(hashes, count))
+    return bits_of([shingle_hashes(text or "", words)], count)[0]
+
+
+#: Texts whose shingles are held at a time.
+TEXTS_AT_ONCE = 256
 
 
 def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", words: int = 3, count: int = 1, more: int = 0) -> DataFrame:
@@ -88,12 +159,14 @@ def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", words
     into = arrow_schema(schema)
 
     def run(batches):
-        for b in batches:
-            made = [fingerprint(t, words, count + more) for t in b.column("t").to_pylist()]
-            parts = [pa.array([m[: 8 * count] for m in made], pa.binary()), pa.array([m[8 * count :] for m in made], pa.binary())]
-            yield pa.RecordBatch.from_arrays([*parts, b.column("key").cast(into.field("key").type)], schema=into)
+        for whole in batches:
+            for at in range(0, whole.num_rows, TEXTS_AT_ONCE):
+                b = whole.slice(at, TEXTS_AT_ONCE)
+                made = bits_of([shingle_hashes(t or "", words) for t in b.column("t").to_pylist()], count + more)
+                parts = [pa.array([m[: 8 * count] for m in made], pa.binary()), pa.array([m[8 * count :] for m in made], pa.binary())]
+                yield pa.RecordBatch.from_arrays([*parts, b.column("key").cast(into.field("key").type)], schema=into)
 
-    return docs.select(F.col(key).alias("key"), F.col(text).cast("string").alias("t")).mapInArrow(run, schema)
+    return docs.select(F.col(f"`{key}`").alias("key"), F.col(f"`{text}`").cast("string").alias("t")).mapInArrow(run, schema)
 
 
 def pigeonhole(bits: int, distance: int, blocks: int) -> list[int]:
@@ -385,13 +458,12 @@ def sketches(docs: DataFrame, tag: str, key: str, text: str, words: int) -> Data
     into = arrow_schema(schema)
 
     def run(batches):
-        for b in batches:
-            digests, bits = [], []
-            for t in b.column("t").to_pylist():
-                found = shingle_set(t, words)
-                digests.append(xxhash.xxh128_digest(found.tobytes()))
-                bits.append(b"".join(majority(np.ascontiguousarray(w)).to_bytes(8, "little") for w in words_from(found, SKETCH_WORDS)))
-            yield pa.RecordBatch.from_arrays([b.column("tag"), pa.array(digests, pa.binary()), pa.array(bits, pa.binary()), b.column("key").cast(into.field("key").type)], schema=into)
+        for whole in batches:
+            for at in range(0, whole.num_rows, TEXTS_AT_ONCE):
+                b = whole.slice(at, TEXTS_AT_ONCE)
+                found = [shingle_set(t, words) for t in b.column("t").to_pylist()]
+                digests = [xxhash.xxh128_digest(x.tobytes()) for x in found]
+                yield pa.RecordBatch.from_arrays([b.column("tag"), pa.array(digests, pa.binary()), pa.array(bits_of(found, SKETCH_WORDS), pa.binary()), b.column("key").cast(into.field("key").type)], schema=into)
 
     return docs.select(F.col(tag).alias("tag"), F.col(key).alias("key"), F.col(text).cast("string").alias("t")).mapInArrow(run, schema)
 
