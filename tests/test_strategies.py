@@ -5,6 +5,7 @@ from __future__ import annotations
 import random
 from functools import partial
 
+import pyarrow as pa
 import pytest
 from helpers import brute_join, listed, random_rows, relations
 
@@ -180,3 +181,24 @@ def test_empty_relation(spark):
     rels = relations(spark, q, rows)
     for strategy in (acyclic_join, core_interval, bag_join, core_residual, decomp_sweep):
         assert listed(strategy(q, rels)) == []
+
+
+def test_naive_sweep_writes_no_snapshots(spark):
+    """Snapshots live in the tasks that join them: no join or written table in the plan, in many slabs, parts and blocks."""
+    from tjoin.operators import sweep
+
+    q = line(3)
+    rows = random_rows(q, 5, n=20)
+    rels = relations(spark, q, rows)
+    found = naive_sweep(q, rels, 1, width=4, group_rows=5)
+    assert "Join" not in found._jdf.queryExecution().executedPlan().toString()
+    assert listed(found) == brute_join(q, rows, 1)
+    t = [("r1", None, 1, None, None, 0, 5), ("r2", None, 1, 2, None, 1, 9), ("r3", None, None, 2, 7, 2, 8), ("r3", None, None, None, 7, 2, 8)]
+    into = pa.schema([*((a, pa.int64()) for a in q.attributes), ("t_lo", pa.int64()), ("t_hi", pa.int64())])
+    table = pa.table(dict(zip(("_rel", *q.attributes, "t_lo", "t_hi"), map(list, zip(*t, strict=True)), strict=True)), schema=pa.schema([("_rel", pa.string()), *into]))
+    held, sweep.SNAPSHOT_ROWS = sweep.SNAPSHOT_ROWS, 1
+    try:
+        got = [r for b in sweep.sweep_snapshots(q, table, q.names, (0, 20), into) for r in b.to_pylist()]
+    finally:
+        sweep.SNAPSHOT_ROWS = held
+    assert got == [{"x1": None, "x2": 1, "x3": 2, "x4": 7, "t_lo": 2, "t_hi": 5}]
