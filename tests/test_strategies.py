@@ -202,3 +202,13 @@ def test_naive_sweep_writes_no_snapshots(spark):
     finally:
         sweep.SNAPSHOT_ROWS = held
     assert got == [{"x1": None, "x2": 1, "x3": 2, "x4": 7, "t_lo": 2, "t_hi": 5}]
+
+
+def test_match_then_check_writes_no_match(spark, monkeypatch):
+    """Every match is made and tested, none is written; rings are matched from two halves."""
+    from tjoin.operators import baselines
+
+    monkeypatch.setattr(baselines, "cut", lambda df, label="cut": pytest.fail(f"wrote {label}"))
+    for q in (line(3), cycle(4), cycle(5)):
+        rows = random_rows(q, 8, n=8)
+        assert listed(match_then_check(q, relations(spark, q, rows), 1)) == brute_join(q, rows, 1)
