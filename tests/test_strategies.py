@@ -212,3 +212,15 @@ def test_match_then_check_writes_no_match(spark, monkeypatch):
     for q in (line(3), cycle(4), cycle(5)):
         rows = random_rows(q, 8, n=8)
         assert listed(match_then_check(q, relations(spark, q, rows), 1)) == brute_join(q, rows, 1)
+
+
+def test_core_of_a_ring_is_no_product(spark):
+    """Core tuples are those for which both outer parts have rows that meet."""
+    from tjoin.operators.hybrid import _met_core
+
+    q = cycle(4)
+    rows = {n: [(i, i, 0, 5) for i in range(6)] for n in q.names}
+    base = _met_core(q, relations(spark, q, rows), {"x2", "x4"}, {"x1", "x3"})
+    assert base.df.count() == 6
+    apart = rows | {"r2": [(i, i, 7, 9) for i in range(6)]}  # meets r1 never
+    assert _met_core(q, relations(spark, q, apart), {"x2", "x4"}, {"x1", "x3"}).df.count() == 0
