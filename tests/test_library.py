@@ -365,3 +365,33 @@ def test_shared_folder_must_be_named_on_a_cluster(spark, monkeypatch):
 
     with pytest.raises(RuntimeError, match="checkpoint.dir"):
         storage.shared_dir(Session)
+
+
+def _two_sides(spark, q):
+    rows = random_rows(q, 21, n=30)
+    return rows, relations(spark, q, rows)
+
+
+def test_dyadic_cells_are_not_broadcast(spark):
+    """Few bytes become many cells: no side may be sent to the driver on the strength of its file."""
+    q = hg.line(2)
+    rows, rels = _two_sides(spark, q)
+    found = overlap.overlap_join(rels["r1"], rels["r2"], method="dyadic").df.select("x1", "x2", "x3", "t_lo", "t_hi")
+    assert "BroadcastHashJoin" not in found._jdf.queryExecution().executedPlan().toString()
+    assert listed(found) == brute_join(q, rows)
+
+
+def test_scan_takes_many_keys_a_call(spark):
+    """One call for a partition, keys that go on over batches, null keys that meet nothing."""
+    q = hg.line(2)
+    rows, _ = _two_sides(spark, q)
+    with_null = {n: [*r, *((None, None, 0, 9),)] for n, r in rows.items()}
+    rels = relations(spark, q, with_null)
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "3")
+    try:
+        found = overlap.overlap_join(rels["r1"], rels["r2"], method="scan").df.select("x1", "x2", "x3", "t_lo", "t_hi")
+        assert "FlatMapGroupsInArrow" not in found._jdf.queryExecution().executedPlan().toString()
+        assert listed(found) == brute_join(q, rows)
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
