@@ -395,3 +395,17 @@ def test_scan_takes_many_keys_a_call(spark):
         assert listed(found) == brute_join(q, rows)
     finally:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+
+
+def test_semijoin_program_counts_without_listing(spark):
+    from collections import Counter
+
+    from tjoin.operators.attrwise import semijoin_program
+
+    for n in (3, 4):
+        q = hg.line(n)
+        edges = sorted({(a, b) for a, b, *_ in random_rows(hg.line(2), 5, n=12)["r1"]})
+        frames = {r: spark.createDataFrame(edges, ", ".join(f"{a} long" for a in q.attrs_of(r))) for r in q.names}
+        listing = Counter((r.x1, r[f"x{n + 1}"]) for r in semijoin_program(q, frames).collect())
+        counted = semijoin_program(q, frames, counted=("x1", f"x{n + 1}"))
+        assert {(r.x1, r[f"x{n + 1}"]): r.n for r in counted.collect()} == listing
