@@ -518,6 +518,30 @@ def test_similar_parts_are_those_of_exact_similarity(spark, chunk):
     assert 100 < len(got) < len(rows)
 
 
+def test_rows_of_a_large_group_below_the_bound_are_not_paired(spark, monkeypatch):
+    """Copies of one text that differ by more than the bound: few pairs are made, no link is lost."""
+    rng = random.Random(5)
+    body, fresh, rows = [f"w{k}" for k in range(150)], itertools.count(), []
+    for _ in range(300):
+        t = list(body)
+        for p in rng.sample(range(2, 148, 5), 7):
+            t[p] = f"u{next(fresh)}"
+        rows.append((len(rows), " ".join(t), "s"))
+    twin = rows[7][1].split(" ")
+    twin[0] = "other"
+    rows.append((len(rows), " ".join(twin), "s"))
+    made, plain = [], simhash.verified
+
+    def counted(pairs, *args):
+        made.append(pairs.count())
+        return plain(pairs, *args)
+
+    monkeypatch.setattr(simhash, "verified", counted)
+    got = {r["first"].key for r in simhash.similar_parts(docs(spark, rows).withColumn("tag", F.col("doc_id")), "tag", chunk=8, words=5, similarity=0.8).collect()}
+    assert got == set(range(300))
+    assert len(made) == 2 and made[1] < len(rows)
+
+
 def test_near_stage_keeps_one_row_of_each_part(spark):
     import corpus_pipeline
 

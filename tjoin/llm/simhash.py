@@ -573,20 +573,78 @@ def close_pairs(chunk: int, most: int = 8):
     return run
 
 
-def rest_pairs():
-    """A function for mapInArrow over rows (k, i, j, id, f, g, root) sorted by (k, i, j): close pairs of a group in different parts."""
+#: Counts of shingles are kept for this many remainders of their hashes, whatever the data is.
+PREFIX_BUCKETS = 1 << 18
+
+
+def least_shared(size, similarity: float):
+    """Shingles that a set of ``size`` shares at least with one that similar; the other has no fewer either."""
+    return np.ceil(np.asarray(size) * similarity - 1e-9).astype(np.int64)
+
+
+def prefix_rows(docs: DataFrame, rest: DataFrame, tag: str, text: str, words: int, similarity: float, scratch: Scratch) -> DataFrame:
+    """(k, id, size, root) from (id, root): the shingles by which a row meets every row that similar; size is its set's.
+
+    Two sets in one order of all shingles that share m of n have one in common among the first n - m + 1 of that one.
+    The order is by how many rows have a shingle, rare ones first, so rows of a large group that differ by
+    more than the bound meet in few of them.  Counts are of remainders of hashes: any order is right.
+    """
+    texts = scratch.write(docs.select(F.col(tag).alias("id"), F.col(text).cast("string").alias("t")).join(rest, "id"))
+    counted, out = struct_of("bucket long, n long"), struct_of("k long, id long, size long, root long")
+    into_counted, into = arrow_schema(counted), arrow_schema(out)
+
+    def count(batches):
+        held = np.zeros(PREFIX_BUCKETS, np.int64)
+        for b in batches:
+            for t in b.column("t").to_pylist():
+                np.add.at(held, (shingle_set(t, words) % PREFIX_BUCKETS).astype(np.int64), 1)
+        at = np.flatnonzero(held)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(held[at])], schema=into_counted)
+
+    found = texts.select("t").mapInArrow(count, counted).groupBy("bucket").agg(F.sum("n").alias("n")).toArrow()
+    rows = np.zeros(PREFIX_BUCKETS, np.int64)
+    rows[found.column("bucket").to_numpy()] = found.column("n").to_numpy()
+    shared = docs.sparkSession.sparkContext.broadcast(rows)
+
+    def first(batches):
+        many = shared.value
+        for b in batches:
+            made = [[np.empty(0, np.int64)] * 4]
+            for i, t, root in zip(b.column("id").to_pylist(), b.column("t").to_pylist(), b.column("root").to_pylist(), strict=True):
+                found = shingle_set(t, words)
+                n = many[(found % PREFIX_BUCKETS).astype(np.int64)]
+                kept = np.lexsort((found, n))[: len(found) - int(least_shared(len(found), similarity)) + 1]
+                k = found[kept[n[kept] > 1]].view(np.int64)  # a shingle of one row meets nothing
+                made.append([k, *(np.full(len(k), x, np.int64) for x in (i, len(found), root))])
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*made, strict=True)], schema=into)
+
+    met = scratch.write(texts.select("id", "t", "root").mapInArrow(first, out))
+    scratch.drop(texts)
+    return met
+
+
+def rest_pairs(similarity: float):
+    """A function for mapInArrow over rows (k, i, j, id, size, root) sorted by (k, i, j): pairs of a group in different parts.
+
+    Sets whose sizes differ too much for the similarity are no pair.
+    """
     into = arrow_schema(struct_of("a long, b long"))
-    names = ("k", "i", "j", "id", "f", "g", "root")
+    names = ("k", "i", "j", "id", "size", "root")
 
-    def settle(k, i, j, ids, f, g, root):
+    def settle(k, i, j, ids, size, root):
         cut = np.flatnonzero((k[1:] != k[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])) + 1
+        needs = least_shared(size, similarity)
         for s in np.split(np.arange(len(k)), cut):
-            for n in range(len(s) - 1):
-                others = s[n + 1 :]
-                others = others[root[others] != root[s[n]]]
-                others = others[_near(f, g, s[n], others)]
+            _, part, many = np.unique(root[s], return_inverse=True, return_counts=True)
+            if len(many) < 2:
+                continue
+            # the largest part's rows come last: they are compared with all others by then
+            s = s[np.argsort(many[part] * len(many) + part, kind="stable")]
+            for at in range(len(s) - int(many.max())):
+                one, others = s[at], s[at + 1 :]
+                others = others[(root[others] != root[one]) & (size[others] >= needs[one]) & (needs[others] <= size[one])]
                 if len(others):
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(others), ids[s[n]])), pa.array(ids[others])], schema=into)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(others), ids[one])), pa.array(ids[others])], schema=into)
 
     def run(batches):
         held = None
@@ -647,19 +705,21 @@ def similar_parts(docs: DataFrame, tag: str, key: str = "doc_id", text: str = "t
     parts = scratch.write(components(edges, scratch))
     big = scratch.write(found.filter("big").select("k").distinct())
     if big.limit(1).count():
-        mine = buckets.join(big, "k", "left_semi").join(parts.withColumnRenamed("node", "id"), "id", "left").withColumn("root", F.coalesce("root", "id"))
+        mine = buckets.join(big, "k", "left_semi").select("k", "id").join(parts.withColumnRenamed("node", "id"), "id", "left").withColumn("root", F.coalesce("root", "id"))
         mine = scratch.write(mine)
         # keys whose rows are all in one part have nothing left to settle
-        open_ = mine.groupBy("k").agg(F.min("root").alias("x"), F.max("root").alias("y")).filter("x <> y").select("k")
-        mine = scratch.write(mine.join(open_, "k", "left_semi"))
-        large = hot_blocks(mine, chunk, "id")
-        small = mine.join(mine.groupBy("k").count().filter(F.col("count") <= chunk).select("k"), "k", "left_semi")
-        dealt = large.unionByName(small.withColumns({"i": F.lit(0), "j": F.lit(0)})).select("k", "i", "j", "id", "f", "g", "root")
-        more = dealt.repartition("k", "i", "j").sortWithinPartitions("k", "i", "j").mapInArrow(rest_pairs(), struct_of("a long, b long"))
+        several = lambda rows: rows.groupBy("k").agg(F.min("root").alias("x"), F.max("root").alias("y")).filter("x <> y")
+        rest = mine.join(several(mine).select("k"), "k", "left_semi").select("id", "root").distinct()
+        met = prefix_rows(docs, rest, tag, text, words, similarity, scratch)
+        met = scratch.write(met.join(several(met).select("k"), "k", "left_semi"))
+        large = hot_blocks(met, chunk, "id")
+        small = met.join(met.groupBy("k").count().filter(F.col("count") <= chunk).select("k"), "k", "left_semi")
+        dealt = large.unionByName(small.withColumns({"i": F.lit(0), "j": F.lit(0)})).select("k", "i", "j", "id", "size", "root")
+        more = dealt.repartition("k", "i", "j").sortWithinPartitions("k", "i", "j").mapInArrow(rest_pairs(similarity), struct_of("a long, b long"))
         more = scratch.write(more.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti"))
         edges = edges.unionByName(verified(more, docs, tag, text, words, similarity, scratch))
         parts = scratch.write(components(edges, scratch))
-        scratch.drop(mine, more)
+        scratch.drop(mine, met, more)
     scratch.drop(found, big, pairs)
     of = sets.join(parts, F.col("id") == F.col("node"), "left").select(F.coalesce("root", "id").alias("root"), "first")
     return scratch.write(of.groupBy("root").agg(F.min("first").alias("first")))
