@@ -447,8 +447,10 @@ def shingle_set(text: str | None, words: int) -> np.ndarray:
 
 
 def jaccard(a: np.ndarray, b: np.ndarray) -> float:
-    """Exact similarity of two shingle sets; two empty ones are equal."""
-    both = len(np.intersect1d(a, b, assume_unique=True))
+    """Exact similarity of two sorted shingle sets; two empty ones are equal."""
+    both = np.concatenate((a, b))
+    both.sort()
+    both = int(np.count_nonzero(both[1:] == both[:-1]))
     return both / (len(a) + len(b) - both) if len(a) + len(b) else 1.0
 
 
@@ -582,15 +584,25 @@ def least_shared(size, similarity: float):
     return np.ceil(np.asarray(size) * similarity - 1e-9).astype(np.int64)
 
 
+#: Bits of a set's parity.
+PARITY_BITS = 512
+
+
+def parity(found: np.ndarray) -> bytes:
+    """For each remainder of the hashes whether an odd number has it: two sets differ in as many shingles at least as in bits."""
+    odd = np.bincount((found // PREFIX_BUCKETS % PARITY_BITS).astype(np.int64), minlength=PARITY_BITS) & 1
+    return np.packbits(odd.astype(np.uint8)).tobytes()
+
+
 def prefix_rows(docs: DataFrame, rest: DataFrame, tag: str, text: str, words: int, similarity: float, scratch: Scratch) -> DataFrame:
-    """(k, id, size, root) from (id, root): the shingles by which a row meets every row that similar; size is its set's.
+    """(k, id, size, root, bits) from (id, root): the shingles by which a row meets every row that similar; size is its set's, bits its parity.
 
     Two sets in one order of all shingles that share m of n have one in common among the first n - m + 1 of that one.
     The order is by how many rows have a shingle, rare ones first, so rows of a large group that differ by
     more than the bound meet in few of them.  Counts are of remainders of hashes: any order is right.
     """
     texts = scratch.write(docs.select(F.col(tag).alias("id"), F.col(text).cast("string").alias("t")).join(rest, "id"))
-    counted, out = struct_of("bucket long, n long"), struct_of("k long, id long, size long, root long")
+    counted, out = struct_of("bucket long, n long"), struct_of("k long, id long, size long, root long, bits binary")
     into_counted, into = arrow_schema(counted), arrow_schema(out)
 
     def count(batches):
@@ -609,14 +621,15 @@ def prefix_rows(docs: DataFrame, rest: DataFrame, tag: str, text: str, words: in
     def first(batches):
         many = shared.value
         for b in batches:
-            made = [[np.empty(0, np.int64)] * 4]
+            made, bits = [[np.empty(0, np.int64)] * 4], []
             for i, t, root in zip(b.column("id").to_pylist(), b.column("t").to_pylist(), b.column("root").to_pylist(), strict=True):
                 found = shingle_set(t, words)
                 n = many[(found % PREFIX_BUCKETS).astype(np.int64)]
                 kept = np.lexsort((found, n))[: len(found) - int(least_shared(len(found), similarity)) + 1]
                 k = found[kept[n[kept] > 1]].view(np.int64)  # a shingle of one row meets nothing
                 made.append([k, *(np.full(len(k), x, np.int64) for x in (i, len(found), root))])
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*made, strict=True)], schema=into)
+                bits += [parity(found)] * len(k)
+            yield pa.RecordBatch.from_arrays([*(pa.array(np.concatenate(x)) for x in zip(*made, strict=True)), pa.array(bits, pa.binary())], schema=into)
 
     met = scratch.write(texts.select("id", "t", "root").mapInArrow(first, out))
     scratch.drop(texts)
@@ -624,14 +637,16 @@ def prefix_rows(docs: DataFrame, rest: DataFrame, tag: str, text: str, words: in
 
 
 def rest_pairs(similarity: float):
-    """A function for mapInArrow over rows (k, i, j, id, size, root) sorted by (k, i, j): pairs of a group in different parts.
+    """A function for mapInArrow over rows (k, i, j, id, size, root, bits) sorted by (k, i, j): pairs of a group in different parts.
 
-    Sets whose sizes differ too much for the similarity are no pair.
+    Sets whose sizes differ too much for the similarity are no pair, nor are those whose parities do: sets of a and b
+    shingles that are s alike differ in (a + b) (1 - s) / (1 + s) at most.
     """
     into = arrow_schema(struct_of("a long, b long"))
     names = ("k", "i", "j", "id", "size", "root")
+    apart = (1 - similarity) / (1 + similarity)
 
-    def settle(k, i, j, ids, size, root):
+    def settle(k, i, j, ids, size, root, bits):
         cut = np.flatnonzero((k[1:] != k[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])) + 1
         needs = least_shared(size, similarity)
         for s in np.split(np.arange(len(k)), cut):
@@ -643,6 +658,7 @@ def rest_pairs(similarity: float):
             for at in range(len(s) - int(many.max())):
                 one, others = s[at], s[at + 1 :]
                 others = others[(root[others] != root[one]) & (size[others] >= needs[one]) & (needs[others] <= size[one])]
+                others = others[np.bitwise_count(bits[others] ^ bits[one]).sum(1) <= apart * (size[others] + size[one]) + 1e-9]
                 if len(others):
                     yield pa.RecordBatch.from_arrays([pa.array(np.full(len(others), ids[one])), pa.array(ids[others])], schema=into)
 
@@ -650,6 +666,7 @@ def rest_pairs(similarity: float):
         held = None
         for batch in batches:
             now = [batch.column(c).to_numpy(zero_copy_only=False) for c in names]
+            now.append(np.frombuffer(b"".join(batch.column("bits").to_pylist()), np.uint64).reshape(-1, PARITY_BITS // 64))
             if held is not None:
                 now = [np.concatenate(x) for x in zip(held, now, strict=True)]
             if not len(now[0]):
@@ -665,18 +682,33 @@ def rest_pairs(similarity: float):
     return run
 
 
+#: Shingles (8 bytes each) of sets that a task of verification keeps.
+SHINGLES_HELD = 1 << 22
+
+
 def verified(pairs: DataFrame, docs: DataFrame, tag: str, text: str, words: int, similarity: float, scratch: Scratch) -> DataFrame:
     """The pairs (a, b) of row tags whose shingle sets are at least that similar."""
     into = arrow_schema(struct_of("a long, b long"))
 
     def run(batches):
-        last, mine = None, None
+        held: dict[int, np.ndarray] = {}  # sets of rows met lately: those of a large group meet many others
+        size = 0
+
+        def set_of(row: int, t) -> np.ndarray:
+            nonlocal size
+            found = held.get(row)
+            if found is None:
+                found = shingle_set(t.as_py(), words)
+                if size + len(found) > SHINGLES_HELD:
+                    held.clear()
+                    size = 0
+                held[row] = found
+                size += len(found)
+            return found
+
         for batch in batches:
-            keep = []
-            for a, t, u in zip(batch.column("a").to_pylist(), batch.column("t").to_pylist(), batch.column("u").to_pylist(), strict=True):
-                if a != last:
-                    last, mine = a, shingle_set(t, words)
-                keep.append(jaccard(mine, shingle_set(u, words)) >= similarity)
+            rows = zip(batch.column("a").to_pylist(), batch.column("b").to_pylist(), batch.column("t"), batch.column("u"), strict=True)
+            keep = [jaccard(set_of(a, t), set_of(b, u)) >= similarity for a, b, t, u in rows]
             mask = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(c).filter(mask) for c in ("a", "b")], schema=into)
 
@@ -714,7 +746,7 @@ def similar_parts(docs: DataFrame, tag: str, key: str = "doc_id", text: str = "t
         met = scratch.write(met.join(several(met).select("k"), "k", "left_semi"))
         large = hot_blocks(met, chunk, "id")
         small = met.join(met.groupBy("k").count().filter(F.col("count") <= chunk).select("k"), "k", "left_semi")
-        dealt = large.unionByName(small.withColumns({"i": F.lit(0), "j": F.lit(0)})).select("k", "i", "j", "id", "size", "root")
+        dealt = large.unionByName(small.withColumns({"i": F.lit(0), "j": F.lit(0)})).select("k", "i", "j", "id", "size", "root", "bits")
         more = dealt.repartition("k", "i", "j").sortWithinPartitions("k", "i", "j").mapInArrow(rest_pairs(similarity), struct_of("a long, b long"))
         more = scratch.write(more.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti"))
         edges = edges.unionByName(verified(more, docs, tag, text, words, similarity, scratch))
