@@ -509,11 +509,15 @@ def link_tree(f: np.ndarray, g: np.ndarray) -> list[tuple[int, int]]:
     return out
 
 
-def close_pairs(chunk: int, most: int = 8):
+#: One band in so many gives trees: they only spare ``rest_pairs`` work, which settles all rows of such keys.
+TREE_BANDS = 8
+
+
+def close_pairs(chunk: int, most: int = 2):
     """A function for mapInArrow over rows (k, id, f, g) sorted by k: candidate pairs of each key.
 
-    A key with few close pairs (``most`` a row) gives them all.  Any other gives a tree of close pairs for
-    each chunk of its rows and one row marked big: ``rest_pairs`` settles what is left of it.
+    A key with few close pairs (``most`` a row) gives them all.  Any other gives one row marked big and, in one
+    band of ``TREE_BANDS``, a tree of close pairs for each chunk of its rows: ``rest_pairs`` settles what is left of it.
     """
     into = arrow_schema(struct_of(PAIR))
 
@@ -521,7 +525,8 @@ def close_pairs(chunk: int, most: int = 8):
         return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(big, pa.bool_()), pa.array(k, pa.int64())], schema=into)
 
     def trees(k, ids, f, g):
-        pairs = [(ids[i + at], ids[j + at]) for at in range(0, len(ids), chunk) for i, j in link_tree(f[at : at + chunk], g[at : at + chunk])]
+        some = range(0, len(ids), chunk) if (k >> 16) % TREE_BANDS == 0 else ()
+        pairs = [(ids[i + at], ids[j + at]) for at in some for i, j in link_tree(f[at : at + chunk], g[at : at + chunk])]
         return batch_of([p[0] for p in pairs] + [0], [p[1] for p in pairs] + [0], [False] * len(pairs) + [True], [k] * (len(pairs) + 1))
 
     def settle(k, ids, f, g):
