@@ -542,6 +542,17 @@ def test_rows_of_a_large_group_below_the_bound_are_not_paired(spark, monkeypatch
     assert len(made) == 2 and made[1] < len(rows)
 
 
+@pytest.mark.parametrize("most", [1, 50, 1 << 40, (1 << 64) - 1])
+def test_distinct_keys_are_those_of_numpy(most):
+    from tjoin.llm import ngram
+
+    rng = np.random.default_rng(3)
+    for n in (0, 1, 2, 1000):
+        keys = rng.integers(0, most, n, np.uint64, endpoint=True)
+        for got, want in zip(ngram.distinct(keys), np.unique(keys, return_inverse=True), strict=True):
+            assert got.tolist() == want.tolist()
+
+
 def test_near_stage_keeps_one_row_of_each_part(spark):
     import corpus_pipeline
 
