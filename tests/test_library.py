@@ -409,3 +409,32 @@ def test_semijoin_program_counts_without_listing(spark):
         listing = Counter((r.x1, r[f"x{n + 1}"]) for r in semijoin_program(q, frames).collect())
         counted = semijoin_program(q, frames, counted=("x1", f"x{n + 1}"))
         assert {(r.x1, r[f"x{n + 1}"]): r.n for r in counted.collect()} == listing
+
+
+def plan_of(df) -> str:
+    return df._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_walks_are_counted_without_shuffled_sums(spark):
+    """Neither joins nor sums of walks are in the plan; ends may be null, and relations may differ."""
+    from collections import Counter
+
+    from tjoin.operators.attrwise import semijoin_program
+
+    rng = __import__("random").Random(3)
+    for n, values in ((2, 4), (3, 40), (4, 3), (5, 12)):
+        q = hg.line(n)
+        rows = {r: {(rng.randrange(-values, values), rng.randrange(-values, values)) for _ in range(30)} for r in q.names}
+        rows["r1"] |= {(None, b) for _, b in list(rows["r1"])[:5]} | {(1, None)}
+        rows[f"r{n}"] |= {(a, None) for a, _ in list(rows[f"r{n}"])[:5]} | {(None, 1)}
+        frames = {r: spark.createDataFrame(sorted(x, key=str), ", ".join(f"{a} {'int' if n == 3 else 'long'}" for a in q.attrs_of(r))) for r, x in rows.items()}
+        walks = Counter((a, b) for a, b in rows["r1"] if b is not None)
+        for r in q.names[1:]:
+            walks, before = Counter(), walks
+            for (a, b), k in before.items():
+                for c, d in rows[r]:
+                    if b is not None and b == c:
+                        walks[a, d] += k
+        counted = semijoin_program(q, frames, counted=("x1", f"x{n + 1}"))
+        assert {(r.x1, r[f"x{n + 1}"]): r.n for r in counted.collect()} == walks
+        assert "sum(n" not in plan_of(counted)
