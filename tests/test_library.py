@@ -438,3 +438,18 @@ def test_walks_are_counted_without_shuffled_sums(spark):
         counted = semijoin_program(q, frames, counted=("x1", f"x{n + 1}"))
         assert {(r.x1, r[f"x{n + 1}"]): r.n for r in counted.collect()} == walks
         assert "sum(n" not in plan_of(counted)
+
+
+def test_walks_go_on_in_pieces(monkeypatch):
+    """One value's walks may be more than a piece; sums beyond what floats hold are exact."""
+    import numpy as np
+
+    from tjoin.operators import chains
+
+    monkeypatch.setattr(chains, "WALKS", 5)
+    ptr, dst = np.array([0, 8, 9, 12]), np.array([0, 1, 2, 3, 0, 1, 2, 3, 3, 3, 1, 0])
+    for exact, kind, big in ((True, np.float64, 3), (False, np.int64, (1 << 53) + 1)):
+        for width in (4, 1000):
+            row, end, n = chains._step(np.array([0, 0, 1]), np.array([0, 2, 1]), np.array([big, 1, 2], kind), ptr, dst, 2, width, exact)
+            got = {(r, e): k for r, e, k in zip(row.tolist(), end.tolist(), n.tolist(), strict=True)}
+            assert got == {(0, 0): 2 * big + 1, (0, 1): 2 * big + 1, (0, 2): 2 * big, (0, 3): 2 * big + 1, (1, 3): 2}
