@@ -224,3 +224,16 @@ def test_core_of_a_ring_is_no_product(spark):
     assert base.df.count() == 6
     apart = rows | {"r2": [(i, i, 7, 9) for i in range(6)]}  # meets r1 never
     assert _met_core(q, relations(spark, q, apart), {"x2", "x4"}, {"x1", "x3"}).df.count() == 0
+
+
+def test_a_chain_is_matched_without_shuffled_matches(spark):
+    """No join is in the plan; rows repeat, values are far from zero, times are far apart."""
+    for n, far in ((4, 0), (5, 0), (6, 1 << 40)):
+        q = line(n)
+        rows = random_rows(q, n + 20, n=9, values=2, ticks=3)
+        rows = {r: [(a, b, lo * (1 + far), hi * (1 + far)) for a, b, lo, hi in x] for r, x in rows.items()}
+        rows["r2"] += rows["r2"][:3]
+        rows["r1"] += [(1, 7, 0, 5), (-(1 << 40), 0, 0, 12 * (1 + far))]
+        found = match_then_check(q, relations(spark, q, rows), 1)
+        assert listed(found) == brute_join(q, rows, 1) != []
+        assert "Join" not in found._jdf.queryExecution().optimizedPlan().toString()
