@@ -453,3 +453,19 @@ def test_walks_go_on_in_pieces(monkeypatch):
             row, end, n = chains._step(np.array([0, 0, 1]), np.array([0, 2, 1]), np.array([big, 1, 2], kind), ptr, dst, 2, width, exact)
             got = {(r, e): k for r, e, k in zip(row.tolist(), end.tolist(), n.tolist(), strict=True)}
             assert got == {(0, 0): 2 * big + 1, (0, 1): 2 * big + 1, (0, 2): 2 * big, (0, 3): 2 * big + 1, (1, 3): 2}
+
+
+def test_dyadic_cells_are_not_shuffled(spark):
+    """Cells are made within a key's rows; without a key, rows are dealt by stretches of time."""
+    for seed in (1, 2):
+        q = hg.line(2)
+        rows = random_rows(q, seed, n=40, values=4, ticks=30)
+        rows["r1"] += [(1, 2, -(1 << 61), 1 << 61), (0, 3, 5, 5)]
+        rows["r2"] += [(2, 1, 3, 1 << 61), (3, 3, 5, 5)]
+        rels = relations(spark, q, rows)
+        found = overlap.overlap_join(rels["r1"], rels["r2"], method="dyadic").df.select("x1", "x2", "x3", "t_lo", "t_hi")
+        assert listed(found) == brute_join(q, rows)
+        assert "Generate" not in plan_of(found)
+        apart = overlap.interval_join(rels["r1"], rels["r2"].rename(("y2", "y3")), 2, "dyadic")
+        pairs = [(a, b, c, d, max(lo, l), min(hi, h)) for a, b, lo, hi in rows["r1"] for c, d, l, h in rows["r2"] if max(lo, l) + 2 <= min(hi, h)]  # noqa: E741
+        assert listed(apart.df.select("x1", "x2", "y2", "y3", "t_lo", "t_hi")) == sorted(pairs)
